@@ -6,8 +6,9 @@ Each stage takes (spark, docs, sf_dir) and returns a DataFrame; all but the last
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from sourcewise.llm import mixing, packing, quality, simhash
+from sourcewise.llm import lines, mixing, packing, quality, simhash
 from sourcewise.llm.common import stash, table
 
 
@@ -15,6 +16,11 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     return quality.rejecting(docs)
 
 
+def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    kept = lines.deduplicated(docs).select(*docs.columns)
+    return kept.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast("long"))
+
+
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return simhash.deduplicated(docs)
 
@@ -27,7 +33,7 @@ def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return packing.pack(docs)
 
 
-STAGES = [("quality", keep_quality), ("near_dedup", near_dedup), ("mixing", mix_sources), ("packing", pack_sequences)]
+STAGES = [("quality", keep_quality), ("line_dedup", drop_repeated_lines), ("near_dedup", near_dedup), ("mixing", mix_sources), ("packing", pack_sequences)]
 #: No SQL can express the tokenizer; the stages are tested against brute force.
 ORACLE_SQL = None
 

@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 
 from .common import stash, word_count
 
-BUCKETS = 1 << 16
+#: Hash buckets of a source: 2^10 sums for each source meet in one window, whatever the number of documents.
+BUCKET_SHIFT = 50
 WEIGHTS = (5, 2, 1)
 
 
@@ -60,7 +61,7 @@ def repetition_plan(docs: DataFrame, budget=1.5, cap=2.0, weights=WEIGHTS, seed=
     targets = targets.withColumn("whole", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long"))
     targets = stash(targets.withColumn("extra", F.col("target") - F.col("whole") * F.col("source_size")), "mix-targets")
 
-    bucket = F.shiftright(F.col("h"), 44).alias("bucket")
+    bucket = F.shiftright(F.col("h"), BUCKET_SHIFT).alias("bucket")
     buckets = sized.groupBy("source", bucket).agg(F.sum("size").alias("words"))
     running = Window.partitionBy("source").orderBy("bucket")
     ended = (
@@ -72,7 +73,7 @@ def repetition_plan(docs: DataFrame, budget=1.5, cap=2.0, weights=WEIGHTS, seed=
         .agg(F.min(F.struct("bucket", (F.col("upto") - F.col("words")).alias("before"), "extra")).alias("e"))
         .select(F.col("source").alias("e_source"), "e.*")
     )
-    inside = sized.join(ended, F.col("source").eqNullSafe(F.col("e_source")) & (F.shiftright(F.col("h"), 44) == F.col("bucket")))
+    inside = sized.join(ended, F.col("source").eqNullSafe(F.col("e_source")) & (F.shiftright(F.col("h"), BUCKET_SHIFT) == F.col("bucket")))
     grouped = inside.groupBy("source", "h", "doc_id", "before", "extra").agg(F.sum("size").alias("words"))
     upto = F.sum("words").over(Window.partitionBy("source").orderBy("h", "doc_id"))
     cut = (
@@ -82,7 +83,7 @@ def repetition_plan(docs: DataFrame, budget=1.5, cap=2.0, weights=WEIGHTS, seed=
         .agg(F.max(F.struct("h", "doc_id")).alias("cut"))
         .select(F.col("source").alias("c_source"), "cut")
     )
-    start = ended.select(F.col("e_source"), F.shiftleft(F.col("bucket"), 44).alias("floor_h"))
+    start = ended.select(F.col("e_source"), F.shiftleft(F.col("bucket"), BUCKET_SHIFT).alias("floor_h"))
     plan = (
         targets.join(start, F.col("source").eqNullSafe(F.col("e_source")), "left")
         .join(cut, F.col("source").eqNullSafe(F.col("c_source")), "left")

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import knn, mixing, packing, pii, quality, simhash
+from . import knn, lines, mixing, packing, pages, pii, quality, simhash
 from .common import table
 
 
@@ -17,10 +17,18 @@ def op3_mixing(spark, sf_dir):
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("times") * F.col("size")).cast("long").alias("taken"))
 
 
+def op4_lines(spark, sf_dir):
+    return lines.digest(table(spark, sf_dir, "documents"))
+
+
 def op5_topk(spark, sf_dir):
     return knn.digest(table(spark, sf_dir, "embeddings"))
 
 
+def op6_html(spark, sf_dir):
+    return pages.extract(table(spark, sf_dir, "pages"))
+
+
 def op7_quality(spark, sf_dir):
     return quality.quality(table(spark, sf_dir, "documents")).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
@@ -33,5 +41,5 @@ def op9_simhash(spark, sf_dir):
     return simhash.digest(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_pii, op3_mixing, op5_topk, op7_quality, op8_packing, op9_simhash)}
+QUERIES = {f.__name__: f for f in (op1_pii, op3_mixing, op4_lines, op5_topk, op6_html, op7_quality, op8_packing, op9_simhash)}
 ORACLE_SQL: dict[str, str] = {}
