@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import knn, lines, mixing, packing, pages, pii, quality, simhash
+from . import knn, lines, mixing, packing, pages, pii, quality, simhash, substrings
 from .common import table
 
 
@@ -12,6 +12,10 @@ def op1_pii(spark, sf_dir):
     return pii.digest(table(spark, sf_dir, "documents"))
 
 
+def op2_substrings(spark, sf_dir):
+    return substrings.digest(table(spark, sf_dir, "documents"))
+
+
 def op3_mixing(spark, sf_dir):
     mixed = mixing.mix(table(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("times") * F.col("size")).cast("long").alias("taken"))
@@ -41,5 +45,5 @@ def op9_simhash(spark, sf_dir):
     return simhash.digest(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_pii, op3_mixing, op4_lines, op5_topk, op6_html, op7_quality, op8_packing, op9_simhash)}
+QUERIES = {f.__name__: f for f in (op1_pii, op2_substrings, op3_mixing, op4_lines, op5_topk, op6_html, op7_quality, op8_packing, op9_simhash)}
 ORACLE_SQL: dict[str, str] = {}
