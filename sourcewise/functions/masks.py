@@ -36,9 +36,12 @@ def exclusive_counts(inclusive: DataFrame, *keys: str, n: str = "n") -> DataFram
 
 
 def residual(stats: Column, chosen: Column, source_bit: Column, clamp: bool = True) -> Column:
-    """Residual coverage of a source: signed sum over the stored sets made of it and chosen sources only (absent sets count zero)."""
+    """Residual coverage of a source: signed sum over the stored sets made of it and chosen sources only (absent sets count zero).
+
+    Rounded to nine digits, so that sources whose residuals are equal tie whatever order the terms were added in."""
     inside = F.filter(stats, lambda x: (x["mask"].bitwiseAND(source_bit) != 0) & (x["mask"].bitwiseAND(F.bitwise_not(chosen.bitwiseOR(source_bit))) == 0))
     total = F.aggregate(inside, F.lit(0.0), lambda acc, x: acc + F.when(F.bit_count(x["mask"]) % 2 == 1, x["p"]).otherwise(-x["p"]))
+    total = F.round(total, 9)
     return F.greatest(total, F.lit(0.0)) if clamp else total
 
 

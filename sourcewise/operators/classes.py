@@ -192,7 +192,7 @@ def prune_low_access(candidates: DataFrame, queries: DataFrame, min_freq: float,
         left = [(c, n, n / total) for c, n in sorted(access.items()) if c not in gone]
         return pd.DataFrame(left, columns=["class_key", "accesses", "p_map"])
 
-    return signatures(candidates, queries).groupBy(F.lit(0)).applyInPandas(run, "class_key string, accesses long, p_map double")
+    return signatures(candidates, queries).withColumn("one", F.lit(0)).groupBy("one").applyInPandas(run, "class_key string, accesses long, p_map double")
 
 
 def prune_rounds(queries: DataFrame, classes: DataFrame, map_queries, min_freq: float) -> DataFrame:

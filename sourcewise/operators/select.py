@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import DEFAULT
@@ -40,43 +40,52 @@ def by_coverage(stats: DataFrame, k: int) -> DataFrame:
     return single.withColumn("rank", rank).filter(F.col("rank") <= k).select("qid", "rank", "source_id", F.col("p").alias("gain"))
 
 
-def _greedy(rows: DataFrame, n: int, k: int, score, stop: str = "k", target: float = 1.0) -> DataFrame:
-    """k unrolled steps on rows (qid, stats, ...): each takes the best unchosen source; no loop over queries and no shuffle."""
-    x = rows.withColumns({"chosen": F.lit(0).cast("long"), "gained": F.lit(0.0), "steps": F.array().cast("array<struct<rank:int,source_id:int,gain:double,utility:double>>")})
-    for step in range(1, k + 1):
-        offers = []
-        for s in range(n):
-            b = F.lit(1 << s).cast("long")
-            gain = residual(F.col("stats"), F.col("chosen"), b)
-            offers.append(F.when(F.col("chosen").bitwiseAND(b) == 0, F.struct(score(gain, s).alias("utility"), F.lit(-s).alias("neg"), gain.alias("gain"))))
-        x = x.withColumn("best", F.array_max(F.array(*offers)))
-        go = F.col("best").isNotNull()
-        if stop == "zero":
-            go = go & (F.col("best.gain") > 0)
-        elif stop == "target":
-            go = go & (F.col("gained") < target)
-        added = F.struct(F.lit(step).alias("rank"), (-F.col("best.neg")).alias("source_id"), F.col("best.gain").alias("gain"), F.col("best.utility").alias("utility"))
-        x = x.select(
-            *[c for c in rows.columns],
-            F.when(go, F.col("chosen").bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), -F.col("best.neg")))).otherwise(F.col("chosen")).alias("chosen"),
-            F.when(go, F.col("gained") + F.col("best.gain")).otherwise(F.col("gained")).alias("gained"),
-            F.when(go, F.concat("steps", F.array(added))).otherwise(F.col("steps")).alias("steps"),
-        )
-    return x
+def unrolled(k: int, n: int, offer, stop: str = "k", target: float = 1.0) -> Column:
+    """Array of (rank, source_id, gain, utility): k greedy steps folded inside the row, so there is no loop over queries and no shuffle.
+
+    `offer(chosen, s)` gives (utility, gain) of source s after the chosen mask; ties go to the smaller id."""
+    begin = F.struct(F.lit(0).cast("long").alias("chosen"), F.lit(0.0).alias("gained"), F.array().cast("array<struct<rank:int,source_id:int,gain:double,utility:double>>").alias("steps"))
+    bit_of = lambda s: F.call_function("shiftleft", F.lit(1).cast("long"), s)
+
+    def step(acc: Column, i: Column) -> Column:
+        free = F.filter(F.sequence(F.lit(0), F.lit(n - 1)), lambda s: acc["chosen"].bitwiseAND(bit_of(s)) == 0)
+
+        def offered(s: Column) -> Column:
+            utility, gain = offer(acc["chosen"], s)
+            return F.struct(utility.alias("utility"), (-s).alias("neg"), gain.alias("gain"))
+
+        def taken(best: Column) -> Column:
+            go = best.isNotNull()
+            if stop == "zero":
+                go = go & (best["gain"] > 0)
+            elif stop == "target":
+                go = go & (acc["gained"] < target)
+            added = F.struct(i.alias("rank"), (-best["neg"]).alias("source_id"), best["gain"].alias("gain"), best["utility"].alias("utility"))
+            return F.when(go, F.struct(acc["chosen"].bitwiseOR(bit_of(-best["neg"])).alias("chosen"), (acc["gained"] + best["gain"]).alias("gained"), F.concat(acc["steps"], F.array(added)).alias("steps"))).otherwise(acc)
+
+        return F.element_at(F.transform(F.array(F.array_max(F.transform(free, offered))), taken), 1)
+
+    return F.aggregate(F.sequence(F.lit(1), F.lit(k)), begin, step, lambda acc: acc["steps"])
 
 
 def by_residual(stats: DataFrame, n: int, k: int, stop: str = "k", target: float = 1.0) -> DataFrame:
     """Greedy by residual coverage, ties to the smaller source id."""
-    planned = _greedy(gather(stats), n, k, lambda gain, s: gain, stop, target)
-    return planned.select("qid", F.inline("steps")).select("qid", "rank", "source_id", "gain")
+    gain = lambda chosen, s: residual(F.col("stats"), chosen, F.call_function("shiftleft", F.lit(1).cast("long"), s))
+    steps = unrolled(k, n, lambda chosen, s: (gain(chosen, s), gain(chosen, s)), stop, target)
+    return gather(stats).select("qid", F.inline(steps)).select("qid", "rank", "source_id", "gain")
 
 
 def by_utility(stats: DataFrame, latency: DataFrame, n: int, k: int, gamma: float = DEFAULT.gamma, unit_ms: float = DEFAULT.latency_unit_ms) -> DataFrame:
     """Greedy by residual coverage times gamma to the latency; `latency` is (qid, source_id, ms)."""
     ms = latency.groupBy("qid").agg(F.map_from_entries(F.collect_list(F.struct("source_id", "ms"))).alias("ms"))
     rows = gather(stats).join(ms, "qid")
-    score = lambda gain, s: gain * F.pow(F.lit(gamma), F.coalesce(F.try_element_at("ms", F.lit(s)), F.lit(0.0)) / F.lit(unit_ms))
-    return _greedy(rows, n, k, score).select("qid", F.inline("steps"))
+    discount = lambda s: F.pow(F.lit(gamma), F.coalesce(F.try_element_at("ms", s), F.lit(0.0)) / F.lit(unit_ms))
+
+    def offer(chosen: Column, s: Column) -> tuple[Column, Column]:
+        gain = residual(F.col("stats"), chosen, F.call_function("shiftleft", F.lit(1).cast("long"), s))
+        return gain * discount(s), gain
+
+    return rows.select("qid", F.inline(unrolled(k, n, offer)))
 
 
 def plan_masks(plan: DataFrame) -> DataFrame:

@@ -179,7 +179,7 @@ query("subsumption_pairs", sql("SELECT g.class_key AS general, s.class_key AS sp
 query("access_probability", sql("SELECT class_key, CAST(sum(freq) AS BIGINT) AS accesses, round(sum(freq) / (SELECT sum(freq) FROM train), 6) AS p_map FROM mapped JOIN train USING (qid) GROUP BY class_key", "mapped", "train"))(
     lambda w: C.access_probability(E.map_queries(w.train, w.classes), w.train).select("class_key", "accesses", r6("p_map"))
 )
-query("prune_one_step", sql("SELECT class_key, acc FROM (SELECT class_key, CAST(coalesce(sum(freq), 0) AS BIGINT) AS acc FROM classes LEFT JOIN (SELECT m.class_key, t.freq FROM mapped m JOIN train t USING (qid)) x USING (class_key) WHERE class_key <> '*|*|*|*' GROUP BY class_key) ORDER BY acc, class_key LIMIT 1", "classes", "mapped", "train").replace("sum(freq)", "sum(x.freq)"))(
+query("prune_one_step", sql("SELECT class_key, acc FROM (SELECT class_key, CAST(coalesce(sum(f), 0) AS BIGINT) AS acc FROM classes LEFT JOIN (SELECT m.class_key, t.freq AS f FROM mapped m JOIN train t USING (qid)) x USING (class_key) WHERE class_key <> '*|*|*|*' GROUP BY class_key) ORDER BY acc, class_key LIMIT 1", "classes", "mapped", "train"))(
     lambda w: w.classes.select("class_key").filter(F.col("class_key") != C.ROOT).join(C.access_probability(E.map_queries(w.train, w.classes), w.train), "class_key", "left").select("class_key", F.coalesce("accesses", F.lit(0)).alias("acc")).orderBy("acc", "class_key").limit(1)
 )
 query("prune_low_access")(lambda w: C.prune_low_access(E.candidates(w.train, w.classes), w.train, DEFAULT.min_freq))
@@ -193,9 +193,9 @@ query("class_overlap_levelwise", sql("SELECT class_key, mask, round(p, 6) AS p F
 query("class_overlap_zero", sql("SELECT class_key, mask, round(p, 6) AS p FROM class_overlap", "class_overlap"))(lambda w: w.centres.select("class_key", "mask", r6("p")))
 query("overlap_pairs_k2", sql("SELECT class_key, mask, round(p, 6) AS p FROM class_overlap WHERE p > 0.3 AND bit_count(mask) = 2", "class_overlap"))(lambda w: O.learn_levelwise(w.members, w.stats, 0.3, max_level=2).filter(F.bit_count("mask") == 2).select("class_key", "mask", r6("p")))
 query("rules", sql("SELECT class_key, mask, round(c.p, 6) AS support, round(o.p, 6) AS confidence FROM class_overlap o JOIN classes c USING (class_key) WHERE c.p >= 0.01 AND o.p >= 0.5", "class_overlap", "classes"))(lambda w: O.rules(w.classes, w.centres, 0.01, 0.5).select("class_key", "mask", r6("support"), r6("confidence")))
-query("tightness", sql("SELECT class_key, round(spread, 6) AS spread, round(least(tightness, 1000), 3) AS tightness FROM tight", "tight"))(lambda w: w.tight.select("class_key", r6("spread"), F.round(F.least("tightness", F.lit(1000.0)), 3).alias("tightness")))
-query("stats_bytes_grid", sql("SELECT CAST(f AS DOUBLE) AS min_freq, CAST(m AS DOUBLE) AS min_overlap, count(*) AS n_stats, count(*) * 24 AS n_bytes FROM class_overlap o JOIN classes c USING (class_key), (VALUES (0.0013), (0.0023), (0.0033)) a(f), (VALUES (0.0), (0.1), (0.2), (0.3)) b(m) WHERE (c.p >= f OR class_key = '*|*|*|*') AND o.p > m GROUP BY f, m", "class_overlap", "classes"))(
-    lambda w: w.centres.join(w.classes.select("class_key", F.col("p").alias("cp")), "class_key").crossJoin(F.broadcast(w.spark.createDataFrame([(f, m) for f in (0.0013, 0.0023, 0.0033) for m in (0.0, 0.1, 0.2, 0.3)], "min_freq double, min_overlap double"))).filter(((F.col("cp") >= F.col("min_freq")) | (F.col("class_key") == C.ROOT)) & (F.col("p") > F.col("min_overlap"))).groupBy("min_freq", "min_overlap").agg(F.count(F.lit(1)).alias("n_stats"), (F.count(F.lit(1)) * 24).alias("n_bytes"))
+query("tightness", sql("SELECT class_key, round(spread, 6) AS spread, round(least(tightness, 1000), 5) AS tightness FROM tight", "tight"))(lambda w: w.tight.select("class_key", r6("spread"), F.round(F.least("tightness", F.lit(1000.0)), 5).alias("tightness")))
+query("stats_bytes_grid", sql("SELECT CAST(f AS DOUBLE) AS min_freq, CAST(m AS DOUBLE) AS min_overlap, count(*) AS n_stats, count(*) * 24 AS n_bytes FROM class_overlap o JOIN classes c USING (class_key), (VALUES (0.0013), (0.0023), (0.0033)) a(f), (VALUES (0.0), (0.1), (0.2), (0.3)) b(m) WHERE (c.p >= f OR class_key = '*|*|*|*') AND round(o.p, 9) > m GROUP BY f, m", "class_overlap", "classes"))(
+    lambda w: w.centres.join(w.classes.select("class_key", F.col("p").alias("cp")), "class_key").crossJoin(F.broadcast(w.spark.createDataFrame([(f, m) for f in (0.0013, 0.0023, 0.0033) for m in (0.0, 0.1, 0.2, 0.3)], "min_freq double, min_overlap double"))).filter(((F.col("cp") >= F.col("min_freq")) | (F.col("class_key") == C.ROOT)) & (F.round("p", 9) > F.col("min_overlap"))).groupBy("min_freq", "min_overlap").agg(F.count(F.lit(1)).alias("n_stats"), (F.count(F.lit(1)) * 24).alias("n_bytes"))
 )
 query("naive_memory", "SELECT CAST(n AS INTEGER) AS n, 10000 * (CAST(1 AS BIGINT) << n) AS n_bytes, 10000 * (CAST(1 AS BIGINT) << n) <= 1000000000 AS fits FROM (VALUES (15), (16), (17)) t(n)")(
     lambda w: w.spark.createDataFrame([(n, A.naive_memory(10000, n), A.naive_memory(10000, n) <= 10**9) for n in (15, 16, 17)], "n int, n_bytes long, fits boolean")
@@ -375,14 +375,13 @@ def _controlled(w: Workbench) -> DataFrame:
 
 def residual_by_sets(rows: DataFrame, n: int, k: int) -> DataFrame:
     """Residual-greedy from counts by exact set (what is left after the chosen), which needs no superset sums when sources are many."""
-    x = rows.withColumns({"chosen": F.lit(0).cast("long"), "steps": F.array().cast("array<struct<rank:int,source_id:int>>")})
-    for step in range(1, k + 1):
-        offers = F.transform(F.sequence(F.lit(0), F.lit(n - 1)), lambda s: F.struct(
-            F.aggregate(F.filter("held", lambda h: (h["mask"].bitwiseAND(F.col("chosen")) == 0) & (h["mask"].bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), s)) != 0)), F.lit(0).cast("long"), lambda a, h: a + h["n"]).alias("gain"), (-s).alias("neg")))
-        free = F.filter(offers, lambda o: F.col("chosen").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), -o["neg"])) == 0)
-        x = x.withColumn("best", F.array_max(free))
-        x = x.withColumn("steps", F.concat("steps", F.array(F.struct(F.lit(step).alias("rank"), (-F.col("best.neg")).alias("source_id"))))).withColumn("chosen", F.col("chosen").bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), -F.col("best.neg"))))
-    return x.select("qid", F.inline("steps"))
+
+    def offer(chosen, s):
+        left = F.filter("held", lambda h: (h["mask"].bitwiseAND(chosen) == 0) & (h["mask"].bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), s)) != 0))
+        gain = F.aggregate(left, F.lit(0.0), lambda a, h: a + h["n"])
+        return gain, gain
+
+    return rows.select("qid", F.inline(S.unrolled(k, n, offer)))
 
 
 query("docs20_overlap", "SELECT bit_count(mask) AS n_sources, count(*) AS n FROM (SELECT bit_or(CAST(1 AS BIGINT) << pos) AS mask FROM documents JOIN (SELECT source, row_number() OVER (ORDER BY source) - 1 AS pos FROM (SELECT DISTINCT source FROM documents)) USING (source) GROUP BY md5(lower(trim(text)))) GROUP BY 1".replace("bit_count(mask) AS", "CAST(bit_count(mask) AS INTEGER) AS"))(
