@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import knn, lines, mixing, packing, pages, pii, quality, simhash, substrings
+from . import katz, knn, lines, mixing, packing, pages, pii, quality, simhash, substrings
 from .common import table
 
 
@@ -45,5 +45,9 @@ def op9_simhash(spark, sf_dir):
     return simhash.digest(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_pii, op2_substrings, op3_mixing, op4_lines, op5_topk, op6_html, op7_quality, op8_packing, op9_simhash)}
+def op10_katz(spark, sf_dir):
+    return katz.score(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_pii, op2_substrings, op3_mixing, op4_lines, op5_topk, op6_html, op7_quality, op8_packing, op9_simhash, op10_katz)}
 ORACLE_SQL: dict[str, str] = {}
