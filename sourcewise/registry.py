@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLE_SQL: dict[str, str] = {}
+from .plans import relational, streams, workloads  # noqa: F401  (registering)
+
+QUERIES = dict(workloads.QUERIES)
+ORACLE_SQL = dict(workloads.ORACLE_SQL)
