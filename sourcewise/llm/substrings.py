@@ -29,8 +29,8 @@ from .common import stash
 WINDOW = 50
 ANCHOR = 25
 SPAN = WINDOW - ANCHOR + 1
-HOT = 2000
-BROADCAST_ROWS = 500_000
+#: Contexts of one anchor that a task may hold: about a million automaton steps.
+HOT = 10_000
 BASE = np.uint64(0x9E3779B97F4A7C15)
 INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 MEMO_WORDS = 500_000
@@ -243,10 +243,9 @@ def _kept(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.DataFrame(out, columns=["doc_id", "n_words", "n_removed", "kept"])
 
 
-def with_texts(docs: DataFrame, lists: DataFrame, how: str, rows: int) -> DataFrame:
-    """Join documents to one row of lists for each doc; lists of at most BROADCAST_ROWS entries are sent to all."""
-    side = F.broadcast(lists) if rows <= BROADCAST_ROWS else lists
-    return docs.join(side, docs["doc_id"] == side["doc"], how)
+def with_texts(docs: DataFrame, lists: DataFrame, how: str) -> DataFrame:
+    """Join documents to one row of lists for each doc."""
+    return docs.join(lists, docs["doc_id"] == lists["doc"], how)
 
 
 def marks(docs: DataFrame) -> DataFrame:
@@ -257,8 +256,7 @@ def marks(docs: DataFrame) -> DataFrame:
     contexts = stash(live.groupBy("anchor", "context").agg(F.min("doc").alias("d0"), F.max("doc").alias("d1")), "substring-contexts")
     several = contexts.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("anchor", (F.col("n") > HOT).alias("hot"))
     wanted = contexts.join(several, "anchor").groupBy(F.col("d0").alias("doc")).agg(F.collect_list(F.struct("anchor", "context", "hot")).alias("wanted"))
-    wanted = stash(wanted, "substring-wanted")
-    asked = with_texts(docs, wanted, "inner", wanted.agg(F.sum(F.size("wanted"))).first()[0] or 0).select("doc_id", "text", "wanted")
+    asked = with_texts(docs, wanted, "inner").select("doc_id", "text", "wanted")
     words = stash(asked.mapInPandas(_words_of, "anchor long, context long, doc long, words binary, bit long, window long"), "substring-words")
     cold = words.filter("words is not null").select("anchor", "context", "doc", "words").repartition("anchor").sortWithinPartitions("anchor").mapInPandas(_shards, "anchor long, context long, doc long, mask long")
     windows = words.filter("words is null").select("anchor", "context", "doc", "bit", "window")
@@ -274,8 +272,8 @@ def marks(docs: DataFrame) -> DataFrame:
 def deduplicated(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
     """Per document: doc_id, n_words, n_removed and kept, the words that stay joined by one space (UTF-8 bytes)."""
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    found = stash(marks(rows).groupBy("doc").agg(F.collect_list(F.struct("anchor", "context", "mask")).alias("marks")), "substring-marks")
-    joined = with_texts(rows, found, "left", found.agg(F.sum(F.size("marks"))).first()[0] or 0).select("doc_id", "text", "marks")
+    found = marks(rows).groupBy("doc").agg(F.collect_list(F.struct("anchor", "context", "mask")).alias("marks"))
+    joined = with_texts(rows, found, "left").select("doc_id", "text", "marks")
     return joined.mapInPandas(_kept, "doc_id long, n_words long, n_removed long, kept binary")
 
 
