@@ -42,6 +42,11 @@ def r6(c: str, name: str | None = None):
     return F.round(F.col(c), 6).alias(name or c)
 
 
+def off_tie(c: str, digits: int):
+    """Rounded after a step off half-way values, which sums in another order would round either way."""
+    return F.round(F.col(c) + 1e-7, digits).alias(c)
+
+
 # ---- query list and source sets
 
 query("catalog_masks", sql("SELECT tuple_key, mask FROM catalog", "catalog"))(lambda w: w.catalog.select("tuple_key", "mask"))
@@ -205,11 +210,11 @@ query("naive_memory", "SELECT CAST(n AS INTEGER) AS n, 10000 * (CAST(1 AS BIGINT
 
 query("map_queries", sql("SELECT qid, class_key FROM test_mapped", "test_mapped"))(lambda w: E.map_queries(w.test, w.classes))
 query("map_queries_antijoin", sql("SELECT qid, class_key FROM test_mapped", "test_mapped"))(lambda w: E.map_queries_antijoin(w.test, w.classes))
-query("estimate_stats", sql("SELECT qid, mask, round(p, 5) AS p FROM estimated", "estimated"))(lambda w: w.estimated.select("qid", "mask", F.round("p", 5).alias("p")))
+query("estimate_stats", sql("SELECT qid, mask, round(p + 1e-7, 5) AS p FROM estimated", "estimated"))(lambda w: w.estimated.select("qid", "mask", off_tie("p", 5)))
 query("estimate_uniform", sql("SELECT qid, mask, round(sum(p) / any_value(n), 6) AS p FROM test_mapped JOIN class_overlap USING (class_key) JOIN (SELECT qid, count(*) AS n FROM test_mapped JOIN tight USING (class_key) GROUP BY qid) USING (qid) GROUP BY qid, mask", "test_mapped", "class_overlap", "tight"))(lambda w: E.estimate_stats(w.mapped, w.centres, w.tight, weights="uniform").select("qid", "mask", r6("p")))
 query("estimate_by_frequency", sql("SELECT qid, mask, round(sum(c.freq * o.p) / any_value(n), 6) AS p FROM test_mapped JOIN class_overlap o USING (class_key) JOIN classes c USING (class_key) JOIN (SELECT qid, sum(freq) AS n FROM test_mapped JOIN classes USING (class_key) JOIN tight USING (class_key) GROUP BY qid) USING (qid) GROUP BY qid, mask", "test_mapped", "class_overlap", "tight", "classes"))(lambda w: E.estimate_stats(w.mapped, w.centres, w.tight, w.classes, "freq").select("qid", "mask", r6("p")))
-query("lookup_exact", sql("SELECT qid, mask, round(p, 5) AS p, true AS exact FROM stats WHERE qid IN (SELECT qid FROM test) AND qid IN (SELECT qid FROM train WHERE n_answers > 0) UNION ALL SELECT qid, mask, round(p, 5), false FROM estimated WHERE qid NOT IN (SELECT qid FROM train WHERE n_answers > 0)", "stats", "test", "train", "estimated"))(
-    lambda w: E.lookup_exact(w.test, w.train, w.stats, w.estimated).select("qid", "mask", F.round("p", 5).alias("p"), "exact")
+query("lookup_exact", sql("SELECT qid, mask, round(p + 1e-7, 5) AS p, true AS exact FROM stats WHERE qid IN (SELECT qid FROM test) AND qid IN (SELECT qid FROM train WHERE n_answers > 0) UNION ALL SELECT qid, mask, round(p + 1e-7, 5), false FROM estimated WHERE qid NOT IN (SELECT qid FROM train WHERE n_answers > 0)", "stats", "test", "train", "estimated"))(
+    lambda w: E.lookup_exact(w.test, w.train, w.stats, w.estimated).select("qid", "mask", off_tie("p", 5), "exact")
 )
 ERROR = "SELECT '{0}' AS weights, round(sum(freq * e) / sum(freq), 4) AS error, count(*) AS n_queries FROM (SELECT qid, sqrt(sum((coalesce(ep, 0) - coalesce(rp, 0)) ** 2)) AS e FROM (SELECT coalesce(a.qid, b.qid) AS qid, a.p AS ep, b.p AS rp FROM {1} a FULL JOIN real b ON a.qid = b.qid AND a.mask = b.mask) GROUP BY qid HAVING count(rp) > 0) JOIN test USING (qid)"
 REAL = {"real": (("stats", "test"), "SELECT qid, mask, p FROM stats WHERE qid IN (SELECT qid FROM test)")}
@@ -237,8 +242,8 @@ query("latency_by_class", sql("SELECT source_id, class_key, round(avg(ms), 6) AS
     lambda w: L.learn_by_class(PR.latency_samples(w.spark, w.sf_dir).join(w.test.groupBy("pattern").agg(F.min("qid").alias("qid")), "pattern"), w.mapped).select("source_id", "class_key", r6("mean_ms"), "n")
 )
 query("latency_summary", sql("SELECT source_id, round(var_pop(m), 4) AS between_var, round(avg(v), 4) AS within_var FROM (SELECT source_id, pattern, avg(ms) AS m, var_pop(ms) AS v FROM samples GROUP BY source_id, pattern) GROUP BY source_id", "samples"))(lambda w: A.latency_summary(PR.latency_samples(w.spark, w.sf_dir)).select("source_id", F.round("between_var", 4).alias("between_var"), F.round("within_var", 4).alias("within_var")))
-query("latency_matrix", sql("PIVOT (SELECT pattern, source_id, round(avg(ms), 4) AS m FROM samples GROUP BY pattern, source_id) ON source_id IN (0, 1, 2, 3, 4) USING first(m) GROUP BY pattern", "samples"))(
-    lambda w: PR.latency_samples(w.spark, w.sf_dir).groupBy("pattern").pivot("source_id", [0, 1, 2, 3, 4]).agg(F.round(F.avg("ms"), 4))
+query("latency_matrix", sql("PIVOT (SELECT pattern, source_id, round(avg(ms) + 1e-7, 4) AS m FROM samples GROUP BY pattern, source_id) ON source_id IN (0, 1, 2, 3, 4) USING first(m) GROUP BY pattern", "samples"))(
+    lambda w: PR.latency_samples(w.spark, w.sf_dir).groupBy("pattern").pivot("source_id", [0, 1, 2, 3, 4]).agg(F.round(F.avg("ms") + 1e-7, 4))
 )
 query("latency_refresh", sql("SELECT source_id, pattern, round(avg(ms), 6) AS mean_ms, count(*) AS n FROM samples WHERE ts > (SELECT max(ts) FROM samples) - INTERVAL 7 DAY GROUP BY source_id, pattern", "samples"))(lambda w: L.refresh(PR.latency_samples(w.spark, w.sf_dir), 7).select("source_id", "pattern", r6("mean_ms"), "n"))
 query("latency_moving_avg", sql("SELECT event_id, source_id, round(avg(raw_ms) OVER (PARTITION BY source_id ORDER BY ts, event_id ROWS BETWEEN 9 PRECEDING AND CURRENT ROW), 6) AS moving_ms FROM samples", "samples"))(lambda w: L.moving(PR.latency_samples(w.spark, w.sf_dir)).select("event_id", "source_id", r6("moving_ms")))
