@@ -14,7 +14,9 @@ an empty table gives no rows; other columns do not matter. Every piece is in exa
 
 from __future__ import annotations
 
+import re
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,6 +30,8 @@ CONTEXT = 4096
 END_ID = 1
 RANK_BUCKETS = 256
 MEMO_WORDS = 400_000
+#: Letters of ASCII and Latin-1 that stand composed and lower alike everywhere, then marks that the tokenizer splits off.
+PLAIN = re.compile(r"([A-Za-z\u00C0-\u00D6\u00D8-\u00F6\u00F8-\u00FF]+)([.,!?;:*&%$#|]+|)").fullmatch
 _tokenizers: dict[str, object] = {}
 
 
@@ -38,25 +42,39 @@ def vocabulary(name: str = "word_bpe_49k.json") -> str:
 
 
 class WordTokenizer:
-    """Ids of texts by a tokenizer whose splits never cross a space or line end, remembered by word as little-endian bytes."""
+    """Ids of texts by a tokenizer whose splits never cross a space or line end, remembered by word as little-endian bytes.
+
+    A plain word is remembered as its lower-cased letters and its closing marks, which the tokenizer splits too."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.real, self.memo = Tokenizer.from_file(path), {"": b""}
+        self.real, self.memo, self.parts = Tokenizer.from_file(path), {"": b""}, {"": b""}
+
+    def _learn(self, new: set[str]) -> None:
+        if len(self.memo) > MEMO_WORDS:
+            self.memo = {"": b""}
+        if len(self.parts) > MEMO_WORDS:
+            self.parts = {"": b""}
+        parts, split = self.parts, {}
+        for w in new:
+            m = PLAIN(w)
+            split[w] = (m[1].lower(), m[2]) if m else (w, "")
+        asked = list({p for pair in split.values() for p in pair if p not in parts})
+        for p, e in zip(asked, self.real.encode_batch_fast(asked, add_special_tokens=False), strict=True):
+            parts[p] = array("I", e.ids).tobytes()
+        for w, (a, b) in split.items():
+            self.memo[w] = parts[a] + parts[b]
 
     def __call__(self, text: str) -> bytes:
         ws = text.replace("\n", " ").split(" ")
+        new = {w for w in ws if w not in self.memo}
+        if new:
+            if len(self.memo) > MEMO_WORDS:
+                new = set(ws)
+            self._learn(new)
         memo = self.memo
-        try:
-            return b"".join([memo[w] for w in ws])
-        except KeyError:
-            if len(memo) > MEMO_WORDS:
-                memo = self.memo = {"": b""}
-            new = list({w for w in ws if w not in memo})
-            for w, e in zip(new, self.real.encode_batch(new, add_special_tokens=False), strict=True):
-                memo[w] = np.asarray(e.ids, "<u4").tobytes()
-            return b"".join([memo[w] for w in ws])
+        return b"".join([memo[w] for w in ws])
 
 
 def tokenizer(path: str) -> WordTokenizer:
