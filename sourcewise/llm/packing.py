@@ -30,6 +30,7 @@ CONTEXT = 4096
 END_ID = 1
 RANK_BUCKETS = 256
 MEMO_WORDS = 400_000
+BLOCK_CHARS = 1_000_000
 #: Letters of ASCII and Latin-1 that stand composed and lower alike everywhere, then marks that the tokenizer splits off.
 PLAIN = re.compile(r"([A-Za-z\u00C0-\u00D6\u00D8-\u00F6\u00F8-\u00FF]+)([.,!?;:*&%$#|]+|)").fullmatch
 _tokenizers: dict[str, object] = {}
@@ -44,37 +45,78 @@ def vocabulary(name: str = "word_bpe_49k.json") -> str:
 class WordTokenizer:
     """Ids of texts by a tokenizer whose splits never cross a space or line end, remembered by word as little-endian bytes.
 
-    A plain word is remembered as its lower-cased letters and its closing marks, which the tokenizer splits too."""
+    Words new to the memo are encoded together. The plain ones, letters with closing marks, run through the same model
+    as one line without the normaliser and the splitting pattern, which do nothing to them beyond lower-casing;
+    each of their one or two splits ends in a token with the end-of-word suffix, where the ids are cut. A full memo
+    becomes the older of two generations, whose words move up when they are met again."""
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        self.real, self.memo, self.parts = Tokenizer.from_file(path), {"": b""}, {"": b""}
-
-    def _learn(self, new: set[str]) -> None:
-        if len(self.memo) > MEMO_WORDS:
-            self.memo = {"": b""}
-        if len(self.parts) > MEMO_WORDS:
-            self.parts = {"": b""}
-        parts, split = self.parts, {}
-        for w in new:
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        self.real, self.line = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        self.line.normalizer = None
+        self.line.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.Punctuation("contiguous"), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        vocabulary, suffix = self.real.get_vocab(), self.real.model.end_of_word_suffix
+        self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.closes[[n for token, n in vocabulary.items() if token.endswith(suffix)]] = True
+        self.memo, self.older = {"": b""}, {}
+
+    def _encode_each(self, words: list[str]) -> None:
+        for w, e in zip(words, self.real.encode_batch_fast(words, add_special_tokens=False), strict=True):
+            self.memo[w] = array("I", e.ids).tobytes()
+
+    def _learn(self, words: list[str]) -> None:
+        plain, splits, rest = [], [], []
+        for w in words:
             m = PLAIN(w)
-            split[w] = (m[1].lower(), m[2]) if m else (w, "")
-        asked = list({p for pair in split.values() for p in pair if p not in parts})
-        for p, e in zip(asked, self.real.encode_batch_fast(asked, add_special_tokens=False), strict=True):
-            parts[p] = array("I", e.ids).tobytes()
-        for w, (a, b) in split.items():
-            self.memo[w] = parts[a] + parts[b]
-
-    def __call__(self, text: str) -> bytes:
-        ws = text.replace("\n", " ").split(" ")
-        new = {w for w in ws if w not in self.memo}
+            if m:
+                plain.append(w)
+                splits.append(2 if m[2] else 1)
+            else:
+                rest.append(w)
+        if plain:
+            ids = np.asarray(self.line.encode_batch_fast([" ".join(plain).lower()], add_special_tokens=False)[0].ids, "<u4")
+            ends = np.nonzero(self.closes[ids])[0] + 1
+            last = np.cumsum(splits) - 1
+            if len(ends) == last[-1] + 1:
+                raw, memo, start = ids.tobytes(), self.memo, 0
+                for w, stop in zip(plain, (4 * ends[last]).tolist(), strict=True):
+                    memo[w] = raw[start:stop]
+                    start = stop
+            else:
+                rest += plain
+        if rest:
+            self._encode_each(rest)
+
+    def ready(self, texts: list[str]) -> None:
+        """Have every word of the texts in the memo."""
+        if len(self.memo) > MEMO_WORDS:
+            self.memo, self.older = {"": b""}, self.memo
+        memo, older, new = self.memo, self.older, []
+        for w in set(" ".join(texts).replace("\n", " ").split(" ")):
+            if w not in memo:
+                ids = older.get(w)
+                if ids is None:
+                    new.append(w)
+                else:
+                    memo[w] = ids
         if new:
-            if len(self.memo) > MEMO_WORDS:
-                new = set(ws)
             self._learn(new)
-        memo = self.memo
-        return b"".join([memo[w] for w in ws])
+
+    def __call__(self, text: str) -> bytes:
+        """Ids of a text made ready."""
+        return b"".join(map(self.memo.__getitem__, text.replace("\n", " ").split(" ")))
+
+    def batches(self, texts: list[str]) -> Iterator[bytes]:
+        """Ids of every text, in blocks of `BLOCK_CHARS` characters or one longer text."""
+        start = size = 0
+        for end, t in enumerate(texts, 1):
+            size += len(t)
+            if size >= BLOCK_CHARS or end == len(texts):
+                block = texts[start:end]
+                self.ready(block)
+                yield from map(self, block)
+                start, size = end, 0
 
 
 def tokenizer(path: str) -> WordTokenizer:
@@ -93,8 +135,8 @@ def pieces(docs: DataFrame, path: str | None = None, context: int = CONTEXT, doc
         encode, end = tokenizer(path or vocabulary()), np.asarray([END_ID], "<u4").tobytes()
         for b in batches:
             out = []
-            for d, t in zip(b["doc_id"].array, b["text"], strict=True):
-                ids = encode(t or "") + end
+            for d, ids in zip(b["doc_id"].array, encode.batches([t or "" for t in b["text"]]), strict=True):
+                ids += end
                 for n, at in enumerate(range(0, len(ids), 4 * context)):
                     part = ids[at : at + 4 * context]
                     out.append((d, n, at // 4, len(part) // 4, zlib.crc32(part)))

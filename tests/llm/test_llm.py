@@ -348,3 +348,15 @@ def test_pipeline(spark):
         assert docs.columns == columns and (docs.count() <= before or name == "mixing"), name
     out = cp.STAGES[-1][1](spark, docs, sf)
     assert out.select("doc_id", "piece").distinct().count() <= out.count() and [n for n, _ in cp.STAGES] == ["quality", "line_dedup", "near_dedup", "mixing", "packing"]
+
+
+def test_word_memo_equals_the_tokenizer(monkeypatch):
+    from tokenizers import Tokenizer
+
+    monkeypatch.setattr(packing, "MEMO_WORDS", 7)
+    monkeypatch.setattr(packing, "BLOCK_CHARS", 40)
+    letters = "".join(map(chr, range(0xC0, 0x100)))
+    cases = ["", " ", "\n", letters, " ".join(letters), " ".join(f"{c}z zX{c}" for c in letters), "Don't a's. b&&& b,*** b 1,2 $ ... x.y, a  b\n\nÉté... <|endoftext|> </w> end</w>,", "é Å İx ﬁn 𝔘 ab c a\tb\r\nc ż Σς", "A! a! A a", *[f"Word{chr(97 + i)} again." for i in range(20)]]
+    found, real = list(packing.WordTokenizer(packing.vocabulary()).batches(cases)), Tokenizer.from_file(packing.vocabulary())
+    for text, ids in zip(cases, found, strict=True):
+        assert np.frombuffer(ids, "<u4").tolist() == real.encode(text, add_special_tokens=False).ids, text
