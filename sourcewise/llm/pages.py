@@ -28,6 +28,8 @@ from pyspark.sql import functions as F
 
 SAMPLE = 150
 TEMPLATES = 250
+#: Pages that pass the hash filter of the sample, on average, for each page that is drawn.
+DRAW = 16
 #: Fixed lists of HTML element names and of words common in class and id values.
 BLOCKS = frozenset("address article aside blockquote body br button caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html iframe legend li main menu nav ol option p pre section select summary table tbody td textarea tfoot th thead title tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
@@ -231,11 +233,22 @@ class ChainField:
         return cls({x: (float(w[i, 0]), float(w[i, 1])) for x, i in at.items()}, step.tolist())
 
 
+def drawn(pages: DataFrame, sample: int, page_id="page_id", html_col="html") -> list[str]:
+    """Html of the `sample` usable pages whose ids hash lowest, found among the lowest `DRAW * sample` hashes or so.
+
+    The row count, from the file footers, sets the hash bound, so tasks hand on few pages however many there are. Tables of
+    up to `DRAW * sample` rows are drawn from whole; a larger one with hardly a usable page may give fewer than `sample`."""
+    share = min(1.0, DRAW * sample / max(1, pages.count()))
+    bound = min(2**63 - 1, int(-(2**63) + share * 2**64))
+    usable = F.col(html_col).isNotNull() & (F.length(html_col) < 200_000)
+    low = pages.filter((F.xxhash64(page_id) <= F.lit(bound)) & usable)
+    return [r[0] for r in low.orderBy(F.xxhash64(page_id), page_id).select(html_col).limit(sample).collect()]
+
+
 def train(pages: DataFrame, sample: int = SAMPLE, templates: int = TEMPLATES, page_id="page_id", html_col="html") -> ChainField:
     """A field fitted to at most `sample` pages of the table, chosen by a hash of the id, and `templates` composed ones."""
-    chosen = pages.filter(F.col(html_col).isNotNull() & (F.length(html_col) < 200_000)).orderBy(F.xxhash64(page_id), page_id).select(html_col).limit(sample).collect()
     data = []
-    for (page,) in chosen:
+    for page in drawn(pages, sample, page_id, html_col):
         blocks = leaf_blocks(page)
         labels = landmark_labels(blocks)
         if any(labels):
