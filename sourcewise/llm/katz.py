@@ -5,7 +5,8 @@ A block asks the word table for the training counts of its distinct words and th
 pairs; requests are packed (sorted, one row for each block and partition) and carry the block's own training counts, so the
 same exchange builds the tables and answers the questions. Word partitions answer with a word's number and
 count; pair partitions, dealt by first word (very frequent first words are salted by the second), answer with a pair's count and,
-for each first word, how many followers it has at each count up to `CUTOFF` and the unigram mass of those followers. From these a
+for each first word, how many followers it has at each count up to `CUTOFF` and the unigram mass of those followers; for salted
+first words these are totalled over the partitions in one small table that every block gets. From these a
 block works out each token by recursion: a pair seen in training scores its discounted share; any other one scores
 the first word's backoff weight times the unigram share of the second; a word not seen in training scores the unigram mass
 left to unknown words.
@@ -194,8 +195,8 @@ class Unigrams:
         return np.where(counts > 0, self.scale * self.d[np.minimum(counts, CUTOFF + 1).astype(np.int64)] * c / max(self.total, 1), self.unknown)
 
 
-PAIRS = "block long, part int, first binary, width binary, second binary, counts binary, second_counts binary"
-SEEN = "block long, part int, counts binary, first binary, followers binary, mass binary, rates array<long>"
+PAIRS = "block long, part int, first binary, salted binary, width binary, second binary, counts binary, second_counts binary"
+SEEN = "block long, part int, counts binary, first binary, followers binary, mass binary, rates array<long>, salted array<double>"
 
 
 def _local_words(rows: list, offsets: list[int]) -> tuple:
@@ -219,12 +220,22 @@ def _pair_keys(sizes, tokens, numbers, starts) -> np.ndarray:
     return first << np.uint64(32) | second
 
 
-def pair_parts(first: np.ndarray, second: np.ndarray, first_counts: np.ndarray, parts: int) -> np.ndarray:
-    salt = np.where(first_counts > SALTED, second % np.uint64(SALTS), np.uint64(0))
+def pair_parts(first: np.ndarray, second: np.ndarray, salted: np.ndarray, parts: int) -> np.ndarray:
+    salt = np.where(salted, second % np.uint64(SALTS), np.uint64(0))
     return (spread(first * np.uint64(SALTS) + salt) % np.uint64(parts)).astype(np.int64)
 
 
-def _ask_pairs(offsets: list[int], parts: int):
+def is_salted(first: np.ndarray, numbers: np.ndarray, counts: np.ndarray, above: int) -> np.ndarray:
+    """Whether a first word's followers are spread over salts; numbers and counts are those of the block's words."""
+    return (first == START_ID) | (_count_of(first, numbers, counts) > above)
+
+
+def _count_of(wanted: np.ndarray, numbers: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    by_number = np.argsort(numbers)
+    return counts[by_number][np.minimum(np.searchsorted(numbers[by_number], wanted), len(numbers) - 1)]
+
+
+def _ask_pairs(offsets: list[int], parts: int, above: int):
     def answer(rows: list) -> list[tuple]:
         docs, sizes, tokens, numbers, counts = _local_words(rows, offsets)
         ends = np.cumsum(sizes)
@@ -237,15 +248,13 @@ def _ask_pairs(offsets: list[int], parts: int):
         first, second = unique >> np.uint64(32), unique & np.uint64(0xFFFFFFFF)
         use = (first != UNKNOWN_ID) & (second != UNKNOWN_ID)
         unique, own, first, second = unique[use], own[use], first[use], second[use]
-        by_number = np.argsort(numbers)
-        count_of = lambda n: counts[by_number][np.minimum(np.searchsorted(numbers[by_number], n), len(numbers) - 1)]
-        first_counts = np.where(first == START_ID, np.uint64(SALTED + 1), count_of(first))
-        part = pair_parts(first, second, first_counts, parts)
-        second_counts = count_of(second)
+        salted = is_salted(first, numbers, counts, above)
+        part = pair_parts(first, second, salted, parts)
+        second_counts = _count_of(second, numbers, counts)
         for p in np.unique(part):
             m = part == p
-            f, width = np.unique(first[m], return_counts=True)
-            of[int(p)] = (rows[0].block, int(p), pack(f.astype(np.uint32)), pack(width.astype(np.uint32)), pack(second[m].astype(np.uint32)), pack(own[m]), pack(second_counts[m]))
+            f, at, width = np.unique(first[m], return_index=True, return_counts=True)
+            of[int(p)] = (rows[0].block, int(p), pack(f.astype(np.uint32)), pack(salted[m][at].astype(np.uint8)), pack(width.astype(np.uint32)), pack(second[m].astype(np.uint32)), pack(own[m]), pack(second_counts[m]))
         return list(of.values())
 
     return answer
@@ -264,21 +273,33 @@ def _pair_table(unigrams: Unigrams):
         heads, begin = np.unique(unique >> np.uint64(32), return_index=True)
         followers = np.stack([np.add.reduceat((total == r).astype(np.int64), begin) for r in range(1, CUTOFF + 1)] + [np.add.reduceat(np.where(total > CUTOFF, total, 0), begin)], axis=1).astype(np.uint64)
         mass = np.add.reduceat(share, begin)
+        spread_out = np.zeros(len(heads), bool)
+        for r, f in zip(rows, firsts, strict=True):
+            spread_out[np.searchsorted(heads, f.astype(np.uint64))] |= unpack(r.salted).astype(bool)
+        part_of_head = np.column_stack([heads, followers, mass])[spread_out]
         out, i = [], 0
         for r, f, k in zip(rows, firsts, keys, strict=True):
             own = np.searchsorted(heads, f.astype(np.uint64))
-            out.append((r.block, r.part, pack(total[at[i : i + len(k)]].astype(np.uint32)), r.first, pack(np.ascontiguousarray(followers[own]).ravel()), pack(mass[own]), None))
+            out.append((r.block, r.part, pack(total[at[i : i + len(k)]].astype(np.uint32)), r.first, pack(np.ascontiguousarray(followers[own]).ravel()), pack(mass[own]), None, None))
             i += len(k)
-        out[0] = (*out[0][:6], np.bincount(np.minimum(total, CUTOFF + 2), minlength=CUTOFF + 3).tolist())
+        out[0] = (*out[0][:6], np.bincount(np.minimum(total, CUTOFF + 2), minlength=CUTOFF + 3).tolist(), part_of_head.ravel().tolist())
         return out
 
     return answer
 
 
+def salted_heads(seen: DataFrame) -> np.ndarray:
+    """Per salted first word, in order: number, followers by count, mass, summed over its partitions. At most one row for each `SALTED` training tokens, and the start mark."""
+    width = CUTOFF + 3
+    one = F.explode(F.transform(F.sequence(F.lit(1), F.size("salted"), F.lit(width)), lambda i: F.slice("salted", i, width))).alias("h")
+    rows = seen.filter("size(salted) > 0").select(one).groupBy(F.col("h")[0].alias("first")).agg(*[F.sum(F.col("h")[i]).alias(f"x{i}") for i in range(1, width)]).orderBy("first")
+    return np.array([tuple(r) for r in rows.collect()], float).reshape(-1, width)
+
+
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
-def _score(offsets: list[int], unigrams: Unigrams, pair_rates: list[int], parts: int):
+def _score(offsets: list[int], unigrams: Unigrams, pair_rates: list[int], parts: int, salted: np.ndarray, above: int):
     d = np.array([0.0, *discounts(pair_rates), 1.0])
 
     def answer(rows: list) -> list[tuple]:
@@ -289,9 +310,7 @@ def _score(offsets: list[int], unigrams: Unigrams, pair_rates: list[int], parts:
         first, second = unique >> np.uint64(32), unique & np.uint64(0xFFFFFFFF)
         use = (first != UNKNOWN_ID) & (second != UNKNOWN_ID)
         asked, first, second = unique[use], first[use], second[use]
-        by_number = np.argsort(numbers)
-        count_of = lambda n: counts[by_number][np.minimum(np.searchsorted(numbers[by_number], n), len(numbers) - 1)]
-        part = pair_parts(first, second, np.where(first == START_ID, np.uint64(SALTED + 1), count_of(first)), parts)
+        part = pair_parts(first, second, is_salted(first, numbers, counts, above), parts)
         seen = np.zeros(len(asked), np.int64)
         heads = np.unique(first)
         kept, mass = np.zeros((len(heads), CUTOFF + 1)), np.zeros(len(heads))
@@ -301,6 +320,11 @@ def _score(offsets: list[int], unigrams: Unigrams, pair_rates: list[int], parts:
                 at = np.searchsorted(heads, unpack(r.first).astype(np.uint64))
                 kept[at] += unpack(r.followers).reshape(-1, CUTOFF + 1)
                 mass[at] += unpack(r.mass)
+        # salted first words: totals over all partitions, asked by this block or not
+        at = np.searchsorted(salted[:, 0], heads)
+        whole_table = np.zeros(len(heads), bool)
+        whole_table[at < len(salted)] = salted[at[at < len(salted)], 0] == heads[at < len(salted)]
+        kept[whole_table], mass[whole_table] = salted[at[whole_table], 1:-1], salted[at[whole_table], -1]
         r = np.arange(1, CUTOFF + 1)
         whole = kept[:, :CUTOFF] @ r + kept[:, CUTOFF]
         used = kept[:, :CUTOFF] @ (r * d[1 : CUTOFF + 1]) + kept[:, CUTOFF]
@@ -375,8 +399,8 @@ def score(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
     unigrams = Unigrams(known, sum(r["total"] for r in tally), [sum(x) for x in zip(*[r["rates"] for r in tally], strict=True)] or [0] * (CUTOFF + 3))
     # block state, word requests without counts, and answers meet by block
     state = _as_common(heads, 0).unionByName(_as_common(requests.drop("counts"), 1)).unionByName(_as_common(answers.select("block", "part", "numbers", "counts"), 2))
-    pairs = state.repartition("block").sortWithinPartitions("block", "kind").mapInPandas(_by_block(_ask_pairs(offsets, parts), PAIRS), PAIRS)
+    pairs = state.repartition("block").sortWithinPartitions("block", "kind").mapInPandas(_by_block(_ask_pairs(offsets, parts, SALTED), PAIRS), PAIRS)
     seen = stash(pairs.repartition(parts, "part").sortWithinPartitions("part").mapInPandas(_by_part(_pair_table(unigrams), SEEN), SEEN), "katz-pairs")
     rates = [sum(x) for x in zip(*[r["rates"] for r in seen.filter("rates is not null").select("rates").collect()], strict=True)] or [0] * (CUTOFF + 3)
     everything = state.unionByName(_as_common(seen.select("block", "part", "counts", "first", "followers", "mass"), 3))
-    return everything.repartition("block").sortWithinPartitions("block", "kind").mapInPandas(_by_block(_score(offsets, unigrams, rates, parts), SCORES), SCORES)
+    return everything.repartition("block").sortWithinPartitions("block", "kind").mapInPandas(_by_block(_score(offsets, unigrams, rates, parts, salted_heads(seen), SALTED), SCORES), SCORES)

@@ -344,6 +344,22 @@ def test_katz(docs):
         assert r["base_score"] == pytest.approx(base) and r["score"] == pytest.approx(total)
 
 
+def katz_scores(spark, rows, blocks):
+    table = spark.createDataFrame(rows, "doc_id long, text string").repartition(blocks)
+    return {r["doc_id"]: r["score"] for r in katz.score(table).collect()}
+
+
+def test_katz_totals_of_salted_words_are_whole(spark, monkeypatch):
+    rng = random.Random(3)
+    rows = [(i, " ".join(f"w{int(rng.paretovariate(0.6)) % 40}" for _ in range(rng.randint(1, 12)))) for i in range(60)]
+    rows.append((next(i for i in range(60, 99) if not katz.held_out(i)), " ".join(f"w{i}" for i in range(40))))  # no word is unknown
+    want = katz_scores(spark, rows, 1)
+    monkeypatch.setattr(katz, "DOCS_PER_PART", 5)
+    for above in (katz.SALTED, 8, 0):
+        monkeypatch.setattr(katz, "SALTED", above)
+        assert katz_scores(spark, rows, 15) == pytest.approx(want), above
+
+
 def test_pipeline(spark):
     import corpus_pipeline as cp
 
