@@ -2,7 +2,7 @@
 
 Training counts never gather in one place and tokens never travel one by one. Documents are read in blocks of about `BLOCK` tokens.
 A block asks the word table for the training counts of its distinct words and the pair table for those of its distinct word
-pairs; requests are packed (sorted, one row for each block and partition) and carry the block's own training counts, so the
+pairs and for the followers of each known first word (also where only unknown words follow it); requests are packed (sorted, one row for each block and partition) and carry the block's own training counts, so the
 same exchange builds the tables and answers the questions. Word partitions answer with a word's number and
 count; pair partitions, dealt by first word (very frequent first words are salted by the second), answer with a pair's count and,
 for each first word, how many followers it has at each count up to `CUTOFF` and the unigram mass of those followers; for salted
@@ -247,14 +247,23 @@ def _ask_pairs(offsets: list[int], parts: int, above: int):
         own = np.bincount(where[training], minlength=len(unique)).astype(np.uint32)
         first, second = unique >> np.uint64(32), unique & np.uint64(0xFFFFFFFF)
         use = (first != UNKNOWN_ID) & (second != UNKNOWN_ID)
+        # a first word followed by unknown words only asks for its followers' statistics, with no pair
+        lone = np.setdiff1d(first[first != UNKNOWN_ID], first[use])
+        lone = lone[~is_salted(lone, numbers, counts, above)]
+        lone_part = pair_parts(lone, lone, np.zeros(len(lone), bool), parts)
         unique, own, first, second = unique[use], own[use], first[use], second[use]
         salted = is_salted(first, numbers, counts, above)
         part = pair_parts(first, second, salted, parts)
         second_counts = _count_of(second, numbers, counts)
-        for p in np.unique(part):
+        for p in np.unique(np.concatenate([part, lone_part])):
             m = part == p
             f, at, width = np.unique(first[m], return_index=True, return_counts=True)
-            of[int(p)] = (rows[0].block, int(p), pack(f.astype(np.uint32)), pack(salted[m][at].astype(np.uint8)), pack(width.astype(np.uint32)), pack(second[m].astype(np.uint32)), pack(own[m]), pack(second_counts[m]))
+            more = lone[lone_part == p]
+            flags = np.concatenate([salted[m][at].astype(np.uint8), np.zeros(len(more), np.uint8)])
+            f, width = np.concatenate([f, more]), np.concatenate([width, np.zeros(len(more), width.dtype)])
+            order = np.argsort(f)
+            f, width, flags = f[order], width[order], flags[order]
+            of[int(p)] = (rows[0].block, int(p), pack(f.astype(np.uint32)), pack(flags), pack(width.astype(np.uint32)), pack(second[m].astype(np.uint32)), pack(own[m]), pack(second_counts[m]))
         return list(of.values())
 
     return answer
@@ -309,10 +318,10 @@ def _score(offsets: list[int], unigrams: Unigrams, pair_rates: list[int], parts:
         unique = np.unique(keys)
         first, second = unique >> np.uint64(32), unique & np.uint64(0xFFFFFFFF)
         use = (first != UNKNOWN_ID) & (second != UNKNOWN_ID)
+        heads = np.unique(first[first != UNKNOWN_ID])
         asked, first, second = unique[use], first[use], second[use]
         part = pair_parts(first, second, is_salted(first, numbers, counts, above), parts)
         seen = np.zeros(len(asked), np.int64)
-        heads = np.unique(first)
         kept, mass = np.zeros((len(heads), CUTOFF + 1)), np.zeros(len(heads))
         for r in rows:
             if r.kind == 3:

@@ -360,6 +360,16 @@ def test_katz_totals_of_salted_words_are_whole(spark, monkeypatch):
         assert katz_scores(spark, rows, 15) == pytest.approx(want), above
 
 
+def test_katz_first_word_followed_by_unknown_words_only(spark, monkeypatch):
+    train, held = ([i for i in range(400) if katz.held_out(i) == x] for x in (False, True))
+    rows = [(i, f"rare{i % 7} common common rare{i % 5}") for i in train[:40]]
+    rows += [(i, f"rare{n} unseen{n}") for n, i in enumerate(held[:7])]
+    want = katz_scores(spark, rows, 1)
+    for docs_per_part in (katz.DOCS_PER_PART, 6):
+        monkeypatch.setattr(katz, "DOCS_PER_PART", docs_per_part)
+        assert katz_scores(spark, rows, 47) == pytest.approx(want)
+
+
 def test_pipeline(spark):
     import corpus_pipeline as cp
 
