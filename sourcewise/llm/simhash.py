@@ -53,11 +53,12 @@ def fingerprint(text: str | None) -> int:
 def _fingerprints(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for b in batches:
         fp = np.fromiter((fingerprint(t) for t in b["text"]), np.uint64, len(b))
-        yield pd.DataFrame({"doc_id": b["doc_id"].array, "fp": fp.view(np.int64)})
+        yield pd.DataFrame({"doc_id": b["doc_id"].array, "th": b["th"], "fp": fp.view(np.int64)})
 
 
 def fingerprints(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInPandas(_fingerprints, "doc_id long, fp long")
+    """doc_id, th (hash of the text), fp of every row."""
+    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("th")).mapInPandas(_fingerprints, "doc_id long, th long, fp long")
 
 
 def _remainders(v: np.ndarray) -> np.ndarray:
@@ -199,13 +200,13 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def linked(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
-    """Per document: doc_id, fp, component_id (smallest doc_id reachable)."""
+    """Per document: doc_id, th, fp, root (of its component), component_id (smallest doc_id reachable)."""
     marked = stash(fingerprints(docs, doc_id, text), "simhash")
     distinct = marked.groupBy("fp").agg(F.min("doc_id").alias("least"))
     roots = components(links(distinct))
     rooted = stash(distinct.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root")), "simhash-roots")
     classes = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    return marked.join(rooted.join(classes, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+    return marked.join(rooted.join(classes, "root").select("fp", "root", "component_id"), "fp").select("doc_id", "th", "fp", "root", "component_id")
 
 
 def digest(docs: DataFrame) -> DataFrame:
@@ -215,14 +216,15 @@ def digest(docs: DataFrame) -> DataFrame:
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:
-    """One document of each component stays: that with the smallest doc_id (one row of it where ids repeat)."""
+    """One row of each component stays: that with the smallest doc_id, the first by its text where ids repeat or all are null."""
     found = linked(docs)
-    stays = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("stay_id")).distinct()
-    kept = docs.join(stays, docs["doc_id"].eqNullSafe(stays["stay_id"]), "left_semi")
-    return one_row_each(kept)
+    stays = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("stay_id"), F.col("th").alias("stay_th"), F.col("root").alias("stay_root")).distinct()
+    rows = docs.withColumn("stay_hash", F.xxhash64("text"))
+    kept = rows.join(stays, rows["doc_id"].eqNullSafe(stays["stay_id"]) & (rows["stay_hash"] == stays["stay_th"]))
+    return one_row_each(kept.select("stay_root", *docs.columns), docs.columns)
 
 
-def one_row_each(rows: DataFrame) -> DataFrame:
-    """Of rows with equal doc_id, the first by its text; rows with unique ids pass with one aggregate on the id."""
-    packed = rows.groupBy("doc_id").agg(F.min(F.struct(*[F.col(c) for c in ("text", *[c for c in rows.columns if c not in ("text", "doc_id")])])).alias("r"))
-    return packed.select(*[F.col("doc_id") if c == "doc_id" else F.col(f"r.{c}") for c in rows.columns])
+def one_row_each(rows: DataFrame, columns: list[str]) -> DataFrame:
+    """Of the rows of a component, the first by its text, with one aggregate on the root."""
+    packed = rows.groupBy("stay_root").agg(F.min(F.struct(*[F.col(c) for c in ("text", *[c for c in columns if c != "text"])])).alias("r"))
+    return packed.select(*[F.col(f"r.{c}").alias(c) for c in columns])

@@ -344,6 +344,14 @@ def test_katz(docs):
         assert r["base_score"] == pytest.approx(base) and r["score"] == pytest.approx(total)
 
 
+def test_near_dedup_keeps_one_row_of_each_component(spark):
+    a, b, c, d, e, f = (passage(i, 60) for i in range(11, 17))
+    rows = [(None, a), (None, a), (None, b), (None, c), (7, a), (7, d), (8, d), (9, e), (9, f)]
+    table = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    want = [(7, a), (None, b), (None, c), (7, d), (9, e), (9, f)]
+    assert sorted(map(tuple, simhash.deduplicated(table).collect()), key=str) == sorted(want, key=str)
+
+
 def katz_scores(spark, rows, blocks):
     table = spark.createDataFrame(rows, "doc_id long, text string").repartition(blocks)
     return {r["doc_id"]: r["score"] for r in katz.score(table).collect()}
