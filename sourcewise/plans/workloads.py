@@ -472,9 +472,14 @@ def scaled(w: Workbench, *marks: int) -> list[int]:
     return [m * n // 15000 for m in marks]
 
 
+def stretches(size: int, shift: int, end: int) -> list[tuple[int, int]]:
+    """(after, up to) of every shift to the end, the last one cut there."""
+    return [(at, min(at + shift, end)) for at in range(size, end, shift)]
+
+
 @query("window_error")
 def _window_error(w: Workbench) -> DataFrame:
-    """Estimation error over the log for no upkeep, regular re-learning and incremental update, with windows and shifts of the published sizes."""
+    """Estimation error of every fifth of a shift over the log, to the published end, for no upkeep, regular re-learning and incremental update."""
     from time import perf_counter
 
     size, shift, end = scaled(w, 6000, 1000, 13200)
@@ -482,25 +487,27 @@ def _window_error(w: Workbench) -> DataFrame:
     _, stats, _, _ = drift_table(w)
     base = M.learn(between(w, 0, size), stats)
     states = {"none": base, "regular": base, "incremental": base}
-    out, at = None, size
+    out = []
     cost = {"none": 0.0, "regular": 0.0, "incremental": 0.0}
-    while at + shift <= end:
-        nxt = io.checkpointed(between(w, at, at + shift))
+    posed = drift_table(w)[2]
+    for at, to in stretches(size, shift, end):
+        nxt = io.checkpointed(between(w, at, to))
         real = stats.join(nxt.select("qid"), "qid", "left_semi")
+        part = F.floor((F.col("seq") - at - 1) * 5 / shift).cast("int").alias("part")
+        asked = io.checkpointed(posed.filter((F.col("seq") > at) & (F.col("seq") <= to)).groupBy("qid", part).agg(F.count(F.lit(1)).alias("freq")))
         for name, s in states.items():
-            e = A.estimation_error(E.estimate_stats(E.map_queries(nxt, s["classes"]), s["overlaps"], s["tightness"]), real, nxt)
-            row = w.spark.createDataFrame([(at, name, float(e.first()[0] or 0.0), cost[name])], "seq long, upkeep string, error double, seconds double")
-            out = row if out is None else out.unionByName(row)
+            found = A.query_error(E.estimate_stats(E.map_queries(nxt, s["classes"]), s["overlaps"], s["tightness"]), real).join(asked, "qid")
+            e = found.groupBy("part").agg((F.sum(F.col("freq") * F.col("error")) / F.sum("freq")).alias("error"))
+            out += [(at + -(-r["part"] * shift // 5), name, float(r["error"]), cost[name]) for r in e.collect()]
+        if to == end:
+            break
         began = perf_counter()
-        states["regular"] = M.learn(io.checkpointed(between(w, at + shift - size, at + shift)), stats)
+        states["regular"] = M.learn(io.checkpointed(between(w, to - size, to)), stats)
         cost["regular"] = perf_counter() - began
         began = perf_counter()
         states["incremental"] = M.update(states["incremental"], nxt, stats, window=size)
         cost["incremental"] = perf_counter() - began
-        at += shift
-        if at >= size + 3 * shift:
-            break
-    return out
+    return w.spark.createDataFrame(out, "seq long, upkeep string, error double, seconds double")
 
 
 @query("update_precision")

@@ -7,6 +7,7 @@ import pytest
 
 import __spark_entry__ as entry
 from sourcewise import registry
+from sourcewise.plans import workloads
 
 DIR = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -43,3 +44,23 @@ def test_matches_sql(spark, duck, name):
 def test_entry_and_registry(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_upkeep_error_runs_to_the_published_end():
+    found = workloads.stretches(6000, 1000, 13200)
+    assert found[0] == (6000, 7000) and found[-1] == (13000, 13200) and len(found) == 8
+    assert all(a[1] == b[0] for a, b in zip(found, found[1:], strict=False))
+
+
+def test_window_error_measures_each_fifth_of_a_shift(spark, monkeypatch):
+    posed = spark.range(1, 151).selectExpr("id AS seq", "id % 7 AS qid")
+    asked = lambda w, lo, hi: posed.filter(f"seq > {lo} AND seq <= {hi}").groupBy("qid").count()
+    for at, name, value in (
+        (workloads, "drift_table", lambda w: (None, posed.select("qid"), posed, None)), (workloads, "between", asked), (workloads, "scaled", lambda w, *marks: [m // 100 for m in marks]), (workloads.io, "checkpointed", lambda df: df),
+        (workloads.M, "learn", lambda *a: dict.fromkeys(("classes", "overlaps", "tightness"))), (workloads.M, "update", lambda state, *a, **b: state),
+        (workloads.E, "map_queries", lambda queries, classes: queries), (workloads.E, "estimate_stats", lambda mapped, *a: mapped), (workloads.A, "query_error", lambda found, real: found.selectExpr("qid", "0.5D AS error")),
+    ):
+        monkeypatch.setattr(at, name, value)
+    w = type("W", (), {"spark": spark})()
+    rows = workloads._window_error(w).collect()
+    assert sorted({r["seq"] for r in rows}) == list(range(60, 132, 2)) and len(rows) == 3 * 36 and {r["error"] for r in rows} == {0.5}
