@@ -1,30 +1,40 @@
 """Quality rules with adaptive thresholds from mergeable quantile sketches (DataFrame functions only).
 
-Each document gets word and line statistics without leaving its row. Four ratios are then put into
-fixed-width bins; the counts of bins are a quantile sketch with an error of at most one bin which merges by adding, so one
-aggregation gives the sketch of every (language, source), language and the whole. Fences of quartiles
-read from the sketch replace fixed cutoffs; a group with few documents uses its language's sketch, and a
-small language the whole's. Documents beyond a fence of their group are rejected by a join with the fences.
+Each document gets word and line statistics without leaving its row. Four ratios of them are then put into logarithmic
+bins, each `GAMMA` times as wide as the one before, zero apart: the counts of bins are a quantile sketch which answers any
+quantile within 1 % of its value, whatever the range, and merges by adding counts. One aggregation gives the sketch of every
+(language, source), and adding those up gives each language's and the whole's. A fence is a quantile of the sketch plus a
+multiple of its distance from the median, so it has no constant of its own: where a ratio is common it is wide, where it is
+rare it is narrow. The quantiles of a group are averaged with its language's, which count as `PRIOR` documents, and those with the
+whole's, so small groups lean on their parents without a switch. Documents beyond a fence of their group are rejected by a
+join with the fences.
 
 Defined results: null or empty text has no words and fails the base rule; null language or source is a group of its own;
-an empty table gives no rows; extra columns are kept by `rejecting` and ignored by `statistics`.
+documents that fail the base rule are in no sketch; a group of which all fail takes its parents' fences; an empty table gives
+no rows; extra columns are kept by `rejecting` and ignored by `statistics`.
 """
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import SPACE_REGEX, WORD_REGEX, bind, stash, words
 
 WINDOW = 5
-LEAST_GROUP = 100
-#: Name, bin expression, greatest bin, spread added to the quartiles in interquartile ranges, slack in bins, whether low values fail too.
+#: Ratio of neighbouring bins, for quantiles within 1 %.
+GAMMA = 1.01 / 0.99
+#: Documents that a parent's quantiles stand for in the average with a group's own.
+PRIOR = 50.0
+ZERO_BIN = -(1 << 30)
+#: Name, numerator, denominator, upper quantile and its reach beyond in distances from the median, lower quantile (None: no lower fence).
 RATIOS = (
-    ("symbols", "(100 * n_symbols) div n_words", 2000, 3.0, 20.0, False),
-    ("lines", "(1000 * n_dup_lines) div greatest(n_lines, 1)", 1000, 3.0, 300.0, False),
-    ("repeats", "(1000 * n_repeat_words) div n_words", 1000, 3.0, 100.0, False),
-    ("length", "(10 * word_chars) div n_words", 1000, 4.0, 15.0, True),
+    ("symbols", "n_symbols", "n_words", 0.90, 3.0, None),
+    ("lines", "n_dup_lines", "n_lines", 0.99, 1.0, None),
+    ("repeats", "n_repeat_words", "n_words", 0.99, 1.0, None),
+    ("length", "word_chars", "n_words", 0.90, 3.0, 0.10),
 )
 
 
@@ -72,11 +82,24 @@ def flat(stats: DataFrame) -> DataFrame:
     return out.withColumn("base_failed", (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words")))
 
 
+def ratio(name: str) -> Column:
+    top, under = next((n, d) for r, n, d, *_ in RATIOS if r == name)
+    return F.col(top) / F.greatest(F.col(under), F.lit(1))
+
+
+def bin_of(value: Column) -> Column:
+    return F.when(value > 0, F.ceil(F.ln(value) / F.lit(math.log(GAMMA)))).otherwise(F.lit(ZERO_BIN)).cast("long")
+
+
+def edge(b: Column, below: int = 0) -> Column:
+    """Upper edge of a bin, or with `below` = 1 its lower one."""
+    return F.when(b == ZERO_BIN, F.lit(0.0)).otherwise(F.pow(F.lit(GAMMA), b - below))
+
+
 def sketches(stats: DataFrame) -> DataFrame:
-    """(lang, source, level, ratio, bin, n): sketches of level 2 for language and source, 1 for language, 0 for all, of documents that pass the base rule."""
-    bins = F.array(*[F.struct(F.lit(name).alias("ratio"), F.least(F.expr(bin_of), F.lit(most)).cast("long").alias("bin")) for name, bin_of, most, *_ in RATIOS])
-    binned = stats.filter(~F.col("base_failed")).select("lang", "source", F.inline(bins))
-    fine = binned.groupBy("lang", "source", "ratio", "bin").agg(F.count(F.lit(1)).alias("n"))
+    """(level, g_lang, g_source, ratio, bin, n): sketches of level 2 for language and source, 1 for language, 0 for all, of documents that pass the base rule."""
+    bins = F.array(*[F.struct(F.lit(name).alias("ratio"), bin_of(ratio(name)).alias("bin")) for name, *_ in RATIOS])
+    fine = stats.filter(~F.col("base_failed")).select("lang", "source", F.inline(bins)).groupBy("lang", "source", "ratio", "bin").agg(F.count(F.lit(1)).alias("n"))
     nobody = F.lit(None).cast("string")
     level = lambda n, lang, source: F.struct(F.lit(n).alias("level"), lang.alias("g_lang"), source.alias("g_source"))
     levels = F.array(level(2, F.col("lang"), F.col("source")), level(1, F.col("lang"), nobody), level(0, nobody, nobody))
@@ -84,40 +107,56 @@ def sketches(stats: DataFrame) -> DataFrame:
     return merged.groupBy("level", "g_lang", "g_source", "ratio", "bin").agg(F.sum("n").alias("n"))
 
 
-def fences(stats: DataFrame) -> DataFrame:
-    """(lang, source) of all groups with lower and upper fence of each ratio, from the group's own sketch or a parent's."""
+def quantiles(stats: DataFrame) -> DataFrame:
+    """(level, g_lang, g_source, total, q): of each sketch the quantiles that the fences need, as a map from ratio to low, middle and high."""
     group = Window.partitionBy("level", "g_lang", "g_source", "ratio")
     ranked = sketches(stats).withColumns({"upto": F.sum("n").over(group.orderBy("bin")), "total": F.sum("n").over(group)})
-    quartiles = ranked.groupBy("level", "g_lang", "g_source", "ratio").agg(
-        F.max("total").alias("total"), F.min(F.when(4 * F.col("upto") >= F.col("total"), F.col("bin"))).alias("q1"), F.min(F.when(4 * F.col("upto") >= 3 * F.col("total"), F.col("bin"))).alias("q3")
+    constants = lambda at: F.create_map(*[x for r in RATIOS for x in (F.lit(r[0]), F.lit(r[at]).cast("double"))])[F.col("ratio")]
+    first = lambda share: F.min(F.when(F.col("upto") >= share * F.col("total"), F.col("bin")))
+    found = ranked.groupBy("level", "g_lang", "g_source", "ratio").agg(
+        F.max("total").alias("total"), edge(first(F.coalesce(constants(5), F.lit(0.0))), 1).alias("low"), edge(first(F.lit(0.5))).alias("middle"), edge(first(constants(3))).alias("high")
     )
-    shape = F.create_map(*[x for name, _, _, spread, slack, low in RATIOS for x in (F.lit(name), F.struct(F.lit(spread).alias("spread"), F.lit(slack).alias("slack"), F.lit(low).alias("low")))])
-    reach = (F.col("q3") - F.col("q1")) * shape[F.col("ratio")]["spread"] + shape[F.col("ratio")]["slack"]
-    bounds = quartiles.select(
-        "level", "g_lang", "g_source", "ratio", "total", F.when(shape[F.col("ratio")]["low"], F.col("q1") - reach).otherwise(F.lit(-1.0)).alias("low"), (F.col("q3") + reach).alias("high")
-    )
-    wide = bounds.groupBy("level", "g_lang", "g_source").agg(F.max("total").alias("total"), *[F.max(F.when(F.col("ratio") == name, F.struct("low", "high"))).alias(name) for name, *_ in RATIOS])
-    own = stats.select("lang", "source").distinct()
+    one = lambda name: F.max(F.when(F.col("ratio") == name, F.struct("low", "middle", "high"))).alias(name)
+    return found.groupBy("level", "g_lang", "g_source").agg(F.max("total").cast("double").alias("total"), *[one(r[0]) for r in RATIOS])
+
+
+def fences(stats: DataFrame) -> DataFrame:
+    """(f_lang, f_source, f_<ratio>) of all groups: lower and upper fence of each ratio."""
     names = [r[0] for r in RATIOS]
-    part = {k: wide.filter(F.col("level") == k).select(*[F.col(c).alias(f"l{k}_{c}") for c in ("g_lang", "g_source", "total", *names)]) for k in (0, 1, 2)}
+    every = stash(quantiles(stats), "quality-quantiles")
+    part = {k: every.filter(F.col("level") == k).select(*[F.col(c).alias(f"l{k}_{c}") for c in ("g_lang", "g_source", "total", *names)]) for k in (0, 1, 2)}
     joined = (
-        own.join(part[2], F.col("lang").eqNullSafe(F.col("l2_g_lang")) & F.col("source").eqNullSafe(F.col("l2_g_source")), "left")
+        stats.select("lang", "source").distinct()
+        .join(part[2], F.col("lang").eqNullSafe(F.col("l2_g_lang")) & F.col("source").eqNullSafe(F.col("l2_g_source")), "left")
         .join(part[1], F.col("lang").eqNullSafe(F.col("l1_g_lang")), "left")
         .join(part[0], F.lit(True), "left")
-    )
-    pick = lambda c: F.when(F.col("l2_total") >= LEAST_GROUP, F.col(f"l2_{c}")).when(F.col("l1_total") >= LEAST_GROUP, F.col(f"l1_{c}")).otherwise(F.col(f"l0_{c}"))
-    return joined.select(F.col("lang").alias("f_lang"), F.col("source").alias("f_source"), *[pick(c).alias(f"f_{c}") for c in names])
+    )
+
+    def leaning(name: str, which: str) -> Column:
+        out = F.col(f"l0_{name}.{which}")
+        for k in (1, 2):
+            own, n = F.col(f"l{k}_{name}.{which}"), F.col(f"l{k}_total")
+            out = F.when(own.isNull(), out).otherwise((n * own + PRIOR * out) / (n + PRIOR))
+        return out
+
+    def fence(name: str, reach: float, has_low: bool) -> Column:
+        low, middle, high = (leaning(name, w) for w in ("low", "middle", "high"))
+        # a billionth of room keeps a value at its own bin's edge inside, whatever the rounding
+        return F.struct(
+            (F.when(F.lit(has_low), low - reach * (middle - low)).otherwise(F.lit(-1.0)) * F.lit(1 - 1e-9)).alias("low"), ((high + reach * (high - middle)) * F.lit(1 + 1e-9)).alias("high")
+        ).alias(f"f_{name}")
+
+    return joined.select(F.col("lang").alias("f_lang"), F.col("source").alias("f_source"), *[fence(r[0], r[4], r[5] is not None) for r in RATIOS])
 
 
 def judged(stats: DataFrame) -> DataFrame:
     """`stats` (from `flat`, written once) with `kept`: the base rule passed and every ratio within its group's fences."""
     limits = fences(stats)
     inside = F.lit(True)
-    for name, bin_of, most, *_ in RATIOS:
-        b = F.least(F.expr(bin_of), F.lit(most))
-        inside = inside & ((b >= F.col(f"f_{name}.low")) & (b <= F.col(f"f_{name}.high")))
+    for name, *_ in RATIOS:
+        inside = inside & ratio(name).between(F.col(f"f_{name}.low"), F.col(f"f_{name}.high"))
     joined = stats.join(limits, F.col("lang").eqNullSafe(F.col("f_lang")) & F.col("source").eqNullSafe(F.col("f_source")))
-    return joined.withColumn("kept", F.when(F.col("base_failed"), F.lit(False)).otherwise(F.coalesce(inside, F.lit(True)))).drop(*[c for c in limits.columns])
+    return joined.withColumn("kept", F.when(F.col("base_failed"), F.lit(False)).otherwise(inside)).drop(*limits.columns)
 
 
 def quality(docs: DataFrame) -> DataFrame:

@@ -1,0 +1,85 @@
+"""What the methods of the training-data operators themselves decide, against brute force."""
+
+from __future__ import annotations
+
+import math
+import random
+import re
+from collections import Counter, defaultdict
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from sourcewise.llm import quality
+
+DIR = "/root/testdata/sf0.001"
+
+
+def words_of(rng, n):
+    return ["".join(rng.choice("abcdef") for _ in range(rng.randint(1, 9))) for _ in range(n)]
+
+
+def quality_rows():
+    rng, rows = random.Random(7), []
+    for i in range(900):
+        lang, source = rng.choice(["en", "en", "de", None]), rng.choice(["hot", "hot", "hot", "a", "b", None])
+        ws = words_of(rng, rng.randint(5, 60))
+        if rng.random() < (0.5 if source == "a" else 0.03):
+            ws = [w + rng.choice(["", "#", "%%", "|||"]) for w in ws]
+        if rng.random() < 0.1:
+            ws = [w * 3 for w in ws]
+        at = rng.randint(1, len(ws))
+        text = " ".join(ws[:at]) + "\n" + " ".join(ws[at:])
+        if rng.random() < 0.2:
+            text += ("\n" + " ".join(ws[:2])) * rng.randint(2, 4)
+        rows.append((i, None if i == 5 else text, lang, source, i % 7))
+    return rows
+
+
+def test_quality_fences_and_verdicts(spark):
+    rows = quality_rows()
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, kept int").repartition(5)
+    got = {r["doc_id"]: r for r in quality.quality(docs.drop("kept")).collect()}
+    log_gamma, values, by = math.log(quality.GAMMA), {}, defaultdict(list)
+    for i, r in got.items():
+        text, lang, source = rows[i][1:4]
+        n_lines = sum(bool(x.split()) for x in (text or "").split("\n"))
+        values[i] = {"symbols": r["n_symbols"] / max(r["n_words"], 1), "lines": r["n_dup_lines"] / max(n_lines, 1), "repeats": r["n_repeat_words"] / max(r["n_words"], 1), "length": r["word_chars"] / max(r["n_words"], 1)}
+        if not r["base_failed"]:
+            for key in ((lang, source), (lang, "*"), ("*", "*")):
+                by[key].append(i)
+
+    def quantile(members, name, share, below):
+        v = sorted(values[i][name] for i in members)[max(math.ceil(share * len(members)) - 1, 0)]
+        return quality.GAMMA ** (math.ceil(math.log(v) / log_gamma) - below) if v else 0.0
+
+    def leaning(lang, source, name, share, below):
+        out = quantile(by["*", "*"], name, share, below)
+        for key in ((lang, "*"), (lang, source)):
+            if by[key]:
+                n = len(by[key])
+                out = (n * quantile(by[key], name, share, below) + 50 * out) / (n + 50)
+        return out
+
+    highs = set()
+    for i, r in got.items():
+        inside = not r["base_failed"]
+        for name, _, _, up, reach, down in quality.RATIOS:
+            middle, high = leaning(*rows[i][2:4], name, 0.5, 0), leaning(*rows[i][2:4], name, up, 0)
+            low = leaning(*rows[i][2:4], name, down, 1) if down else 0.0
+            top, floor = high + reach * (high - middle), low - reach * (middle - low) if down else -1.0
+            highs.add((name, round(top, 6)))
+            inside = inside and floor * (1 - 1e-9) <= values[i][name] <= top * (1 + 1e-9)
+        assert r["kept"] == inside, i
+    assert all(len([x for x in highs if x[0] == n]) > 8 for n in ("symbols", "length"))
+    assert 0 < sum(not r["kept"] for r in got.values() if not r["base_failed"]) < 300
+    left = quality.rejecting(docs)
+    assert left.columns == docs.columns and {r["doc_id"] for r in left.collect()} == {i for i, r in got.items() if r["kept"]}
+
+
+def test_quality_keeps_clean_documents_and_drops_junk(spark):
+    sf = "/root/testdata/sf0.01"
+    found = quality.quality(spark.read.parquet(f"{sf}/documents.parquet")).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").filter("not base_failed")
+    share = {r["quality"]: r["share"] for r in found.groupBy("quality").agg(F.avg(F.col("kept").cast("int")).alias("share")).collect()}
+    assert share[1] > 0.98 and share[0] < 0.4
