@@ -90,11 +90,11 @@ def test_personal_data(docs):
 
 
 def test_reliabilities_favour_the_better_labeler():
-    patterns = [(0, (1, 1, 1, 1, 0), 50), (0, (1, 1, 1, 0, 0), 30), (0, (0, -1, 0, 0, -1), 40), (0, (0, 1, 1, 1, 0), 5), (0, (0, -1, 1, 0, 0), 9)]
+    patterns = [(0, False, (0, 1, 1, 1, 0), 50), (0, True, (0, 1, 1, 1, 0), 30), (0, True, (0, -1, 0, 0, -1), 40), (0, True, (0, 1, 1, 0, 0), 5), (0, True, (0, -1, 1, 0, 0), 9), (5, True, (1, 1, 0, 1, 0), 9), (5, True, (1, 1, 0, 0, -1), 2)]
     _, _, belief = pii.estimate(patterns)
     offset, weight = pii.fit_classifier(patterns, belief)
-    z = [offset[k] + sum(a * b for a, b in zip(weight, v, strict=True)) for k, v, _ in patterns]
-    assert belief[0] > 0.9 > 0.5 > belief[2] and z[0] > 0 > z[2] and z[3] > 0
+    z = [pii.evidence(offset, weight, k, v) for k, _, v, _ in patterns]
+    assert belief[0] == 1 and belief[1] > 0.9 > 0.5 > belief[2] and [x > 0 for x in z] == [True, True, False, True, False, True, False]
 
 
 def test_substrings(docs):
