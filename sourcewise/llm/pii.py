@@ -71,6 +71,8 @@ BEFORE = 40
 ROUNDS = 50
 ANCHORS = 10.0
 LABELERS = ("shape", "check", "gazetteer", "context", "contrary")
+#: Labelers whose reliability is known: a wrong check digit or a contrary word is proof; estimating them would let a rare proof talk itself away.
+GIVEN = ("check", "contrary")
 #: Where estimation starts, also counted as ten spans: chances of each vote on a span that is not personal data, and on one that is.
 BELIEFS = {
     "shape": ({-1: 0.01, 0: 0.79, 1: 0.2}, {-1: 0.01, 0: 0.19, 1: 0.8}),
@@ -210,7 +212,7 @@ def estimate(patterns: list[tuple[int, bool, tuple[int, ...], int]]) -> tuple[li
             own = [(b, m, vs) for b, m, (k, _, vs, _c) in zip(belief, mass, patterns, strict=True) if k == kind]
             prior[kind] = (5 + sum(b * m for b, m, _ in own)) / (10 + sum(m for _, m, _ in own))
             for j, name in enumerate(LABELERS):
-                for y in (0, 1):
+                for y in (0, 1) if name not in GIVEN else ():
                     got = {v: 10 * x for v, x in BELIEFS[name][y].items()}
                     for b, m, vs in own:
                         got[vs[j]] += m * (b if y else 1 - b)
