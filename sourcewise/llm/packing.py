@@ -3,10 +3,14 @@
 Documents become token pieces (word-memoised tokenizer calls). Only the histogram of piece lengths, at most
 `CONTEXT` rows, reaches the driver. There a covering program over configurations (multisets of lengths
 that fit one sequence) is solved by multiplicative weights: lengths covered less than their share gain weight, and
-a knapsack by dynamic programming prices the best next configuration. The fractional solution is rounded down and the
-rest is placed best-fit, longest first, into the slack of open sequences and new ones, counted in runs rather than single
+a knapsack by dynamic programming prices the best next configuration. Every pricing also bounds the number of sequences
+from below: the weights of all pieces over the weight of the dearest configuration. The fractional solution is rounded, the
+most used configurations first, as far as pieces are left. What rounding leaves over is priced again at its own sizes: a
+configuration of the longest piece left and the fullest set beside it, by the same programming on sets of reachable
+sums, as often as pieces allow, until all are placed. All of it is counted in runs rather than single
 sequences, so the plan's size depends on distinct lengths and not on the corpus. Pieces then take their places by their rank
-among pieces of equal length; ranks come from counts by (length, bucket) and an order inside each bucket.
+among pieces of equal length; ranks come from counts by (length, bucket) and an order inside each bucket, a length having a
+bucket for every `BUCKET_ROWS` pieces.
 
 Defined results: null text counts as empty, a document of one token (the end mark); repeated rows are packed once each;
 an empty table gives no rows; other columns do not matter. Every piece is in exactly one sequence.
@@ -14,9 +18,11 @@ an empty table gives no rows; other columns do not matter. Every piece is in exa
 
 from __future__ import annotations
 
+import math
 import re
 import zlib
 from array import array
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,7 +34,7 @@ from .common import stash
 
 CONTEXT = 4096
 END_ID = 1
-RANK_BUCKETS = 256
+BUCKET_ROWS = 50_000
 MEMO_WORDS = 400_000
 BLOCK_CHARS = 1_000_000
 #: Letters of ASCII and Latin-1 that stand composed and lower alike everywhere, then marks that the tokenizer splits off.
@@ -172,94 +178,107 @@ def knapsack(price: np.ndarray, capacity: int) -> list[int]:
     return out
 
 
-def configurations(counts: np.ndarray, capacity: int, rounds: int = 400, rate: float = 6.0, step: float = 0.25) -> dict[tuple[tuple[int, int], ...], float]:
-    """Fractional uses of configurations that cover the lengths, by multiplicative weights with knapsack pricing."""
-    uses: dict[tuple[tuple[int, int], ...], float] = {}
-    covered = np.zeros(len(counts))
-    size = np.arange(len(counts), dtype=float)
-    have = counts > 0
-    total = float((counts * size).sum())
-    for _ in range(rounds):
-        share = np.where(have, covered / np.maximum(counts, 1), 1.0)
-        open_ = have & (share < 1)
-        done = float((np.minimum(share, 1) * counts * size)[have].sum()) / max(total, 1.0)
-        if not open_.any() or done > 0.995:
+class Program:
+    """Fractional uses of configurations that cover the lengths, by multiplicative weights with knapsack pricing, and a lower bound of sequences."""
+
+    def __init__(self, counts: np.ndarray, capacity: int, rounds: int = 160, rate: float = 6.0, step: float = 0.25):
+        self.uses: dict[tuple[tuple[int, int], ...], float] = {}
+        size = np.arange(len(counts), dtype=float)
+        have, covered = counts > 0, np.zeros(len(counts))
+        total = float((counts * size).sum())
+        self.bound = -(-int(total) // capacity)
+        for _ in range(rounds):
+            share = np.where(have, covered / np.maximum(counts, 1), 1.0)
+            open_ = have & (share < 1)
+            done = float((np.minimum(share, 1) * counts * size)[have].sum()) / max(total, 1.0)
+            if not open_.any() or done > 0.995:
+                break
+            price = np.where(open_, size * np.exp(rate * (done - share)), 0.0)
+            lengths, copies = np.unique(knapsack(price, capacity), return_counts=True)
+            self.bound = max(self.bound, math.ceil(float((counts * price).sum()) / float((price[lengths] * copies).sum()) - 1e-6))
+            left = np.maximum(counts[lengths] - covered[lengths], 0)
+            amount = max(float((left / copies).min()), step * float((counts[lengths] / copies).min()))
+            key = tuple(zip(lengths.tolist(), copies.tolist(), strict=True))
+            self.uses[key] = self.uses.get(key, 0.0) + amount
+            covered[lengths] += amount * copies
+
+
+def fullest(left: np.ndarray, capacity: int) -> tuple[tuple[int, int], ...]:
+    """(length, copies) of a configuration with the longest length left and the fullest set beside it, longer ones preferred.
+
+    Sums reachable with the lengths so far are the bits of one integer, and copies come in powers of two."""
+    lengths = np.nonzero(left)[0][::-1].tolist()
+    first = lengths[0]
+    room = capacity - first
+    fits, items, reach = (1 << (room + 1)) - 1, [], [1]
+    for length in lengths:
+        if length > room:
+            continue
+        many = min(int(left[length]) - (length == first), room // length)
+        part = 1
+        while many > 0 and not reach[-1] >> room & 1:
+            used = min(part, many)
+            items.append((length, used))
+            reach.append(reach[-1] | (reach[-1] << (length * used)) & fits)
+            many -= used
+            part *= 2
+        if reach[-1] >> room & 1:
             break
-        price = np.where(open_, size * np.exp(rate * (done - share)), 0.0)
-        chosen = knapsack(price, capacity)
-        lengths, copies = np.unique(chosen, return_counts=True)
-        left = np.maximum(counts[lengths] - covered[lengths], 0)
-        amount = max(float((left / copies).min()), step * float((counts[lengths] / copies).min()))
-        key = tuple(zip(lengths.tolist(), copies.tolist(), strict=True))
-        uses[key] = uses.get(key, 0.0) + amount
-        covered[lengths] += amount * copies
-    return uses
-
-
-def plan(histogram: dict[int, int], capacity: int = CONTEXT) -> list[tuple[int, int, int, int, int]]:
+    copies, at = Counter({first: 1}), reach[-1].bit_length() - 1
+    for (length, used), before in zip(reversed(items), reversed(reach[:-1]), strict=True):
+        if not before >> at & 1:
+            copies[length] += used
+            at -= length * used
+    return tuple(sorted(copies.items()))
+
+
+class Plan:
     """Runs (length, rank, count, sequence, copies): `count` pieces of a length, from `rank` on, go to sequences from `sequence` on, `copies` to each."""
-    counts = np.zeros(capacity + 1, np.int64)
-    for length, n in histogram.items():
-        counts[length] = n
-    runs, taken, left, at = [], np.zeros(capacity + 1, np.int64), counts.copy(), 0
-    slack: dict[int, list[tuple[int, int]]] = {}
-
-    def place(length: int, n: int, sequence: int, copies: int) -> None:
-        runs.append((length, int(taken[length]), n, sequence, copies))
-        taken[length] += n
-        left[length] -= n
-
-    uses = configurations(counts.astype(float), capacity)
-    for key, amount in sorted(uses.items(), key=lambda x: (-x[1], x[0])):
-        n = min([int(amount + 1e-9), *(int(left[length] // copies) for length, copies in key)])
-        if n > 0:
-            for length, copies in key:
-                place(length, n * copies, at, copies)
-            slack.setdefault(capacity - sum(a * b for a, b in key), []).append((at, n))
-            at += n
-    for length in range(capacity, 0, -1):
-        while left[length]:
-            room = min((s for s, x in slack.items() if s >= length and x), default=None)
-            if room is None:
-                copies = capacity // length
-                n = max(1, int(left[length] // copies))
-                copies = min(copies, int(left[length]))
-                place(length, n * copies, at, copies)
-                slack.setdefault(capacity - length * copies, []).append((at, n))
-                at += n
-                continue
-            first, n = slack[room].pop()
-            if not slack[room]:
-                del slack[room]
-            copies = min(room // length, int(left[length]))
-            used = min(n, int(left[length] // copies))
-            place(length, used * copies, first, copies)
-            if room - length * copies:
-                slack.setdefault(room - length * copies, []).append((first, used))
-            if used < n:
-                slack.setdefault(room, []).append((first + used, n - used))
-    return runs
+
+    def __init__(self, histogram: dict[int, int], capacity: int = CONTEXT):
+        self.runs: list[tuple[int, int, int, int, int]] = []
+        self.sequences, self.by_program, self.by_rest = 0, 0, 0
+        self.left, self.taken = np.zeros(capacity + 1, np.int64), np.zeros(capacity + 1, np.int64)
+        for length, n in histogram.items():
+            self.left[length] = n
+        program = Program(self.left.astype(float), capacity)
+        self.bound = program.bound
+        for key, amount in sorted(program.uses.items(), key=lambda x: (-x[1], x[0])):
+            self.by_program += self._use(key, math.ceil(amount - 1e-9))
+        while self.left.any():
+            self.by_rest += self._use(fullest(self.left, capacity), None)
+
+    def _use(self, key: tuple[tuple[int, int], ...], limit: int | None) -> int:
+        """Use a configuration as often as pieces are left, at most `limit` times; pieces placed."""
+        n = min(int(self.left[length] // copies) for length, copies in key)
+        n = n if limit is None else min(n, limit)
+        if n <= 0:
+            return 0
+        for length, copies in key:
+            self.runs.append((length, int(self.taken[length]), n * copies, self.sequences, copies))
+            self.taken[length] += n * copies
+            self.left[length] -= n * copies
+        self.sequences += n
+        return n * sum(copies for _, copies in key)
 
 
 def packed(parts: DataFrame, capacity: int = CONTEXT) -> DataFrame:
     """`parts` (written, from `pieces`) with sequence_id and offset."""
     histogram = {int(r["length"]): int(r["n"]) for r in parts.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # at most `capacity` rows
-    runs = plan(histogram, capacity)
     by_length: dict[int, list] = {}
-    for length, *run in runs:
+    for length, *run in Plan(histogram, capacity).runs:
         by_length.setdefault(length, []).append(tuple(int(x) for x in run))
     spark = parts.sparkSession
-    table = spark.createDataFrame(list(by_length.items()) or [(0, [(0, 0, 0, 1)])], "length long, runs array<struct<rank:long,count:long,sequence:long,copies:long>>")
+    rows = [(length, -(-histogram[length] // BUCKET_ROWS), runs) for length, runs in by_length.items()]
+    table = spark.createDataFrame(rows or [(0, 1, [(0, 0, 0, 1)])], "length long, buckets long, runs array<struct<rank:long,count:long,sequence:long,copies:long>>")
 
-    bucket = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(RANK_BUCKETS)).alias("bucket")
-    rows = parts.withColumn("bucket", bucket)
-    counted = rows.groupBy("length", "bucket").agg(F.count(F.lit(1)).alias("n"))
+    dealt = parts.join(F.broadcast(table.select("length", "buckets")), "length").withColumn("bucket", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.col("buckets"))).drop("buckets")
     before = F.sum("n").over(Window.partitionBy("length").orderBy("bucket")) - F.col("n")
-    starts = counted.select("length", "bucket", before.alias("before"))
+    starts = dealt.groupBy("length", "bucket").agg(F.count(F.lit(1)).alias("n")).select("length", "bucket", before.alias("before"))
     inner = F.row_number().over(Window.partitionBy("length", "bucket").orderBy("doc_id", "piece", "start", "ids_crc32")) - 1
-    ranked = rows.withColumn("inner", inner).join(F.broadcast(starts), ["length", "bucket"]).withColumn("rank_", F.col("inner") + F.col("before"))
+    ranked = dealt.withColumn("inner", inner).join(starts, ["length", "bucket"]).withColumn("rank_", F.col("inner") + F.col("before"))
     own = F.element_at(F.filter("runs", lambda r: (F.col("rank_") >= r["rank"]) & (F.col("rank_") < r["rank"] + r["count"])), 1)
-    placed = ranked.join(F.broadcast(table), "length").withColumn("run", own)
+    placed = ranked.join(F.broadcast(table.select("length", "runs")), "length").withColumn("run", own)
     numbered = placed.withColumn("sequence_id", (F.col("run.sequence") + F.expr("(rank_ - run.rank) div run.copies")).cast("long"))
     offset = F.sum("length").over(Window.partitionBy("sequence_id").orderBy(F.col("length").desc(), "rank_")) - F.col("length")
     return numbered.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", offset.cast("long").alias("offset"))
