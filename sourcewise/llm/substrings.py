@@ -8,7 +8,8 @@ found in one document only are dropped by an aggregate. The words around an anch
 context (75 words); equal contexts collapse to their first document, all later ones repeat it whole. What differs meets in
 the shard of its anchor: contexts stream through a suffix automaton of the earlier documents' contexts, and matching statistics of
 `WINDOW` words or more mark repeated windows. An anchor with more than `HOT` different contexts is not
-brought together: its windows meet one by one under their hashes by aggregate and join, with the same result.
+brought together, as its automaton would not fit a task: its windows meet one by one by aggregate and join, with the same result.
+Contexts and such windows are told apart by two independent 64-bit hashes of their words.
 
 Defined results: null text has no words; fewer than `WINDOW` words lose nothing; a row with null doc_id keeps all its words and is no
 reference; rows of equal doc_id are no reference to each other; windows are judged on the input; an empty table gives no rows;
@@ -29,9 +30,10 @@ from .common import stash
 WINDOW = 50
 ANCHOR = 25
 SPAN = WINDOW - ANCHOR + 1
-#: Contexts of one anchor that a task may hold: about a million automaton steps.
-HOT = 10_000
+#: Contexts of one anchor that a task may hold: about 300,000 automaton states.
+HOT = 2_000
 BASE = np.uint64(0x9E3779B97F4A7C15)
+SECOND = np.uint64(0xD6E8FEB86659FD93)
 INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 MEMO_WORDS = 500_000
 
@@ -73,8 +75,9 @@ class Marked:
         n = len(ws)
         h = np.fromiter(map(_memo.__getitem__, ws), np.uint64, n)
         up, self.down = powers(n + 1)
-        self.sums = np.zeros(n + 1, np.uint64)
+        self.sums, self.more = np.zeros(n + 1, np.uint64), np.zeros(n + 1, np.uint64)
         np.cumsum(h * up[:n], dtype=np.uint64, out=self.sums[1:])
+        np.cumsum(mixed(h ^ SECOND) * up[:n], dtype=np.uint64, out=self.more[1:])
         grams = self.run(np.arange(n - ANCHOR + 1), ANCHOR)
         pick = np.lib.stride_tricks.sliding_window_view(grams, SPAN).argmin(axis=1) + np.arange(n - WINDOW + 1)
         self.at = np.unique(pick)
@@ -84,9 +87,15 @@ class Marked:
         size = self.stop - self.start
         whole = (self.sums[self.stop] - self.sums[self.start]) * self.down[self.start]
         self.context = mixed(whole ^ ((self.at - self.start) * 128 + size).astype(np.uint64) * BASE).view(np.int64)
+        self.other = mixed((self.more[self.stop] - self.more[self.start]) * self.down[self.start]).view(np.int64)
 
-    def run(self, start: np.ndarray, size: int) -> np.ndarray:
-        return mixed((self.sums[start + size] - self.sums[start]) * self.down[start])
+    def run(self, start: np.ndarray, size: int, second: bool = False) -> np.ndarray:
+        sums = self.more if second else self.sums
+        return mixed((sums[start + size] - sums[start]) * self.down[start])
+
+    def keys(self):
+        """(anchor, context, other) of each context, as Python numbers."""
+        return zip(self.anchor.tolist(), self.context.tolist(), self.other.tolist(), strict=True)
 
 
 def split(text: str | None) -> list[bytes]:
@@ -95,7 +104,7 @@ def split(text: str | None) -> list[bytes]:
 
 def _anchors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for b in batches:
-        docs, anchors, contexts = [], [], []
+        docs, anchors, contexts, others = [], [], [], []
         for d, t in zip(b["doc_id"].array, b["text"], strict=True):
             ws = split(t)
             if len(ws) >= WINDOW and not pd.isna(d):
@@ -103,8 +112,9 @@ def _anchors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                 docs.append(np.full(len(m.at), d, np.int64))
                 anchors.append(m.anchor)
                 contexts.append(m.context)
+                others.append(m.other)
         if docs:
-            yield pd.DataFrame({"anchor": np.concatenate(anchors), "context": np.concatenate(contexts), "doc": np.concatenate(docs)})
+            yield pd.DataFrame({"anchor": np.concatenate(anchors), "context": np.concatenate(contexts), "other": np.concatenate(others), "doc": np.concatenate(docs)})
 
 
 class SuffixAutomaton:
@@ -160,23 +170,23 @@ class SuffixAutomaton:
         return out
 
 
-def _masks_of(rows: list[tuple[int, int, int, bytes]]) -> list[tuple[int, int, int, int]]:
-    """(anchor, context, doc, left words and text) of one anchor -> windows of each context that an earlier document has, as bits."""
-    rows.sort(key=lambda r: r[2])
+def _masks_of(rows: list[tuple]) -> list[tuple[int, int, int, int]]:
+    """(anchor, context, other, doc, words) of one anchor -> windows of each context that an earlier document has, as bits."""
+    rows.sort(key=lambda r: r[3])
     automaton, out, i = SuffixAutomaton(), [], 0
     while i < len(rows):
         j = i
-        while j < len(rows) and rows[j][2] == rows[i][2]:
+        while j < len(rows) and rows[j][3] == rows[i][3]:
             j += 1
-        texts = [r[3].split(b" ") for r in rows[i:j]]
-        for (anchor, context, doc, _), ws in zip(rows[i:j], texts, strict=True):
+        texts = [r[4].split(b" ") for r in rows[i:j]]
+        for row, ws in zip(rows[i:j], texts, strict=True):
             mask = 0
             if i:
                 for end, length in enumerate(automaton.matching(ws)):
                     if length >= WINDOW:
                         mask |= 1 << (end - WINDOW + 1)
             if mask:
-                out.append((anchor, context, doc, mask))
+                out.append((*row[:3], mask))
         if j < len(rows):
             for ws in texts:
                 automaton.add(ws)
@@ -189,14 +199,14 @@ def _shards(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     held: list = []
     for b in batches:
         out = []
-        for row in zip(b["anchor"], b["context"], b["doc"], b["words"], strict=True):
+        for row in zip(b["anchor"], b["context"], b["other"], b["doc"], b["words"], strict=True):
             if held and held[0][0] != row[0]:
                 out += _masks_of(held)
                 held = []
             held.append(row)
-        yield pd.DataFrame(out, columns=["anchor", "context", "doc", "mask"])
+        yield pd.DataFrame(out, columns=["anchor", "context", "other", "mask"])
     if held:
-        yield pd.DataFrame(_masks_of(held), columns=["anchor", "context", "doc", "mask"])
+        yield pd.DataFrame(_masks_of(held), columns=["anchor", "context", "other", "mask"])
 
 
 def _words_of(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -207,17 +217,18 @@ def _words_of(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             ws = split(t)
             if len(ws) < WINDOW:
                 continue
-            m, asked = Marked(ws), {(x["anchor"], x["context"]): x["hot"] for x in wanted}
-            for a, c, s, e in zip(m.anchor.tolist(), m.context.tolist(), m.start.tolist(), m.stop.tolist(), strict=True):
-                hot = asked.pop((a, c), None)
+            m, asked = Marked(ws), {(x["anchor"], x["context"], x["other"]): x["hot"] for x in wanted}
+            for key, s, e in zip(m.keys(), m.start.tolist(), m.stop.tolist(), strict=True):
+                hot = asked.pop(key, None)
                 if hot is None:
                     continue
                 if hot:
-                    for bit, h in enumerate(m.run(np.arange(s, e - WINDOW + 1), WINDOW).view(np.int64).tolist()):
-                        out.append((a, c, d, None, bit, h))
+                    at = np.arange(s, e - WINDOW + 1)
+                    for bit, (h, g) in enumerate(zip(m.run(at, WINDOW).view(np.int64).tolist(), m.run(at, WINDOW, True).view(np.int64).tolist(), strict=True)):
+                        out.append((*key, d, None, bit, h, g))
                 else:
-                    out.append((a, c, d, b" ".join(ws[s:e]), None, None))
-        yield pd.DataFrame(out, columns=["anchor", "context", "doc", "words", "bit", "window"]).astype({"bit": "Int64", "window": "Int64"})
+                    out.append((*key, d, b" ".join(ws[s:e]), None, None, None))
+        yield pd.DataFrame(out, columns=["anchor", "context", "other", "doc", "words", "bit", "window", "again"]).astype({"bit": "Int64", "window": "Int64", "again": "Int64"})
 
 
 def _kept(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -227,10 +238,10 @@ def _kept(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             ws = split(t)
             total, gone = len(ws), 0
             if marks is not None and total >= WINDOW:
-                m, by_key = Marked(ws), {(x["anchor"], x["context"]): x["mask"] for x in marks}
+                m, by_key = Marked(ws), {(x["anchor"], x["context"], x["other"]): x["mask"] for x in marks}
                 edge = np.zeros(total + 1, np.int64)
-                for a, c, s, e in zip(m.anchor.tolist(), m.context.tolist(), m.start.tolist(), m.stop.tolist(), strict=True):
-                    mask = by_key.get((a, c), 0)
+                for key, s, e in zip(m.keys(), m.start.tolist(), m.stop.tolist(), strict=True):
+                    mask = by_key.get(key, 0)
                     for bit in range(e - s - WINDOW + 1) if mask else ():
                         if mask >> bit & 1:
                             edge[s + bit] += 1
@@ -249,30 +260,33 @@ def with_texts(docs: DataFrame, lists: DataFrame, how: str) -> DataFrame:
 
 
 def marks(docs: DataFrame) -> DataFrame:
-    """(doc, anchor, context, mask): windows, as bits from the context's start, that an earlier document has."""
-    found = stash(docs.mapInPandas(_anchors, "anchor long, context long, doc long"), "substring-anchors")
+    """(doc, anchor, context, other, mask): windows, as bits from the context's start, that an earlier document has."""
+    key = ["anchor", "context", "other"]
+    keyed = "anchor long, context long, other long"
+    found = stash(docs.mapInPandas(_anchors, f"{keyed}, doc long"), "substring-anchors")
     shared = found.groupBy("anchor").agg(F.min("doc").alias("d0"), F.max("doc").alias("d1")).filter("d0 < d1").select("anchor")
     live = stash(found.join(shared, "anchor"), "substring-shared")
-    contexts = stash(live.groupBy("anchor", "context").agg(F.min("doc").alias("d0"), F.max("doc").alias("d1")), "substring-contexts")
+    contexts = stash(live.groupBy(*key).agg(F.min("doc").alias("d0"), F.max("doc").alias("d1")), "substring-contexts")
     several = contexts.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("anchor", (F.col("n") > HOT).alias("hot"))
-    wanted = contexts.join(several, "anchor").groupBy(F.col("d0").alias("doc")).agg(F.collect_list(F.struct("anchor", "context", "hot")).alias("wanted"))
+    wanted = contexts.join(several, "anchor").groupBy(F.col("d0").alias("doc")).agg(F.collect_list(F.struct(*key, "hot")).alias("wanted"))
     asked = with_texts(docs, wanted, "inner").select("doc_id", "text", "wanted")
-    words = stash(asked.mapInPandas(_words_of, "anchor long, context long, doc long, words binary, bit long, window long"), "substring-words")
-    cold = words.filter("words is not null").select("anchor", "context", "doc", "words").repartition("anchor").sortWithinPartitions("anchor").mapInPandas(_shards, "anchor long, context long, doc long, mask long")
-    windows = words.filter("words is null").select("anchor", "context", "doc", "bit", "window")
-    first = windows.groupBy("anchor", "window").agg(F.min("doc").alias("first")).filter("first is not null")
-    hot = windows.join(first, ["anchor", "window"]).filter("doc > first").groupBy("anchor", "context", "doc").agg(F.expr("sum(shiftleft(1L, cast(bit AS int)))").alias("mask"))
-    own = cold.unionByName(hot).groupBy("anchor", "context").agg(F.max("mask").alias("mask"))
-    known = contexts.join(own, ["anchor", "context"], "left").filter("mask is not null or d0 < d1")
+    words = stash(asked.mapInPandas(_words_of, f"{keyed}, doc long, words binary, bit long, window long, again long"), "substring-words")
+    cold = words.filter("words is not null").select(*key, "doc", "words").repartition("anchor").sortWithinPartitions("anchor").mapInPandas(_shards, f"{keyed}, mask long")
+    windows = words.filter("words is null").select(*key, "doc", "bit", "window", "again")
+    first = windows.groupBy("anchor", "window", "again").agg(F.min("doc").alias("first")).filter("first is not null")
+    hot = windows.join(first, ["anchor", "window", "again"]).filter("doc > first").select(*key, F.expr("shiftleft(1L, cast(bit AS int))").alias("mask"))
+    # repeated rows give a mask or a bit of it twice, hence the or
+    own = cold.unionByName(hot).groupBy(*key).agg(F.bit_or("mask").alias("mask"))
+    known = contexts.join(own, key, "left").filter("mask is not null or d0 < d1")
     whole = (1 << SPAN) - 1
-    rows = live.dropDuplicates().join(known, ["anchor", "context"])
-    return rows.select("doc", "anchor", "context", F.when(F.col("doc") > F.col("d0"), F.lit(whole).cast("long")).otherwise(F.col("mask")).alias("mask")).filter("mask is not null")
+    rows = live.dropDuplicates().join(known, key)
+    return rows.select("doc", *key, F.when(F.col("doc") > F.col("d0"), F.lit(whole).cast("long")).otherwise(F.col("mask")).alias("mask")).filter("mask is not null")
 
 
 def deduplicated(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
     """Per document: doc_id, n_words, n_removed and kept, the words that stay joined by one space (UTF-8 bytes)."""
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    found = marks(rows).groupBy("doc").agg(F.collect_list(F.struct("anchor", "context", "mask")).alias("marks"))
+    found = marks(rows).groupBy("doc").agg(F.collect_list(F.struct("anchor", "context", "other", "mask")).alias("marks"))
     joined = with_texts(rows, found, "left").select("doc_id", "text", "marks")
     return joined.mapInPandas(_kept, "doc_id long, n_words long, n_removed long, kept binary")
 

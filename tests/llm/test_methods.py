@@ -11,7 +11,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from sourcewise.llm import packing, pii, quality
+from sourcewise.llm import packing, pii, quality, substrings
 
 DIR = "/root/testdata/sf0.001"
 
@@ -144,3 +144,30 @@ def test_bound_of_sequences_is_below_the_best():
                         best[done | more] = min(best.get(done | more, 9), best[done] + 1)
         found = packing.Plan(dict(Counter(lengths)), 16)
         assert found.bound <= best[full] <= found.sequences <= best[full] + 1
+
+
+@pytest.mark.parametrize("hot", [substrings.HOT, 1, 0])
+def test_substrings_of_repeated_rows(spark, monkeypatch, hot):
+    """Repeated rows whose context is the first of its kind, around an anchor that many contexts share."""
+    monkeypatch.setattr(substrings, "HOT", hot)
+    rng = random.Random(2)
+    p = words_of(rng, 70)
+    rows = [(i, " ".join(words_of(rng, 30) + p[i % 7 : 70 - i % 3] + words_of(rng, 20))) for i in range(12)]
+    rows += [rows[3], rows[3], rows[0], (12, rows[3][1]), (5, rows[7][1]), (None, rows[2][1]), (13, None)]
+    first = {}
+    for i, text in rows:
+        ws = (text or "").split()
+        for s in range(len(ws) - 49 if i is not None else 0):
+            w = tuple(ws[s : s + 50])
+            first[w] = min(first.get(w, i), i)
+    want = []
+    for i, text in rows:
+        ws, gone = (text or "").split(), set()
+        for s in range(len(ws) - 49 if i is not None else 0):
+            if first[tuple(ws[s : s + 50])] < i:
+                gone.update(range(s, s + 50))
+        want.append((i, len(ws), len(gone), " ".join(w for j, w in enumerate(ws) if j not in gone)))
+    table = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    got = [(r["doc_id"], r["n_words"], r["n_removed"], bytes(r["kept"]).decode()) for r in substrings.deduplicated(table).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str)
+    assert any(w[2] for w in want)
