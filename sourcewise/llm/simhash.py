@@ -1,13 +1,14 @@
 """SimHash near-duplicates: Golay-code keys, pigeonhole over segments, verification, components.
 
-A fingerprint's 64 bits are cut into segments of 23, 23 and 18 (zero-filled) bits. The binary Golay code is perfect:
-each 23-bit word has one codeword within 3 bits. A segment's keys are the codewords of the word and of its
-23 one-bit neighbours, so two segments that differ in at most one bit share a key (a word three bits from its codeword
-has six keys, any other one). Of at most 3 differing bits, the two least-hit of three segments hold at
-most one each, so any linked pair shares the keys of some two segments: rows (pair of segments, key, key)
--> fingerprint find all links. Copies collapse to one fingerprint before. Within a bucket distances are verified
-and only a spanning forest of its links leaves the task; buckets above `BIG` are first cut by the four 16-bit
-blocks, of which a linked pair agrees in at least one. Components join by alternating large and small stars.
+A fingerprint's 64 bits are cut into four blocks of 16. Of at most 3 differing bits none falls into at least one block, and
+of the two halves (24 bits) of the other three blocks one holds at most one. The binary Golay code is perfect:
+each 23-bit word has one codeword within 3 bits. The keys of a half are the codewords of its first 23 bits and of their
+23 one-bit neighbours, so two halves that differ in at most one bit share a key (a word three bits from its codeword
+has six keys, any other one). Rows (block, half, the block's bits, a codeword of the half) -> fingerprint, about 42 for each
+fingerprint over 2^28 buckets for each of the eight choices, therefore bring every linked pair together. Copies collapse to
+one fingerprint before. Within a bucket distances are verified
+and only a spanning forest of its links leaves the task; in buckets above `BIG` the other 48 bits are cut in six, of which a linked
+pair agrees in at least three, and each choice of three is searched by itself. Components join by alternating large and small stars.
 
 Defined results: null and blank texts have fingerprint zero and link like any other; ties and repeated rows share a
 fingerprint and so a component; a null doc_id is never the smallest unless all are; an empty table gives no
@@ -17,6 +18,7 @@ rows; other columns do not matter.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pandas as pd
@@ -25,7 +27,7 @@ from pyspark.sql import functions as F
 
 from .common import stash
 
-SEGMENTS = ((0, 23), (23, 23), (46, 18))
+BLOCK = 16
 REACH = 3
 BIG = 4096
 #: Generator polynomial of the binary Golay code of length 23.
@@ -97,32 +99,34 @@ def segment_keys(v: np.ndarray) -> np.ndarray:
     return out
 
 
+def without_block(fp: np.ndarray, block: int) -> np.ndarray:
+    """The 48 bits beside a block, closed up."""
+    low = np.uint64((1 << (BLOCK * block)) - 1)
+    return (fp & low) | (fp >> np.uint64(BLOCK) & ~low)
+
+
+def pair_keys(fp: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each choice of block and half, (n, 6) keys and which of them are the first of their kind in the row."""
+    for block in range(4):
+        exact = (fp >> np.uint64(BLOCK * block) & np.uint64(0xFFFF)).astype(np.int64)
+        rest = without_block(fp, block) if block < 3 else fp & np.uint64((1 << 48) - 1)
+        for half in range(2):
+            words = segment_keys(rest >> np.uint64(24 * half) & np.uint64((1 << 23) - 1))
+            fresh = np.ones(words.shape, bool)
+            fresh[:, 1:] = words[:, 1:] != words[:, :1]
+            yield (np.int64((2 * block + half) << 28) | exact[:, None] << 12 | words.astype(np.int64)).astype(np.int32), fresh
+
+
 def _keys(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for b in batches:
-        for at in range(0, len(b), 2048):
-            signed = b["fp"].to_numpy(np.int64)[at : at + 2048]
-            fp = signed.view(np.uint64)
-            seg = [segment_keys((fp >> np.uint64(s)) & np.uint64((1 << w) - 1)) for s, w in SEGMENTS]
-            for n, (i, j) in enumerate(((0, 1), (0, 2), (1, 2))):
-                key = ((seg[i][:, :, None].astype(np.int64) << 12) | seg[j][:, None, :]).reshape(len(fp), -1) | (n << 24)
-                key.sort(axis=1)
-                keep = np.ones(key.shape, bool)
-                keep[:, 1:] = key[:, 1:] != key[:, :-1]
-                rows, _ = np.nonzero(keep)
-                yield pd.DataFrame({"key": key[keep].astype(np.int32), "fp": signed[rows]})
-
-
-def _forest(fp: np.ndarray, split: bool = True) -> list[tuple[int, int]]:
+        for at in range(0, len(b), 4096):
+            signed = b["fp"].to_numpy(np.int64)[at : at + 4096]
+            for key, fresh in pair_keys(signed.view(np.uint64)):
+                yield pd.DataFrame({"key": key[fresh], "fp": signed[np.nonzero(fresh)[0]]})
+
+
+def _forest(fp: np.ndarray) -> list[tuple[int, int]]:
     """Edges of a spanning forest of the links among distinct fingerprints."""
-    if split and len(fp) > BIG:
-        out = []
-        for shift in (0, 16, 32, 48):
-            block = (fp >> np.uint64(shift)) & np.uint64(0xFFFF)
-            order = np.argsort(block, kind="stable")
-            for part in np.split(fp[order], np.nonzero(np.diff(block[order]))[0] + 1):
-                if len(part) > 1:
-                    out += _forest(part, False)
-        return out
     out, rest = [], fp.copy()
     while len(rest) > 1:
         frontier, rest = [rest[0]], rest[1:]
@@ -137,6 +141,24 @@ def _forest(fp: np.ndarray, split: bool = True) -> list[tuple[int, int]]:
     return out
 
 
+def bucket_links(fp: np.ndarray, key: int) -> list[tuple[int, int]]:
+    """Links enough to connect a bucket's fingerprints, which all share the block that the key names."""
+    if len(fp) <= BIG:
+        return _forest(fp)
+    block = key >> 29
+    rest = without_block(fp, block) if block < 3 else fp & np.uint64((1 << 48) - 1)
+    out = []
+    for three in combinations(range(6), 3):
+        shared = np.zeros(len(fp), np.uint64)
+        for i in three:
+            shared = shared << np.uint64(8) | (rest >> np.uint64(8 * i) & np.uint64(0xFF))
+        order = np.argsort(shared, kind="stable")
+        for part in np.split(fp[order], np.nonzero(np.diff(shared[order]))[0] + 1):
+            if len(part) > 1:
+                out += _forest(part)
+    return out
+
+
 def _links(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Rows sorted by key in, links out; a bucket is closed when the next key begins."""
     held_k, held_f = np.empty(0, np.int32), np.empty(0, np.int64)
@@ -157,7 +179,7 @@ def _links(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             a.append(fp[near])
             b.append(fp[near + lag])
         for g in np.nonzero(sizes > 24)[0]:
-            if edges := _forest(fp[bounds[g] : bounds[g + 1]]):
+            if edges := bucket_links(fp[bounds[g] : bounds[g + 1]], int(k[bounds[g]])):
                 a.append(np.array([x for x, _ in edges], np.uint64))
                 b.append(np.array([y for _, y in edges], np.uint64))
         a, b = np.concatenate(a).view(np.int64), np.concatenate(b).view(np.int64)
@@ -213,8 +235,6 @@ def digest(docs: DataFrame) -> DataFrame:
     return linked(docs).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-
-
 def deduplicated(docs: DataFrame) -> DataFrame:
     """One row of each component stays: that with the smallest doc_id, the first by its text where ids repeat or all are null."""
     found = linked(docs)

@@ -11,7 +11,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from sourcewise.llm import packing, pii, quality, substrings
+from sourcewise.llm import packing, pii, quality, simhash, substrings
 
 DIR = "/root/testdata/sf0.001"
 
@@ -171,3 +171,39 @@ def test_substrings_of_repeated_rows(spark, monkeypatch, hot):
     got = [(r["doc_id"], r["n_words"], r["n_removed"], bytes(r["kept"]).decode()) for r in substrings.deduplicated(table).collect()]
     assert sorted(got, key=str) == sorted(want, key=str)
     assert any(w[2] for w in want)
+
+
+def test_fingerprints_within_three_bits_share_a_key():
+    rng = np.random.default_rng(3)
+    a = rng.integers(0, 1 << 63, 3000, dtype=np.uint64) * np.uint64(2) + rng.integers(0, 2, 3000, dtype=np.uint64)
+    for errors in range(4):
+        flip = np.zeros(3000, np.uint64)
+        for n in range(3000):
+            for bit in rng.choice(64, errors, replace=False):
+                flip[n] |= np.uint64(1) << np.uint64(bit)
+        met = np.zeros(3000, bool)
+        for (x, _), (y, _) in zip(simhash.pair_keys(a), simhash.pair_keys(a ^ flip), strict=True):
+            met |= (x[:, :, None] == y[:, None, :]).any(axis=(1, 2))
+        assert met.all(), errors
+
+
+def test_big_buckets_lose_no_link(monkeypatch):
+    rng = np.random.default_rng(4)
+    for block in range(4):
+        low = np.uint64((1 << (16 * block)) - 1)
+        rest = np.unique(rng.integers(0, 1 << 9, 300, dtype=np.uint64) * np.uint64(0x1F0F01) & np.uint64((1 << 48) - 1))
+        fp = (rest & low) | (rest & ~low) << np.uint64(16) if block < 3 else rest
+        assert (simhash.without_block(fp, block) == rest).all() or block == 3
+
+        def classes(edges):
+            root = {int(x): int(x) for x in fp}
+            find = lambda x: x if root[x] == x else find(root[x])
+            for a, b in edges:
+                root[max(find(a), find(b))] = min(find(a), find(b))
+            return {x: find(x) for x in root}
+
+        key = (2 * block + 1) << 28
+        monkeypatch.setattr(simhash, "BIG", 4096)
+        want = classes(simhash.bucket_links(fp, key))
+        monkeypatch.setattr(simhash, "BIG", 4)
+        assert classes(simhash.bucket_links(fp, key)) == want
