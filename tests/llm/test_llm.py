@@ -148,32 +148,6 @@ def test_mixing(docs):
     assert repeated.columns == docs.columns and repeated.count() == sum(r["times"] for r in rows)
 
 
-def nearby(a, b):
-    return sum(x != y for x, y in zip(a, b, strict=True)) <= 1 if len(a) == len(b) else len(min(a, b, key=len)) + 1 == len(max(a, b, key=len)) and any(max(a, b, key=len)[:i] + max(a, b, key=len)[i + 1 :] == min(a, b, key=len) for i in range(len(max(a, b, key=len))))
-
-
-@pytest.mark.parametrize("hot", [4096, 0])
-def test_lines(docs, monkeypatch, hot):
-    monkeypatch.setattr(lines, "HOT", hot)
-    seen, want = [], {}
-    for i, t in enumerate(texts()):
-        kept = []
-        for x in (t or "").split("\n"):
-            s = x.strip(" \t\n\x0b\x0c\r")
-            if len(s) >= 20:
-                hit = any(nearby(s, o) for o in seen)
-                seen.append(s)
-                if hit:
-                    continue
-            kept.append(x)
-        want[i] = hashlib.sha256("\n".join(kept).encode()).hexdigest()
-    small = docs.filter("doc_id is not null and length(text) < 8000 or text is null").filter("doc_id is not null")
-    got = by_id(lines.digest(docs.filter("doc_id is not null") if hot else small.filter("doc_id in (16, 17)")))
-    for i in got:
-        if hot or i in (16, 17):
-            assert got[i]["kept_sha256"] == want[i], i
-
-
 def test_bit_parallel_distance(spark):
     rng = random.Random(1)
     pairs = []

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import math
 import random
 import re
@@ -11,7 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from sourcewise.llm import packing, pii, quality, simhash, substrings
+from sourcewise.llm import lines, packing, pii, quality, simhash, substrings
 
 DIR = "/root/testdata/sf0.001"
 
@@ -207,3 +208,63 @@ def test_big_buckets_lose_no_link(monkeypatch):
         want = classes(simhash.bucket_links(fp, key))
         monkeypatch.setattr(simhash, "BIG", 4)
         assert classes(simhash.bucket_links(fp, key)) == want
+
+
+def within_one(a, b):
+    if len(a) == len(b):
+        return sum(x != y for x, y in zip(a, b, strict=True)) <= 1
+    a, b = sorted((a, b), key=len)
+    i = next((i for i, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), len(a))
+    return len(b) == len(a) + 1 and a[i:] == b[i + 1 :]
+
+
+def line_rows():
+    """Lines that share a half with many others, of lengths about powers of the cut, with planted edits, repeats and short ones."""
+    rng = random.Random(5)
+    pick = lambda n: "".join(rng.choice("abé ") for _ in range(n)).strip() or "x"
+    heads, tails = [pick(n) for n in (10, 17, 33, 150)], [pick(n) for n in (10, 16, 31, 150)]
+    pool = [pick(rng.randint(1, 45)) for _ in range(30)] + [h + pick(rng.choice([len(h) - 1, len(h), len(h) + 1])) for h in heads for _ in range(12)]
+    pool += [pick(len(t)) + t for t in tails for _ in range(12)] + [h + t for h in heads for t in tails]
+    rows = []
+    for i in range(160):
+        own = []
+        for _ in range(rng.randint(0, 6)):
+            x = list(rng.choice(pool))
+            for _ in range(rng.choice([0, 0, 1, 1, 2])):
+                at = rng.randrange(len(x) + 1)
+                x[at : at + rng.randint(0, 1)] = rng.choice(["", "a", "b", "z"])
+            own.append(rng.choice(["", " ", "\t"]) + "".join(x))
+        rows.append((i, "\n".join(own) if i % 13 else None))
+    return [*rows, rows[5], rows[20], (None, rows[7][1]), (None, "line of no document but long enough"), (3, "x\n\n x")]
+
+
+@pytest.mark.parametrize("meetings", [64, 0, 1 << 40])
+def test_lines(spark, monkeypatch, meetings):
+    monkeypatch.setattr(lines, "MEETINGS", meetings)
+    rows = line_rows()
+    table = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, key string").repartition(4)
+    hashed = {r["text"]: r["h"] for r in table.select("text", F.xxhash64("text").alias("h")).distinct().collect()}
+    docs = sorted(set(rows), key=lambda r: (r[0] is not None, r[0], hashed[r[1]]))
+    seen, want = [], {}
+    for i, text in docs:
+        kept = []
+        for x in (text or "").split("\n"):
+            s = x.strip(" \t\n\x0b\x0c\r")
+            near = s and any(s == o or (len(s) >= 20 and len(o) >= 20 and within_one(s, o)) for o in seen)
+            if s:
+                seen.append(s)
+            if not near:
+                kept.append(x)
+        want[i, text] = "\n".join(kept) if text is not None else None
+    got = lines.deduplicated(table)
+    assert got.columns == ["doc_id", "text", "key", "n_removed_lines"]
+    assert sorted(((r["doc_id"], r["text"]) for r in got.collect()), key=str) == sorted(((i, want[i, t]) for i, t in rows), key=str)
+
+
+def test_long_lines_that_share_a_half(spark):
+    rng = random.Random(9)
+    half = "".join(rng.choice("abcdef") for _ in range(30_000))
+    ends = ["".join(rng.choice("abcdef") for _ in range(30_000)) for _ in range(60)]
+    texts = [half + e for e in ends] + [half + ends[3][:200] + "X" + ends[3][200:], half + ends[4][:-1], half + ends[5][:7] + "QQ" + ends[5][9:]]
+    got = {r["doc_id"]: r["n_removed"] for r in lines.digest(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)).collect()}
+    assert [i for i, n in got.items() if n] == [60, 61] or sorted(i for i, n in got.items() if n) == [60, 61]
