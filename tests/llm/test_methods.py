@@ -12,7 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from sourcewise.llm import lines, packing, pii, quality, simhash, substrings
+from sourcewise.llm import knn, lines, packing, pii, quality, simhash, substrings
 
 DIR = "/root/testdata/sf0.001"
 
@@ -268,3 +268,47 @@ def test_long_lines_that_share_a_half(spark):
     texts = [half + e for e in ends] + [half + ends[3][:200] + "X" + ends[3][200:], half + ends[4][:-1], half + ends[5][:7] + "QQ" + ends[5][9:]]
     got = {r["doc_id"]: r["n_removed"] for r in lines.digest(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)).collect()}
     assert [i for i, n in got.items() if n] == [60, 61] or sorted(i for i, n in got.items() if n) == [60, 61]
+
+
+def best_five(good, k=5):
+    out = {}
+    for i, q in good:
+        if i % 50 == 0:
+            scores = sorted((-sum(int(a) * int(b) for a, b in zip(q, v, strict=True)), j) for j, v in good if j != i and len(v) == len(q))
+            out[i] = [(n + 1, j, -s) for n, (s, j) in enumerate(scores[:k])]
+    return out
+
+
+def test_topk_with_copies_widths_and_great_scores(spark):
+    rng = np.random.default_rng(11)
+    rows = [(i, (rng.normal(size=6) + 3 * (i % 4)).round(2).tolist(), i) for i in range(700)]
+    rows += [(1000 + i, [2.0] * 6, 0) for i in range(900)] + [(20 * i, [2.0] * 6, 0) for i in range(40, 44)] + [(950, [9.0] * 6, 1)] * 8
+    rows += [(3000 + i, rng.normal(size=3).tolist(), 2) for i in range(60)] + [(5000 + 25 * i, (rng.normal(size=2) * 3e5).tolist(), 2) for i in range(30)] + [(6000, [], 0), (6001, [], 0), (None, [1.0] * 6, 0)]
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<double>, score int").repartition(6)
+    good = [(i, [math.floor(256 * x) for x in v]) for i, v, _ in rows if i is not None]
+    vectors = knn.integer_vectors(table.filter("vec_id is not null"))
+    got = defaultdict(list)
+    for r in knn.top_k(vectors, vectors.filter("vec_id % 50 = 0"), 5, shard_rows=90).collect():
+        got[r["query_id"]].append((r["rank"], r["vec_id"], r["score"]))
+    want = best_five(good)
+    assert {i: sorted(x) for i, x in got.items()} == {i: x for i, x in want.items() if x}
+
+
+def test_great_scores_are_exact(spark):
+    rows = [(50 * i, [float(2**22 + i), 2.0**23 - i, 1.0 + i / 256]) for i in range(40)]
+    got = defaultdict(list)
+    for r in knn.digest(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect():
+        got[r["query_id"]].append((r["rank"], r["vec_id"], r["score"]))
+    assert {i: sorted(x) for i, x in got.items()} == best_five([(i, [math.floor(256 * x) for x in v]) for i, v in rows])
+
+
+def test_far_shards_are_not_visited():
+    rng = np.random.default_rng(1)
+    points = np.concatenate([rng.normal(size=(300, 4)) + 50 * c for c in range(4)]).round()
+    tree = knn.TopTree(points, 8)
+    cell = tree.cell(points)
+    assert tree.cells == 8 and len(np.unique(cell)) == 8 and np.bincount(cell).max() < 250
+    low, high = (np.array([f(points[cell == c], axis=0) for c in range(8)]) for f in (np.min, np.max))
+    q = np.ones(4)
+    kth = np.sort(points @ q)[-5]
+    assert (knn.box_bounds(low, high, q) >= kth).sum() <= 3
