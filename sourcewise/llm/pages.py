@@ -1,17 +1,17 @@
 """Main text of web pages by a linear-chain conditional random field over DOM leaf blocks.
 
-A page is read once by a tolerant tag scanner into leaf blocks: runs of text between block-level tags, each with its open
-ancestors. Features of a block are its ancestor tags and words of their class and id values, and how its text looks (length,
-share of link text, sentence marks). Two labels, main and other, form a chain; weights are trained by
+A page is read once by a tolerant tag scanner into leaf blocks: runs of text between block-level tags, each with the features of its open
+ancestors: the tags and the words of class, id and role values of the `DEPTH` nearest ones, whether a lexicon has such a word, and every landmark tag however far out.
+Each open element works its features out once, so a page costs time in proportion to its length however deep it nests. Features of the text itself are its length,
+share of link text and sentence marks. Two labels, main and other, form a chain; weights are trained by
 gradient ascent on the likelihood of labelled pages, and Viterbi decoding gives the best labelling of a page.
 
-Labelled pages are of two kinds: a bounded sample of the table (`SAMPLE` pages, the bound is a parameter) labelled by
-landmark elements, and `TEMPLATES` pages composed here from the usual parts of a page, whose labels are known by
-construction. The weights, some hundreds of numbers, travel with the task.
+Labelled pages are composed here from the usual parts of a page (`TEMPLATES` of them), so their labels are known by construction and by no
+rule over the features. The weights, some hundreds of numbers, travel with the task.
 
-Defined results: null or empty html gives an empty text; unclosed, misnested and cut-off markup is read as far as it goes;
-character references are decoded; white space in a block becomes one space; a page whose blocks are all of the other label
-gives an empty text; repeated rows give repeated results; an empty table gives no rows; other columns do not matter.
+Defined results: null or empty html gives an empty text; unclosed, misnested and cut-off markup is read as far as it goes, and what follows a
+last tag that never ends is dropped; character references are decoded; white space in a block becomes one space; a page whose blocks
+are all of the other label gives an empty text; repeated rows give repeated results; an empty table gives no rows; other columns do not matter.
 """
 
 from __future__ import annotations
@@ -26,32 +26,83 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-SAMPLE = 150
-TEMPLATES = 250
-#: Pages that pass the hash filter of the sample, on average, for each page that is drawn.
-DRAW = 16
+TEMPLATES = 300
+DEPTH = 24
 #: Fixed lists of HTML element names and of words common in class and id values.
 BLOCKS = frozenset("address article aside blockquote body br button caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html iframe legend li main menu nav ol option p pre section select summary table tbody td textarea tfoot th thead title tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
 CLOSED_BY = {"p": BLOCKS - {"br"}, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr"}, "td": {"td", "th", "tr"}, "th": {"td", "th", "tr"}, "option": {"option"}}
-SCOPE = {"li": {"ul", "ol", "menu"}, "tr": {"table"}, "td": {"table"}, "th": {"table"}, "dt": {"dl"}, "dd": {"dl"}, "option": {"select"}}
-OTHER_TAGS = frozenset("nav header footer aside form button select textarea title head noscript menu iframe dialog option label".split())
+LANDMARKS = tuple("article main nav header footer aside form button select textarea title head noscript menu dialog option label".split())
 OTHER_WORDS = frozenset("ad ads advert advertisement adverts banner breadcrumb breadcrumbs comment comments reply replies respond cookie cookies consent notice footer foot header masthead menu nav navbar navigation newsletter pagination pager popup promo promoted related recommended share sharing sidebar side social sponsor sponsored subscribe signup login search tags toolbar widget widgets copyright legal modal gdpr alert".split())
 MAIN_WORDS = frozenset("article content main body post entry story text page".split())
 
+ATTRIBUTES = r"((?:[^>=]|=\s*+(?:\"[^\"]*\"|'[^']*')?)*+)"
 SCAN = re.compile(
-    r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|svg|iframe)\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*+>.*?(?:</\1\s*>|\Z)"
-    r"|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>|<[!?/][^>]*>|([^<]+)|<",
+    r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|svg|iframe)\b(?:[^>=]|=\s*+(?:\"[^\"]*\"|'[^']*')?)*+>.*?(?:</\1\s*>|\Z)"
+    r"|<(/?)([a-zA-Z][^\s/>]*)" + ATTRIBUTES + r">|<[!?/][^>]*>|([^<]+)|<",
     re.S | re.I,
 )
 NAMED = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 WORD = re.compile(r"[a-z]+")
 
 
-def leaf_blocks(page: str) -> list[tuple[tuple, str, int]]:
-    """(open ancestors, text with single spaces, characters inside links) of each block that has text, in page order."""
-    out, stack, pieces, link = [], [], [], 0
-    where: tuple = ()
+class OpenElements:
+    """The open elements in order, with where each tag and the blocks among them stand, and the features of the innermost one."""
+
+    def __init__(self):
+        self.stack: list[tuple[str, tuple[str, ...]]] = []
+        self.named: list[list[str] | None] = []
+        self.at: dict[str, list[int]] = {}
+        self.blocks: list[int] = []
+
+    def push(self, tag: str, words: tuple[str, ...]) -> None:
+        self.at.setdefault(tag, []).append(len(self.stack))
+        if tag in BLOCKS:
+            self.blocks.append(len(self.stack))
+        self.stack.append((tag, words))
+        self.named.append(None)
+
+    def cut(self, start: int) -> None:
+        while len(self.stack) > start:
+            tag, _ = self.stack.pop()
+            self.named.pop()
+            self.at[tag].pop()
+            if tag in BLOCKS:
+                self.blocks.pop()
+
+    def start(self, tag: str) -> None:
+        """Close what a start tag implies to be closed."""
+        if tag in BLOCKS:
+            while self.blocks and tag in CLOSED_BY.get(self.stack[self.blocks[-1]][0], ()):
+                self.cut(self.blocks[-1])
+
+    def end(self, tag: str) -> None:
+        """Close the innermost element of a tag; an inline one not across the block it stands outside of."""
+        found = self.at.get(tag)
+        if found and (tag in BLOCKS or not self.blocks or self.blocks[-1] < found[-1]):
+            self.cut(found[-1])
+
+    def inside(self, tag: str) -> bool:
+        return bool(self.at.get(tag))
+
+    def features(self) -> list[str]:
+        if not self.stack:
+            return []
+        if self.named[-1] is None:
+            near = self.stack[-DEPTH:]
+            tags = {t for t, _ in near} | {t for t in LANDMARKS if self.at.get(t)}
+            words = {w for _, ws in near for w in ws}
+            known = [f"lexicon {name}" for name, lexicon in (("other", OTHER_WORDS), ("main", MAIN_WORDS)) if words & lexicon]
+            self.named[-1] = [*(f"tag {t}" for t in sorted(tags)), *(f"word {w}" for w in sorted(words)), *known, f"parent {near[-1][0]}"]
+        return self.named[-1]
+
+
+def leaf_blocks(page: str) -> list[tuple[list[str], str, int]]:
+    """(features of the open ancestors, text with single spaces, characters inside links) of each block that has text, in page order."""
+    out, opened, pieces, link = [], OpenElements(), [], 0
+    where: list[str] = []
+    last = page.rfind(">") + 1
+    tail = page.find("<", last)  # a tag that never ends
 
     def flush() -> None:
         nonlocal pieces, link
@@ -61,13 +112,13 @@ def leaf_blocks(page: str) -> list[tuple[tuple, str, int]]:
                 out.append((where, text, link))
         pieces, link = [], 0
 
-    for m in SCAN.finditer(page):
+    for m in SCAN.finditer(page, 0, tail if tail >= 0 else len(page)):
         text = m[5]
         if text is not None or m[0] == "<":
             if not pieces:
-                where = tuple(stack)
+                where = opened.features()
             pieces.append(text if text is not None else "<")
-            if any(tag == "a" for tag, _ in stack):
+            if opened.inside("a"):
                 link += len(text or "")
             continue
         if m[3] is None:
@@ -76,33 +127,19 @@ def leaf_blocks(page: str) -> list[tuple[tuple, str, int]]:
         if tag in BLOCKS:
             flush()
         if m[2]:
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == tag:
-                    del stack[i:]
-                    break
-                if tag not in BLOCKS and stack[i][0] in BLOCKS:
-                    break
+            opened.end(tag)
             continue
-        for i in range(len(stack) - 1, -1, -1):
-            if tag in CLOSED_BY.get(stack[i][0], ()):
-                del stack[i:]
-                break
-            if stack[i][0] in SCOPE.get(tag, ()) or (stack[i][0] in BLOCKS and stack[i][0] not in CLOSED_BY):
-                break
+        opened.start(tag)
         if tag not in VOID and not m[4].endswith("/"):
             named = " ".join(x or y or z for x, y, z in NAMED.findall(m[4])) if m[4] else ""
-            stack.append((tag, tuple(WORD.findall(named.lower())) if named else ()))
+            opened.push(tag, tuple(WORD.findall(named.lower())[:DEPTH]) if named else ())
     flush()
     return out
 
 
 def features(block: tuple, first: bool, last: bool) -> list[str]:
     where, text, link = block
-    tags = {t for t, _ in where}
-    named = {w for _, ws in where for w in ws}
-    out = [f"tag {t}" for t in tags] + [f"word {w}" for w in named]
-    other = bool(tags & OTHER_TAGS) or bool(named & OTHER_WORDS)
-    out.append("other landmark" if other else "main landmark" if tags & {"article", "main"} or named & MAIN_WORDS else "no landmark")
+    out = list(where)
     words = text.count(" ") + 1
     out.append(f"words {min(words.bit_length(), 8)}")
     share = min(link, len(text)) / len(text)
@@ -122,15 +159,6 @@ def page_features(blocks: list[tuple]) -> list[list[str]]:
     return [features(b, i == 0, i == len(blocks) - 1) for i, b in enumerate(blocks)]
 
 
-def landmark_labels(blocks: list[tuple]) -> list[int]:
-    """1 for blocks inside an article or main element and in no part of another kind."""
-    out = []
-    for where, _, _ in blocks:
-        tags, named = {t for t, _ in where}, {w for _, ws in where for w in ws}
-        out.append(int(bool(tags & {"article", "main"}) and not tags & OTHER_TAGS and not named & OTHER_WORDS))
-    return out
-
-
 def template_page(rng: random.Random) -> tuple[list[tuple], list[int]]:
     """Blocks and labels of a page composed of the usual parts; marks in the texts carry the labels."""
 
@@ -138,24 +166,28 @@ def template_page(rng: random.Random) -> tuple[list[tuple], list[int]]:
         return " ".join("".join(rng.choice("aeioubcdlmnrst") for _ in range(rng.randint(2, 9))) for _ in range(n))
 
     def sentence() -> str:
-        return words(rng.randint(4, 60)).capitalize() + "."
+        return words(rng.choice((rng.randint(1, 3), rng.randint(4, 60), rng.randint(4, 60)))).capitalize() + rng.choice([".", ".", ".", "", "!"])
 
     def other(tag: str, attr: str = "") -> str:
-        inner = rng.choice(["<ul>" + "".join(f"<li><a href='#'>\x01{words(rng.randint(1, 3))}</a></li>" for _ in range(rng.randint(2, 7))) + "</ul>", f"<p>\x01{sentence()}</p>", f"\x01{sentence()}", f"<h3>\x01{words(2)}</h3><p>\x01{sentence()}</p>"])
+        links = "<ul>" + "".join(f"<li><a href='#'>\x01{words(rng.randint(1, 3))}</a></li>" for _ in range(rng.randint(2, 7))) + "</ul>"
+        inner = rng.choice([links, f"<p>\x01{sentence()}</p>", f"\x01{sentence()}", f"<h3>\x01{words(2)}</h3><p>\x01{sentence()}</p>", f"<h2>\x01{words(2)}</h2>{links}", f"<p>\x01{sentence()}<p>\x01{sentence()}", f"\x01{words(2)} <button>\x01{words(1)}</button>", f"\x01&copy; {words(3)}"])
         return f"<{tag}{attr}>{inner}</{tag}>"
 
-    classed = lambda: other(rng.choice(["div", "section", "ul", "p"]), f' {rng.choice(["class", "id"])}="{rng.choice(sorted(OTHER_WORDS))}{rng.choice(["", "-box", "-list", " block"])}"')
-    plain = lambda: rng.choice([lambda: other("nav"), lambda: other("header"), lambda: other("footer"), lambda: other("aside"), lambda: f"<form><label>\x01{words(2)}</label><button>\x01{words(1)}</button></form>", classed, classed])()
-    body = [f"<h1>{words(rng.randint(2, 9))}</h1>"]
-    for _ in range(rng.randint(1, 9)):
-        body.append(rng.choice([f"<p>{sentence()}</p>"] * 6 + [f"<h2>{words(3)}</h2>", f"<ul><li>{words(5)}</li><li>{words(6)}</li></ul>", f"<blockquote>{sentence()}</blockquote>", f"<p><b>{sentence()}<br>", f"<table><tr><td>{words(2)}</td><td>{words(2)}</td></tr></table>", f"<pre>{words(9)}</pre>"]))
-        if rng.random() < 0.12:
-            body.append(classed())
-    if rng.random() < 0.3:
-        body.append(f'<section class="comments"><h2>\x01{words(1)}</h2><div class="comment"><p>\x01{sentence()}</p></div><div class="comment"><p>\x01{sentence()}</p></div></section>')
-    frame = rng.choice(["<article>{}</article>", "<main>{}</main>", "<main><article>{}</article></main>", '<div class="content">{}</div>', '<div id="main-content">{}</div>', '<div class="post-body">{}</div>', "{}"])
-    around = lambda: "".join(plain() for _ in range(rng.randint(0, 3)))
-    page = f"<html><head><title>\x01{words(4)}</title></head><body>{around()}{frame.format(''.join(body))}{around()}</body></html>"
+    classed = lambda: other(rng.choice(["div", "section", "ul", "p", "div"]), f' {rng.choice(["class", "id"])}="{rng.choice(sorted(OTHER_WORDS))}{rng.choice(["", "-box", "-list", " block", "-wrap"])}"')
+    plain = lambda: rng.choice([lambda: other("nav"), lambda: other("header"), lambda: other("footer"), lambda: other("aside"), lambda: f"<form><label>\x01{words(2)}</label><select><option>\x01{words(1)}</select><button>\x01{words(1)}</button></form>", classed, classed])()
+    body = [f"<h1>{words(rng.randint(1, 9))}</h1>"]
+    for _ in range(rng.randint(1, 12)):
+        body.append(rng.choice([f"<p>{sentence()}</p>"] * 6 + [f"<p>{sentence()} <a href='#'>{words(2)}</a> {words(3)}</p>", f"<h2>{words(3)}</h2>", f"<ul><li>{words(5)}</li><li>{words(6)}</ul>", f"<blockquote>{sentence()}</blockquote>", f"<p><b>{sentence()}<br>", f"<table><tr><td>{words(2)}</td><td>{words(2)}</td></tr></table>", f"<pre>{words(9)}</pre>", f"<div>{sentence()}</div>", f"<figure><figcaption>{sentence()}</figcaption></figure>"]))
+        if rng.random() < 0.15:
+            body.append(rng.choice([classed, lambda: other("aside"), lambda: other("form")])())
+    if rng.random() < 0.4:
+        kind = rng.choice(["comments", "comment-list", "replies", "respond"])
+        body.append(f'<{(tag := rng.choice(["section", "div", "ol"]))} {rng.choice(["class", "id"])}="{kind}"><h2>\x01{words(1)}</h2><div class="comment"><p>\x01{sentence()}</p></div><div class="comment"><p>\x01{sentence()}<p>\x01{sentence()}</div></{tag}>')
+    frame = rng.choice(["<article>{}</article>"] * 3 + ["<main>{}</main>", "<main><article>{}</article></main>", '<div class="content">{}</div>', '<div id="main-content">{}</div>', '<div class="post-body entry">{}</div>', '<section class="story">{}</section>', "{}"])
+    around = lambda: "".join(plain() for _ in range(rng.randint(0, 4)))
+    page = f"{around()}{frame.format(''.join(body))}{around()}"
+    if rng.random() < 0.8:
+        page = f"<html><head><title>\x01{words(4)}</title></head><body>{page}</body></html>"
     blocks = leaf_blocks(page)
     return [(w, t.replace("\x01", "") or "x", n) for w, t, n in blocks], [int("\x01" not in t) for _, t, _ in blocks]
 
@@ -196,7 +228,7 @@ class ChainField:
         return labels[::-1]
 
     @classmethod
-    def train(cls, data: list[tuple[list[list[str]], list[int]]], rounds: int = 40, rate: float = 0.5, decay: float = 1e-3) -> ChainField:
+    def train(cls, data: list[tuple[list[list[str]], list[int]]], rounds: int = 30, rate: float = 0.5, decay: float = 1e-3) -> ChainField:
         """Adaptive gradient ascent on the penalised likelihood, all pages each round."""
         data = [(f, y) for f, y in data if f]
         names = sorted({x for feats, _ in data for fs in feats for x in fs})
@@ -233,27 +265,10 @@ class ChainField:
         return cls({x: (float(w[i, 0]), float(w[i, 1])) for x, i in at.items()}, step.tolist())
 
 
-def drawn(pages: DataFrame, sample: int, page_id="page_id", html_col="html") -> list[str]:
-    """Html of the `sample` usable pages whose ids hash lowest, found among the lowest `DRAW * sample` hashes or so.
-
-    The row count, from the file footers, sets the hash bound, so tasks hand on few pages however many there are. Tables of
-    up to `DRAW * sample` rows are drawn from whole; a larger one with hardly a usable page may give fewer than `sample`."""
-    share = min(1.0, DRAW * sample / max(1, pages.count()))
-    bound = min(2**63 - 1, int(-(2**63) + share * 2**64))
-    usable = F.col(html_col).isNotNull() & (F.length(html_col) < 200_000)
-    low = pages.filter((F.xxhash64(page_id) <= F.lit(bound)) & usable)
-    return [r[0] for r in low.orderBy(F.xxhash64(page_id), page_id).select(html_col).limit(sample).collect()]
-
-
-def train(pages: DataFrame, sample: int = SAMPLE, templates: int = TEMPLATES, page_id="page_id", html_col="html") -> ChainField:
-    """A field fitted to at most `sample` pages of the table, chosen by a hash of the id, and `templates` composed ones."""
+def train(templates: int = TEMPLATES, seed: int = 6) -> ChainField:
+    """A field fitted to composed pages."""
+    rng = random.Random(seed)
     data = []
-    for page in drawn(pages, sample, page_id, html_col):
-        blocks = leaf_blocks(page)
-        labels = landmark_labels(blocks)
-        if any(labels):
-            data.append((page_features(blocks), labels))
-    rng = random.Random(6)
     for _ in range(templates):
         blocks, labels = template_page(rng)
         data.append((page_features(blocks), labels))
@@ -267,7 +282,7 @@ def main_text(page: str | None, field: ChainField) -> str:
 
 def extract(pages: DataFrame, field: ChainField | None = None, page_id="page_id", url="url", html_col="html") -> DataFrame:
     """Per page: page_id, url, text, n_chars."""
-    field = field or train(pages, page_id=page_id, html_col=html_col)
+    field = field or train()
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:

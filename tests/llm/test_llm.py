@@ -59,7 +59,7 @@ def test_empty_tables(spark, empty):
     assert packing.pack(empty).count() == 0 and lines.digest(empty).count() == 0 and substrings.digest(empty).count() == 0 and katz.score(empty).count() == 0
     vectors = knn.integer_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>"))
     assert knn.top_k(vectors, vectors).count() == 0
-    assert pages.extract(spark.createDataFrame([], "page_id long, url string, html string"), pages.ChainField({}, [[0, 0], [0, 0]])).count() == 0
+    assert pages.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
 def luhn(d):
@@ -196,14 +196,6 @@ def test_pages():
     assert pages.main_text(page, field) == "A & B\nFirst one here.\nSecond <one> here."
 
 
-def test_drawn_pages_have_the_lowest_hashes(spark):
-    table = spark.range(4000).select(F.col("id").alias("page_id"), F.when(F.col("id") % 3 > 0, F.concat(F.lit("<p>"), "id")).alias("html"))
-    order = table.filter("html IS NOT NULL").orderBy(F.xxhash64("page_id"))
-    assert pages.drawn(table, 20) == [r.html for r in order.limit(20).collect()]
-    assert len(pages.drawn(table, 400)) == 400
-    assert pages.drawn(table.filter("page_id < 0"), 20) == []
-
-
 def test_quality(docs):
     got = by_id(quality.quality(docs))
     for i, t in enumerate(texts()):

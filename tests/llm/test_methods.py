@@ -6,13 +6,15 @@ import hashlib
 import math
 import random
 import re
+import time
 from collections import Counter, defaultdict
+from itertools import product
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from sourcewise.llm import knn, lines, packing, pii, quality, simhash, substrings
+from sourcewise.llm import knn, lines, packing, pages, pii, quality, simhash, substrings
 
 DIR = "/root/testdata/sf0.001"
 
@@ -312,3 +314,74 @@ def test_far_shards_are_not_visited():
     q = np.ones(4)
     kth = np.sort(points @ q)[-5]
     assert (knn.box_bounds(low, high, q) >= kth).sum() <= 3
+
+
+def small_field(rng):
+    names = ["a", "b", "c", "d"]
+    return pages.ChainField({n: (rng.gauss(0, 1), rng.gauss(0, 1)) for n in names}, [[rng.gauss(0, 1) for _ in range(2)] for _ in range(2)]), [[rng.choice(names) for _ in range(rng.randint(1, 3))] for _ in range(rng.randint(1, 7))]
+
+
+def chain_score(field, feats, labels):
+    return sum(x[y] for x, y in zip(field.scores(feats), labels, strict=True)) + sum(field.step[a][b] for a, b in zip(labels, labels[1:], strict=False))
+
+
+def test_viterbi_finds_the_best_of_all_labellings():
+    rng = random.Random(3)
+    for _ in range(60):
+        field, feats = small_field(rng)
+        every = {y: chain_score(field, feats, y) for y in product((0, 1), repeat=len(feats))}
+        assert every[tuple(field.decode(feats))] == pytest.approx(max(every.values()))
+
+
+def test_training_climbs_the_likelihood_of_all_labellings():
+    rng = random.Random(4)
+    data = [(feats, [rng.randint(0, 1) for _ in feats]) for _, feats in (small_field(rng) for _ in range(6))]
+
+    def objective(field):
+        out = -0.5 * 1e-3 * len(data) * (sum(x * x for w in field.weights.values() for x in w) + sum(x * x for row in field.step for x in row))
+        for feats, y in data:
+            out += chain_score(field, feats, y) - math.log(sum(math.exp(chain_score(field, feats, z)) for z in product((0, 1), repeat=len(feats))))
+        return out
+
+    found = pages.ChainField.train(data, rounds=400, rate=0.3)
+    best = objective(found)
+    assert best > objective(pages.ChainField.train(data, rounds=1)) and best > objective(pages.ChainField({}, [[0, 0], [0, 0]]))
+    for name, at in product(found.weights, (0, 1)):
+        for step in (0.02, -0.02):  # no small step of one weight climbs any more
+            w = dict(found.weights)
+            w[name] = tuple(x + step * (i == at) for i, x in enumerate(w[name]))
+            assert objective(pages.ChainField(w, found.step)) < best + 2e-3
+
+
+@pytest.fixture(scope="module")
+def field():
+    return pages.train()
+
+
+def test_main_text_of_the_given_pages(spark, field):
+    """On these pages the article element holds the main text and whatever else it holds is classed."""
+    wrong = total = 0
+    for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect():
+        article = re.search(r"<article>(.*)</article>", r["html"], re.S)
+        if article is None:
+            continue
+        inside = [t for where, t, _ in pages.leaf_blocks(r["html"]) if "tag article" in where and not any(w.startswith("lexicon other") or w in ("tag nav", "tag aside", "tag form", "tag header", "tag footer") for w in where)]
+        got = pages.main_text(r["html"], field).split("\n")
+        total += len(inside)
+        wrong += sum((Counter(inside) - Counter(got)).values()) + sum((Counter(got) - Counter(inside)).values())
+    assert total > 1000 and wrong <= 0.005 * total
+
+
+def test_pages_hard_cases(spark, field):
+    rows = [(1, "u", "<article><p>One.<p>Two &amp; three</article>", "x"), (1, "u", "<article><p>One.<p>Two &amp; three</article>", "x"), (2, None, None, None), (None, "u", "", ""), (3, "u", "<article><p>kept text here.</p></article><a href=", ""), (4, "u", "a < b", "")]
+    table = spark.createDataFrame(rows, "page_id long, url string, html string, text string").repartition(3)
+    got = sorted(pages.extract(table, field).collect(), key=str)
+    assert [r["text"] for r in got if r["page_id"] == 1] == ["One.\nTwo & three"] * 2 and all(r["n_chars"] == len(r["text"]) for r in got)
+    assert {r["page_id"]: r["text"] for r in got if r["page_id"] in (2, None, 3)} == {2: "", None: "", 3: "kept text here."}
+
+
+@pytest.mark.parametrize("piece", ["<font>a<br>", "<b><div>x</b>", '<x="', "<p>a<li>b<td>", "<i>a</b>", "<a href='x'>y", "<", "&amp", "<!--", "<script>", "<x y='"])
+def test_hostile_pages_cost_linear_time(field, piece):
+    began = time.perf_counter()
+    pages.main_text(piece * (1_000_000 // len(piece)), field)
+    assert time.perf_counter() - began < 30
