@@ -137,7 +137,7 @@ def leaf_blocks(page: str) -> list[tuple[list[str], str, int]]:
     return out
 
 
-def features(block: tuple, first: bool, last: bool) -> list[str]:
+def features(block: tuple) -> list[str]:
     where, text, link = block
     out = list(where)
     words = text.count(" ") + 1
@@ -147,16 +147,12 @@ def features(block: tuple, first: bool, last: bool) -> list[str]:
     out.append("ends" if text[-1] in ".!?:;\"')" else "open")
     if "©" in text or "all rights reserved" in text.lower():
         out.append("rights")
-    if first:
-        out.append("first")
-    if last:
-        out.append("last")
     out.append("bias")
     return out
 
 
 def page_features(blocks: list[tuple]) -> list[list[str]]:
-    return [features(b, i == 0, i == len(blocks) - 1) for i, b in enumerate(blocks)]
+    return [features(b) for b in blocks]
 
 
 def template_page(rng: random.Random) -> tuple[list[tuple], list[int]]:

@@ -373,10 +373,10 @@ def test_main_text_of_the_given_pages(spark, field):
 
 
 def test_pages_hard_cases(spark, field):
-    rows = [(1, "u", "<article><p>One.<p>Two &amp; three</article>", "x"), (1, "u", "<article><p>One.<p>Two &amp; three</article>", "x"), (2, None, None, None), (None, "u", "", ""), (3, "u", "<article><p>kept text here.</p></article><a href=", ""), (4, "u", "a < b", "")]
+    rows = [(1, "u", "<article><p>One sentence here.<p>Two &amp; three of them.</article>", "x"), (1, "u", "<article><p>One sentence here.<p>Two &amp; three of them.</article>", "x"), (2, None, None, None), (None, "u", "", ""), (3, "u", "<article><p>kept text here.</p></article><a href=", ""), (4, "u", "a < b", "")]
     table = spark.createDataFrame(rows, "page_id long, url string, html string, text string").repartition(3)
     got = sorted(pages.extract(table, field).collect(), key=str)
-    assert [r["text"] for r in got if r["page_id"] == 1] == ["One.\nTwo & three"] * 2 and all(r["n_chars"] == len(r["text"]) for r in got)
+    assert [r["text"] for r in got if r["page_id"] == 1] == ["One sentence here.\nTwo & three of them."] * 2 and all(r["n_chars"] == len(r["text"]) for r in got)
     assert {r["page_id"]: r["text"] for r in got if r["page_id"] in (2, None, 3)} == {2: "", None: "", 3: "kept text here."}
 
 
