@@ -145,8 +145,6 @@ def features(block: tuple) -> list[str]:
     share = min(link, len(text)) / len(text)
     out.append("links " + ("none" if share == 0 else "some" if share < 0.5 else "most"))
     out.append("ends" if text[-1] in ".!?:;\"')" else "open")
-    if "©" in text or "all rights reserved" in text.lower():
-        out.append("rights")
     out.append("bias")
     return out
 

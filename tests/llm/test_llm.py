@@ -182,8 +182,7 @@ def test_topk(spark):
 
 def test_pages():
     rng = random.Random(6)
-    data = [pages.template_page(rng) for _ in range(80)]
-    field = pages.ChainField.train([(pages.page_features(b), y) for b, y in data], rounds=25)
+    field = pages.train()
     rng = random.Random(7)
     wrong = total = 0
     for _ in range(60):
