@@ -30,8 +30,8 @@ from .common import stash
 WINDOW = 50
 ANCHOR = 25
 SPAN = WINDOW - ANCHOR + 1
-#: Contexts of one anchor that a task may hold: about 300,000 automaton states.
-HOT = 2_000
+#: Contexts of one anchor that a task may hold: at most about 1.5 million automaton states.
+HOT = 10_000
 BASE = np.uint64(0x9E3779B97F4A7C15)
 SECOND = np.uint64(0xD6E8FEB86659FD93)
 INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
