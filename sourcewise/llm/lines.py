@@ -24,14 +24,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, WORD_REGEX, bind, stash
+from .common import SPACES, bind, stash
 
 #: Characters of a line from which on it is also compared by edit distance.
 LEAST = 20
 THRESHOLD = 1
 MEETINGS = 64
 CUTS = 16
-SALTS = 16
+SALTS = 8
 IDS = ("k1", "k2")
 
 
@@ -108,7 +108,7 @@ def keys(line: Column, limit: int) -> tuple[Column, Column]:
 def occurrences(docs: DataFrame) -> DataFrame:
     """doc, th (hash of the text), place, line of every line with a word."""
     rows = docs.select(F.col("doc_id").alias("doc"), F.xxhash64("text").alias("th"), F.posexplode(F.split("text", "\n")).alias("place", "line"))
-    return rows.withColumn("line", F.btrim("line", F.lit(SPACES))).filter(F.col("line").rlike(WORD_REGEX))
+    return rows.withColumn("line", F.btrim("line", F.lit(SPACES))).filter("line != ''")
 
 
 def texts_of(wanted: DataFrame, docs: DataFrame) -> DataFrame:
