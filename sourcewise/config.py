@@ -22,6 +22,10 @@ class Config:
     k: int = 2
     seed: int = 17
     radius: float = 0.1  # own choice
+    group_above: int = 1000  # own choice: values of an attribute above which they are grouped before clustering
+    most_values: int = 2300  # values of an attribute that one clustering task takes
+    prune_access: bool = True  # drop frequent classes that too few queries map to
+    prune_in_task: int = 200_000  # own choice: signatures of queries up to which one task prunes exactly
     broadcast_rows: int = 1_000_000  # sides above this many rows are shuffled, not sent to all
 
 

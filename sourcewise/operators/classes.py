@@ -14,6 +14,8 @@ from ..sources.profiles import hand_path
 from .querylog import year_value
 
 ROOT = "*|*|*|*"
+#: Stands for the part of a class that does not exist.
+ANY = ""
 EMPTY = "array<struct<node:string,depth:int>>"
 FIELDS = [SHORT[a] for a in ATTRIBUTES]
 
@@ -68,28 +70,38 @@ def passes(freq: Column, total: int, min_freq: float, strict: bool, unit: str) -
     return share > min_freq if strict else share >= min_freq
 
 
+def combinations_of(k: int) -> Column:
+    """Array of (t, a, v, y), all choices of nodes for k of the fields, from the paths p_t, p_a, p_v, p_y of a row."""
+    row = "named_struct(" + ", ".join(f"'{f}', {{{f}}}" for f in FIELDS) + ")"
+    parts = []
+    for fields in combinations(FIELDS, k):
+        inner = row.format(**{f: f"x_{f}.node" if f in fields else "cast(null AS string)" for f in FIELDS})
+        for i, f in enumerate(reversed(fields)):
+            inner = f"transform(p_{f}, x_{f} -> {inner})" if i == 0 else f"flatten(transform(p_{f}, x_{f} -> {inner}))"
+        parts.append(inner)
+    return F.expr(f"concat({', '.join(parts)})")
+
+
 def frequent(queries: DataFrame, min_freq: float, max_k: int = 4, strict: bool = False, unit: str = "prob") -> DataFrame:
     """(class_key, t, a, v, y, k, freq, p) of classes that reach the threshold, level by level.
 
-    Level 1 counts single features. At level k a query offers only combinations of its frequent features whose every (k-1)-part is
-    frequent, tested by semi-joins before anything is counted or shuffled; the root class is added for fallback."""
+    Level 1 counts single features, and infrequent ones leave the queries' paths. At each further level one scan offers the combinations of what is
+    left, of which only those whose every (k-1)-part is frequent, tested by semi-joins, are counted or shuffled; the root class is added for fallback."""
     total = queries.agg(F.sum("freq")).first()[0] or 0
+    rows = queries.select("freq", *[f"p_{f}" for f in FIELDS])
     levels: list[DataFrame] = []
-    rows_of_level = None
     for k in range(1, max_k + 1):
-        parts = []
-        for fields in combinations(FIELDS, k):
-            x = exploded(queries, list(fields), False, "qid", "freq")
-            if k > 1:
-                for left in fields:
-                    rest = class_key(*[F.col(f) if f != left else F.lit(None).cast("string") for f in FIELDS])
-                    x = x.withColumn("part_key", rest).join(levels[-1].select(F.col("class_key").alias("part_key")), "part_key", "left_semi").drop("part_key")
-            parts.append(x)
-        rows_of_level = parts[0]
-        for x in parts[1:]:
-            rows_of_level = rows_of_level.unionByName(x)
-        counted = keyed(rows_of_level).groupBy("class_key", *FIELDS).agg(F.sum("freq").alias("freq")).filter(passes(F.col("freq"), total, min_freq, strict, unit))
+        x = rows.select("freq", F.inline(combinations_of(k)))
+        for left in FIELDS if k > 1 else ():
+            # a class that does not bind the field has no part without it
+            part = class_key(*[F.col(f) if f != left else F.lit(None).cast("string") for f in FIELDS])
+            known = levels[-1].select(F.col("class_key").alias("part_key"))
+            x = x.withColumn("part_key", F.when(F.col(left).isNull(), F.lit(ANY)).otherwise(part))
+            x = x.join(known.unionAll(queries.sparkSession.range(1).select(F.lit(ANY).alias("part_key"))), "part_key", "left_semi").drop("part_key")
+        counted = keyed(x).groupBy("class_key", *FIELDS).agg(F.sum("freq").alias("freq")).filter(passes(F.col("freq"), total, min_freq, strict, unit))
         levels.append(checkpointed(counted.withColumn("k", F.lit(k))))
+        if k == 1:
+            rows = checkpointed(only_frequent(queries, levels[0]))
     out = levels[0]
     for x in levels[1:]:
         out = out.unionByName(x)
@@ -97,6 +109,19 @@ def frequent(queries: DataFrame, min_freq: float, max_k: int = 4, strict: bool =
     return out.unionByName(root).withColumn("p", F.col("freq") / F.lit(total))
 
 
+def only_frequent(queries: DataFrame, single: DataFrame) -> DataFrame:
+    """freq and paths without the features that are not frequent alone; queries whose paths then agree become one row."""
+    x = queries.select("freq", *[f"p_{f}" for f in FIELDS])
+    for f in FIELDS:
+        known = single.filter(F.col(f).isNotNull()).select(F.col(f).alias("node_"))
+        # paths, not queries, are cut: one row for each distinct path
+        cut = x.select(F.col(f"p_{f}").alias("path_")).distinct().select("path_", F.explode("path_").alias("x")).select("path_", "x", F.col("x.node").alias("node_")).join(known, "node_")
+        cut = cut.groupBy("path_").agg(F.array_sort(F.collect_list(F.struct("x.depth", "x.node"))).alias("kept_"))
+        kept = F.transform(F.coalesce("kept_", F.array().cast("array<struct<depth:int,node:string>>")), lambda y: F.struct(y["node"].alias("node"), y["depth"].alias("depth")))
+        x = x.join(cut, F.col(f"p_{f}") == F.col("path_"), "left").withColumn(f"p_{f}", kept).drop("path_", "kept_")
+    return x.groupBy(*[f"p_{f}" for f in FIELDS]).agg(F.sum("freq").alias("freq"))
+
+
 def frequent_naive(queries: DataFrame, min_freq: float) -> DataFrame:
     """The same classes by counting every combination first (an iceberg cube over ancestor columns)."""
     total = queries.agg(F.sum("freq").alias("total"))
@@ -174,6 +199,7 @@ def prune_low_access(candidates: DataFrame, queries: DataFrame, min_freq: float,
             if c in gone or access[c] != n:
                 continue
             if n / scale >= min_freq:
+                heapq.heappush(heap, (n, c))
                 break
             gone.add(c)
             for i in users[c]:
@@ -188,21 +214,29 @@ def prune_low_access(candidates: DataFrame, queries: DataFrame, min_freq: float,
                 for x in mapped[i] - now - {c}:
                     access[x] -= freq
                     heapq.heappush(heap, (access[x], x))
+                if denominator == "mappings":  # the total follows the mappings as they are now
+                    scale += freq * (len(now) - len(mapped[i]))
                 mapped[i] = now
-        left = [(c, n, n / total) for c, n in sorted(access.items()) if c not in gone]
+        left = [(c, n, n / max(scale, 1)) for c, n in sorted(access.items()) if c not in gone]
         return pd.DataFrame(left, columns=["class_key", "accesses", "p_map"])
 
     return signatures(candidates, queries).withColumn("one", F.lit(0)).groupBy("one").applyInPandas(run, "class_key string, accesses long, p_map double")
 
 
 def prune_rounds(queries: DataFrame, classes: DataFrame, map_queries, min_freq: float) -> DataFrame:
-    """Variant for scale: each round removes all classes under the threshold that no other such class is below of, and maps all queries anew."""
+    """Variant for scale: each round removes the classes under the threshold that have no more special class under it, which are incomparable with
+    each other, and maps all queries anew; rounds are bounded by the depth of the hierarchies. No class but the root is left under the threshold,
+    but the set may differ from that of the sequential loop. Nothing is gathered in one task."""
+    from . import estimate as E
+
     left = classes
     while True:
         mapped = checkpointed(map_queries(queries, left))
         access = access_probability(mapped, queries)
-        low = left.join(access, "class_key", "left").filter((F.col("class_key") != ROOT) & (F.coalesce("p_map", F.lit(0.0)) < min_freq))
-        least = low.agg(F.max(F.col("k"))).first()[0]
-        if least is None:
-            return left.join(access, "class_key", "left").select("class_key", "k", F.coalesce("accesses", F.lit(0)).alias("accesses"), F.coalesce("p_map", F.lit(0.0)).alias("p_map"))
-        left = checkpointed(left.join(low.filter(F.col("k") == least).select("class_key"), "class_key", "left_anti"))
+        known = left.join(access, "class_key", "left").select(*left.columns, F.coalesce("accesses", F.lit(0)).alias("accesses"), F.coalesce("p_map", F.lit(0.0)).alias("p_map"))
+        low = checkpointed(known.filter((F.col("class_key") != ROOT) & (F.col("p_map") < min_freq)).select("class_key"))
+        if low.isEmpty():
+            return known.select("class_key", "k", "accesses", "p_map")
+        found = checkpointed(E.candidates(queries, low))
+        waits = found.select("qid", "class_key").join(E.least_general(found), ["qid", "class_key"], "left_anti").select("class_key").distinct()
+        left = checkpointed(left.join(low.join(waits, "class_key", "left_anti"), "class_key", "left_anti"))

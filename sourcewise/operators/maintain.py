@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import ATTRIBUTES, DEFAULT, SHORT, Config
-from ..sources.io import checkpointed
+from ..sources.io import checkpointed, fits_broadcast
 from . import classes as C
 from . import estimate as E
 from . import overlap as O
@@ -36,23 +36,31 @@ def requeried(posed: DataFrame, query_list: DataFrame) -> DataFrame:
     return query_list.drop("freq").join(freq, "qid")
 
 
-def learn(queries: DataFrame, stats: DataFrame, cfg: Config = DEFAULT) -> dict[str, DataFrame]:
-    """State from queries with paths, freq and n_answers: classes (expected access frequency included), overlaps, tightness."""
-    found = C.frequent(queries, cfg.min_freq)
-    mapped = E.map_queries(queries, found)
-    access = C.access_probability(mapped, queries)
-    known = found.join(access, "class_key", "left").select(*found.columns, F.coalesce("p_map", F.lit(0.0)).alias("expected"))
+def learn(queries: DataFrame, exact: DataFrame, stats: DataFrame, cfg: Config = DEFAULT) -> dict[str, DataFrame]:
+    """State from queries with paths, freq and n_answers, their answers by exact set and their statistics: classes (expected access
+    frequency included), overlaps, tightness. Frequent classes that too few queries map to are pruned, the least accessed first;
+    above `cfg.prune_in_task` signatures of queries by rounds instead of in one task."""
+    found = checkpointed(C.frequent(queries, cfg.min_freq))
+    if cfg.prune_access:
+        cand = checkpointed(E.candidates(queries, found))
+        if fits_broadcast(C.signatures(cand, queries), cfg.prune_in_task):
+            left = C.prune_low_access(cand, queries, cfg.min_freq)
+        else:
+            left = C.prune_rounds(queries, found, E.map_queries, cfg.min_freq)
+        known = found.join(left.select("class_key", F.col("p_map").alias("expected")), "class_key")
+    else:
+        access = C.access_probability(E.map_queries(queries, found), queries)
+        known = found.join(access, "class_key", "left").select(*found.columns, F.coalesce("p_map", F.lit(0.0)).alias("expected"))
     known = checkpointed(known)
-    cand = checkpointed(E.candidates(queries, known))
-    members = O.members(cand, queries)
-    centres = checkpointed(O.class_stats(members, stats))
+    members = checkpointed(O.members(E.candidates(queries, known), queries))
+    centres = checkpointed(O.stats_of_weights(O.exact_weights(members, exact)))
     tight = checkpointed(O.tightness(members, stats, centres, cfg.eps))
-    return {"classes": known, "overlaps": centres.filter(F.col("p") > cfg.min_overlap), "tightness": tight}
+    return {"classes": known, "overlaps": centres.filter(O.passes(F.col("p"), cfg.min_overlap)), "tightness": tight}
 
 
-def relearn(posed: DataFrame, query_list: DataFrame, stats: DataFrame, cfg: Config = DEFAULT) -> dict[str, DataFrame]:
+def relearn(posed: DataFrame, query_list: DataFrame, exact: DataFrame, stats: DataFrame, cfg: Config = DEFAULT) -> dict[str, DataFrame]:
     """Regular re-learning over one window of the log (or the whole of it)."""
-    return learn(requeried(posed, query_list), stats, cfg)
+    return learn(requeried(posed, query_list), exact, stats, cfg)
 
 
 def compare(classes: DataFrame, accesses: DataFrame, batch_size: int, t_split: float, t_merge: float) -> DataFrame:
@@ -135,7 +143,7 @@ def update(state: dict[str, DataFrame], batch: DataFrame, stats: DataFrame, cfg:
     left = drop_rare(known, cfg.t_min, scope)
     freq = (F.col("expected") * size).cast("long")
     left = checkpointed(left.select("class_key", *C.FIELDS, freq.alias("freq"), "k", F.col("expected").alias("p"), "expected"))
-    return {"classes": left, "overlaps": overlaps.join(left.select("class_key"), "class_key", "left_semi").filter(F.col("p") > cfg.min_overlap), "tightness": checkpointed(tight.join(left.select("class_key"), "class_key", "left_semi"))}
+    return {"classes": left, "overlaps": overlaps.join(left.select("class_key"), "class_key", "left_semi").filter(O.passes(F.col("p"), cfg.min_overlap)), "tightness": checkpointed(tight.join(left.select("class_key"), "class_key", "left_semi"))}
 
 
 def asof_state(queries: DataFrame, versions: DataFrame) -> DataFrame:

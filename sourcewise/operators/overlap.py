@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..config import DEFAULT
-from ..functions.masks import tightness_weight
+from ..functions.masks import bits, covers, superset_sum, tightness_weight
 from ..sources.io import checkpointed
 
 
@@ -33,33 +33,52 @@ def specific_class_stats(member_rows: DataFrame, stats: DataFrame, specific: Dat
 
 def learn_naive(member_rows: DataFrame, stats: DataFrame, min_overlap: float, strict: bool = True) -> DataFrame:
     """All sets in one pass, then the threshold; memory grows with classes times 2^sources."""
-    all_sets = class_stats(member_rows, stats)
-    return all_sets.filter(F.col("p") > min_overlap if strict else F.col("p") >= min_overlap)
+    return class_stats(member_rows, stats).filter(passes(F.col("p"), min_overlap, strict))
 
 
-def learn_levelwise(member_rows: DataFrame, stats: DataFrame, min_overlap: float, strict: bool = True, max_level: int = 63) -> DataFrame:
+def passes(p: Column, min_overlap: float, strict: bool = True) -> Column:
+    """Threshold on shares rounded to nine digits, so that sums in another order pass alike."""
+    return F.round(p, 9) > min_overlap if strict else F.round(p, 9) >= min_overlap
+
+
+def exact_weights(member_rows: DataFrame, exact: DataFrame) -> DataFrame:
+    """(class_key, mask, w): share of a class's answers by the exact set of sources that hold them; `exact` is (qid, mask, n).
+
+    The members' statistics collapse to one row for each class and exact set in use, before any subset is formed."""
+    totals = exact.groupBy("qid").agg(F.sum("n").alias("total"))
+    shares = exact.join(totals, "qid").select("qid", "mask", (F.col("n") / F.col("total")).alias("p"))
+    sums = member_rows.join(shares, "qid").groupBy("class_key", "mask").agg(F.sum(F.col("freq") * F.col("p")).alias("s"))
+    return sums.join(class_weights(member_rows), "class_key").select("class_key", "mask", (F.col("s") / F.col("weight")).alias("w"))
+
+
+def stats_of_weights(weights: DataFrame) -> DataFrame:
+    """(class_key, mask, p) of all source sets from `exact_weights`: the class statistics of a single pass, with subsets formed for classes only."""
+    return superset_sum(weights, "class_key", n="w").withColumnRenamed("w", "p")
+
+
+def learn_levelwise(member_rows: DataFrame, exact: DataFrame, min_overlap: float, strict: bool = True, max_level: int = 63) -> DataFrame:
     """Sets of one source, then of two from kept ones, and so on: a set is counted only if every set with one source less is kept.
 
-    Overlap never grows with the set, so the result equals the single pass while sets that cannot pass are never aggregated."""
-    weights = class_weights(member_rows)
-    joined = member_rows.join(stats.withColumn("size", F.bit_count("mask")), "qid")
-    kept, level, parts = None, 1, []
-    while level <= max_level:
-        rows = joined.filter(F.col("size") == level)
-        if kept is not None:
-            # candidates: each kept (k-1)-set vouches for its supersets; k vouchers make a candidate
-            wanted = rows.select("class_key", "mask").distinct()
-            parent = F.explode(F.transform(F.filter(F.sequence(F.lit(0), F.lit(62)), lambda b: F.expr("mask").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), b)) != 0), lambda b: F.expr("mask").bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), b))))
-            vouched = wanted.select("class_key", "mask", parent.alias("sub")).join(kept.select("class_key", F.col("mask").alias("sub")), ["class_key", "sub"]).groupBy("class_key", "mask").agg(F.count(F.lit(1)).alias("n"))
-            rows = rows.join(vouched.filter(F.col("n") == level).select("class_key", "mask"), ["class_key", "mask"], "left_semi")
-        sums = rows.groupBy("class_key", "mask").agg(F.sum(F.col("freq") * F.col("p")).alias("s")).join(weights, "class_key")
-        p = F.col("s") / F.col("weight")
-        kept = checkpointed(sums.filter(p > min_overlap if strict else p >= min_overlap).select("class_key", "mask", p.alias("p")))
+    Overlap never grows with the set, so the result equals the single pass. No subset of an exact set is formed unless it is a candidate,
+    so many sources cost what their kept sets cost and never 2^sources."""
+    weights = checkpointed(exact_weights(member_rows, exact))
+    single = weights.select("class_key", F.explode(bits(F.col("mask"))).alias("mask"), "w")
+    kept = checkpointed(single.groupBy("class_key", "mask").agg(F.sum("w").alias("p")).filter(passes(F.col("p"), min_overlap, strict)))
+    ones = kept.groupBy("class_key").agg(F.array_sort(F.collect_list("mask")).alias("ones"))
+    parts, level = [kept], 1
+    while level < max_level:
+        # each kept set grows by kept sources above its highest one; all its parts must be kept
+        own = kept.groupBy("class_key").agg(F.collect_list("mask").alias("sets")).join(ones, "class_key")
+        grown = F.flatten(F.transform("sets", lambda s: F.transform(F.filter("ones", lambda b: b > s), lambda b: s.bitwiseOR(b))))
+        whole = F.filter(grown, lambda c: F.forall(bits(c), lambda b: F.array_contains(F.col("sets"), c.bitwiseXOR(b))))
+        candidates = own.select("class_key", F.explode(whole).alias("candidate"))
+        counted = candidates.join(weights, "class_key").filter(covers(F.col("mask"), F.col("candidate")))
+        kept = checkpointed(counted.groupBy("class_key", F.col("candidate").alias("mask")).agg(F.sum("w").alias("p")).filter(passes(F.col("p"), min_overlap, strict)))
         if kept.isEmpty():
             break
         parts.append(kept)
         level += 1
-    out = parts[0] if parts else kept
+    out = parts[0]
     for x in parts[1:]:
         out = out.unionByName(x)
     return out

@@ -96,7 +96,7 @@ def greedy(name: str, stats: str, k: int, score: str = "gain", latency: str = ""
             SELECT qid, {i} AS rank, source_id, gain, utility, chosen | b AS chosen FROM (
                 SELECT *, row_number() OVER (PARTITION BY qid ORDER BY utility DESC, source_id) AS r FROM (
                     SELECT g.qid, g.source_id, b, chosen, gain, {score} AS utility FROM (
-                        SELECT qid, source_id, b, {m} AS chosen, greatest(round(coalesce(sum(CASE WHEN s.mask & b <> 0 AND s.mask & ~({m} | b) = 0 THEN CASE WHEN bit_count(s.mask) % 2 = 1 THEN p ELSE -p END END), 0), 9), 0) AS gain
+                        SELECT qid, source_id, b, {m} AS chosen, greatest(round(coalesce(sum(CASE WHEN s.mask & b <> 0 AND s.mask & ~({m} | b) = 0 THEN CASE WHEN bit_count(s.mask) % 2 = 1 THEN p ELSE -p END END), 0), 9), 0) + 0.0 AS gain
                         FROM {stats} s {prior} CROSS JOIN {sources} WHERE {m} & b = 0 GROUP BY qid, source_id, b{", c.chosen" if i > 1 else ""}) g {lat})) WHERE r = 1""")
     out[name] = (tuple(f"{name}_{i}" for i in range(1, k + 1)), " UNION ALL ".join(f"SELECT qid, rank, source_id, gain, utility, chosen FROM {name}_{i}" for i in range(1, k + 1)))
     return out

@@ -12,6 +12,7 @@ from ..operators import classes as C
 from ..operators import estimate as E
 from ..operators import hierarchy as H
 from ..operators import latency as L
+from ..operators import learned as LT
 from ..operators import maintain as M
 from ..operators import querylog as Q
 from ..operators import select as S
@@ -32,15 +33,20 @@ class Engine:
         stats = checkpointed(Q.query_stats(qlist, overlap))
         state = {"query_list": qlist, "query_stats": stats, "query_exact": exact}
         if self.learned_trees:
-            state["paths"] = checkpointed(H.paths(H.learn_trees(H.value_vectors(qlist, stats), eps=self.cfg.eps)))
-        pathed = C.with_paths(qlist, state.get("paths"))
-        state |= M.learn(checkpointed(pathed), stats, self.cfg)
+            state["keyword_sets"] = checkpointed(LT.keyword_sets(qlist, self.cfg))
+            state["trees"], state["paths"] = LT.trees_and_paths(LT.with_keyword_sets(qlist, state["keyword_sets"]), stats, self.cfg)
+        pathed = self._pathed(state, qlist)
+        state |= M.learn(checkpointed(pathed), exact, stats, self.cfg)
         if samples is not None:
             state["latency_profile"] = L.learn(samples)
         return state
 
+    def _pathed(self, state: dict[str, DataFrame], queries: DataFrame) -> DataFrame:
+        own = LT.with_keyword_sets(queries, state["keyword_sets"]) if "keyword_sets" in state else queries
+        return C.with_paths(own, state.get("paths"))
+
     def estimate(self, state: dict[str, DataFrame], queries: DataFrame) -> DataFrame:
-        pathed = C.with_paths(queries, state.get("paths"))
+        pathed = self._pathed(state, queries)
         return E.estimate_stats(E.map_queries(pathed, state["classes"]), state["overlaps"], state["tightness"])
 
     def plan(self, state: dict[str, DataFrame], queries: DataFrame, k: int | None = None, objective: str = "utility", gamma: float | None = None) -> DataFrame:
@@ -65,7 +71,7 @@ class Engine:
         exact = checkpointed(Q.exact_overlap(queries, catalog))
         qlist, overlap = Q.build_query_list(queries, exact)
         stats = checkpointed(Q.query_stats(qlist, overlap))
-        pathed = checkpointed(C.with_paths(qlist, state.get("paths")))
+        pathed = checkpointed(self._pathed(state, qlist))
         return state | M.update(state, pathed, stats, replace(self.cfg, **cfg))
 
 

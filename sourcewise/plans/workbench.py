@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,6 +12,8 @@ from ..config import DEFAULT
 from ..operators import classes as C
 from ..operators import estimate as E
 from ..operators import latency as L
+from ..operators import learned as LT
+from ..operators import maintain as M
 from ..operators import overlap as O
 from ..operators import querylog as Q
 from ..sources import profiles as P
@@ -93,7 +96,7 @@ class Workbench:
 
     @cached_property
     def centres(self) -> DataFrame:
-        return checkpointed(O.class_stats(self.members, self.stats))
+        return checkpointed(O.stats_of_weights(O.exact_weights(self.members, self.exact)))
 
     @cached_property
     def tight(self) -> DataFrame:
@@ -108,7 +111,7 @@ class Workbench:
         return checkpointed(E.estimate_stats(self.mapped, self.centres, self.tight))
 
     def estimated_at(self, min_overlap: float) -> DataFrame:
-        return E.estimate_stats(self.mapped, self.centres.filter(F.col("p") > min_overlap), self.tight)
+        return E.estimate_stats(self.mapped, self.centres.filter(O.passes(F.col("p"), min_overlap)), self.tight)
 
     @cached_property
     def real(self) -> DataFrame:
@@ -122,10 +125,32 @@ class Workbench:
     def latency(self) -> DataFrame:
         return L.lookup(self.test, self.profile)
 
+    @cached_property
+    def learned(self) -> dict[str, DataFrame]:
+        """Hierarchies of all four attributes learned from the training queries, and the classes and statistics over them."""
+        sets = checkpointed(LT.keyword_sets(self.train))
+        pathless = lambda q: LT.with_keyword_sets(q.drop("year", *[f"p_{f}" for f in C.FIELDS]), sets)
+        tree, paths = LT.trees_and_paths(pathless(self.train), self.stats)
+        train = checkpointed(C.with_paths(pathless(self.train), paths))
+        state = M.learn(train, self.exact, self.stats)
+        test = checkpointed(C.with_paths(pathless(self.test), paths))
+        mapped = checkpointed(E.map_queries(test, state["classes"]))
+        return state | {"trees": tree, "paths": paths, "train": train, "test": test, "mapped": mapped, "estimated": checkpointed(E.estimate_stats(mapped, state["overlaps"], state["tightness"]))}
+
+    def learned_at(self, min_freq: float) -> dict[str, DataFrame]:
+        """The learned hierarchies with classes and statistics at another frequency threshold."""
+        if min_freq == DEFAULT.min_freq:
+            return self.learned
+        return M.learn(self.learned["train"], self.exact, self.stats, replace(DEFAULT, min_freq=min_freq, t_min=min_freq))
+
     @cached_property
     def catalog20(self) -> DataFrame:
         return checkpointed(P.catalog_c20(self.catalog))
 
+    @cached_property
+    def exact20(self) -> DataFrame:
+        return checkpointed(Q.exact_overlap(self.queries, self.catalog20))
+
 
 def bench(spark: SparkSession, sf_dir: str) -> Workbench:
     key = (spark.sparkContext.applicationId, sf_dir)

@@ -13,6 +13,7 @@ from ..operators import classes as C
 from ..operators import estimate as E
 from ..operators import hierarchy as H
 from ..operators import latency as L
+from ..operators import learned as LT
 from ..operators import maintain as M
 from ..operators import metrics as A
 from ..operators import overlap as O
@@ -42,6 +43,11 @@ def r6(c: str, name: str | None = None):
     return F.round(F.col(c), 6).alias(name or c)
 
 
+def six(c: str):
+    """Rounded to six digits after a step off half-way values."""
+    return F.round(F.col(c) + 1.7e-9, 6).alias(c)
+
+
 def off_tie(c: str, digits: int):
     """Rounded after a step off half-way values, which sums in another order would round either way."""
     return F.round(F.col(c) + 1e-7, digits).alias(c)
@@ -120,17 +126,12 @@ query("rank_attributes", sql("""SELECT attr, round(sum(weight * sqrt(greatest(qq
 query("venue_tree")(lambda w: H.learn_trees(vectors(w).filter("attr = 'venue'")))
 query("learned_trees")(lambda w: H.learn_trees(grouped_vectors(w)))
 query("learned_trees_unflattened")(lambda w: H.learn_trees(grouped_vectors(w), flat=False))
-query("agglomerate_rounds")(lambda w: H.agglomerate_rounds(vectors(w).filter("attr in ('venue', 'year')")))
+query("agglomerate_rounds")(lambda w: H.agglomerate_rounds(vectors(w)))
 
 
 def grouped_vectors(w: Workbench) -> DataFrame:
-    """Vectors of values, domains above 2,300 values first grouped within a radius (leaders stand for their groups)."""
     v = vectors(w)
-    small = v.filter("attr in ('venue', 'year')")
-    leaders = P.radius_groups(v.filter("attr in ('title', 'author')"), DEFAULT.radius)
-    big = v.join(leaders, ["attr", "value"]).groupBy("attr", F.col("leader").alias("value"), "mask").agg(F.sum(F.col("weight") * F.col("p")).alias("s"))
-    weight = v.select("attr", "value", "weight").distinct().join(leaders, ["attr", "value"]).groupBy("attr", F.col("leader").alias("value")).agg(F.sum("weight").alias("weight"))
-    return small.unionByName(big.join(weight, ["attr", "value"]).select("attr", "value", "weight", "mask", (F.col("s") / F.col("weight")).alias("p")))
+    return LT.grouped_vectors(v, LT.bounded_groups(v))
 
 
 query("radius_groups")(lambda w: P.radius_groups(vectors(w).filter("attr = 'author'"), DEFAULT.radius))
@@ -193,10 +194,11 @@ query("prune_rounds")(lambda w: C.prune_rounds(w.train, w.classes, E.map_queries
 
 # ---- overlaps
 
-query("class_overlap_naive", sql("SELECT class_key, mask, round(p, 6) AS p FROM class_overlap WHERE p > 0.1", "class_overlap"))(lambda w: O.learn_naive(w.members, w.stats, 0.1).select("class_key", "mask", r6("p")))
-query("class_overlap_levelwise", sql("SELECT class_key, mask, round(p, 6) AS p FROM class_overlap WHERE p > 0.1", "class_overlap"))(lambda w: O.learn_levelwise(w.members, w.stats, 0.1).select("class_key", "mask", r6("p")))
-query("class_overlap_zero", sql("SELECT class_key, mask, round(p, 6) AS p FROM class_overlap", "class_overlap"))(lambda w: w.centres.select("class_key", "mask", r6("p")))
-query("overlap_pairs_k2", sql("SELECT class_key, mask, round(p, 6) AS p FROM class_overlap WHERE p > 0.3 AND bit_count(mask) = 2", "class_overlap"))(lambda w: O.learn_levelwise(w.members, w.stats, 0.3, max_level=2).filter(F.bit_count("mask") == 2).select("class_key", "mask", r6("p")))
+OVERLAPS = "SELECT class_key, mask, round(p + 1.7e-9, 6) AS p FROM class_overlap WHERE {0}"
+query("class_overlap_naive", sql(OVERLAPS.format("round(p, 9) > 0.1"), "class_overlap"))(lambda w: O.learn_naive(w.members, w.stats, 0.1).select("class_key", "mask", six("p")))
+query("class_overlap_levelwise", sql(OVERLAPS.format("round(p, 9) > 0.1"), "class_overlap"))(lambda w: O.learn_levelwise(w.members, w.exact, 0.1).select("class_key", "mask", six("p")))
+query("class_overlap_zero", sql(OVERLAPS.format("true"), "class_overlap"))(lambda w: w.centres.select("class_key", "mask", six("p")))
+query("overlap_pairs_k2", sql(OVERLAPS.format("round(p, 9) > 0.3 AND bit_count(mask) = 2"), "class_overlap"))(lambda w: O.learn_levelwise(w.members, w.exact, 0.3, max_level=2).filter(F.bit_count("mask") == 2).select("class_key", "mask", six("p")))
 query("rules", sql("SELECT class_key, mask, round(c.p, 6) AS support, round(o.p, 6) AS confidence FROM class_overlap o JOIN classes c USING (class_key) WHERE c.p >= 0.01 AND o.p >= 0.5", "class_overlap", "classes"))(lambda w: O.rules(w.classes, w.centres, 0.01, 0.5).select("class_key", "mask", r6("support"), r6("confidence")))
 query("tightness", sql("SELECT class_key, round(spread, 6) AS spread, round(least(tightness, 1000), 5) AS tightness FROM tight", "tight"))(lambda w: w.tight.select("class_key", r6("spread"), F.round(F.least("tightness", F.lit(1000.0)), 5).alias("tightness")))
 query("stats_bytes_grid", sql("SELECT CAST(f AS DOUBLE) AS min_freq, CAST(m AS DOUBLE) AS min_overlap, count(*) AS n_stats, count(*) * 24 AS n_bytes FROM class_overlap o JOIN classes c USING (class_key), (VALUES (0.0013), (0.0023), (0.0033)) a(f), (VALUES (0.0), (0.1), (0.2), (0.3)) b(m) WHERE (c.p >= f OR class_key = '*|*|*|*') AND round(o.p, 9) > m GROUP BY f, m", "class_overlap", "classes"))(
@@ -226,10 +228,15 @@ query("estimation_error_uniform", sql(ERROR.format("uniform", "uni"), "uni", "re
 
 @query("estimation_error_grid")
 def _error_grid(w: Workbench) -> DataFrame:
+    """Error on test queries for both thresholds; classes of a higher frequency threshold are those of the lower one that reach it."""
     out = None
-    for m in (0.0, 0.1, 0.2, 0.3):
-        row = A.estimation_error(w.estimated_at(m), w.real, w.test).withColumn("min_overlap", F.lit(m))
-        out = row if out is None else out.unionByName(row)
+    for f in (0.0013, 0.0023, 0.0033):
+        classes = w.classes.filter((F.col("p") >= f) | (F.col("class_key") == C.ROOT))
+        mapped = io.checkpointed(E.map_queries(w.test, classes))
+        for m in (0.0, 0.1, 0.2, 0.3):
+            found = E.estimate_stats(mapped, w.centres.filter(O.passes(F.col("p"), m)), w.tight)
+            row = A.estimation_error(found, w.real, w.test).select(F.lit(f).alias("min_freq"), F.lit(m).alias("min_overlap"), F.round("error", 4).alias("error"), "n_queries")
+            out = row if out is None else out.unionByName(row)
     return out
 
 
@@ -259,7 +266,7 @@ COVER = "SELECT qid, CAST(r AS INTEGER) AS rank, source_id, p AS gain FROM (SELE
 EST0 = {"est": (("estimated",), "SELECT qid, mask, round(p, 9) AS p FROM estimated"), "tru": (("stats", "test"), "SELECT qid, mask, round(p, 9) AS p FROM stats WHERE qid IN (SELECT qid FROM test)")}
 PLANS = EST0 | RANDOM | {"cov": (("est", "five"), COVER.format("est")), "cov_true": (("tru", "five"), COVER.format("tru"))} | greedy("res", "est", 3) | greedy("best", "tru", 3)
 PLANS |= {"est3": (("class_overlap", "test_mapped", "tight"), """SELECT qid, mask, round(sum(tightness * p) / any_value(all_w), 9) AS p FROM test_mapped JOIN tight USING (class_key) JOIN class_overlap USING (class_key)
-    JOIN (SELECT qid, sum(tightness) AS all_w FROM test_mapped JOIN tight USING (class_key) GROUP BY qid) USING (qid) WHERE p > 0.3 GROUP BY qid, mask"""), "cov3": (("est3", "five"), COVER.format("est3"))} | greedy("res3", "est3", 3)
+    JOIN (SELECT qid, sum(tightness) AS all_w FROM test_mapped JOIN tight USING (class_key) GROUP BY qid) USING (qid) WHERE round(p, 9) > 0.3 GROUP BY qid, mask"""), "cov3": (("est3", "five"), COVER.format("est3"))} | greedy("res3", "est3", 3)
 
 
 def nine(df: DataFrame) -> DataFrame:
@@ -333,8 +340,8 @@ query("step_lookups", sql("SELECT qid, CAST(count(*) FILTER (bit_count(mask & ~p
 
 
 def arrived(w: Workbench, plan: DataFrame) -> DataFrame:
-    """Arrivals of the answers of planned sources for 200 test queries with title or author bound (short answers)."""
-    asked = w.test.filter("title is not null and author is not null").orderBy("qid").limit(200)
+    """Arrivals of the answers of planned sources for the published 200 test queries, drawn by a hash whatever they bind."""
+    asked = w.test.orderBy((F.col("qid") * 48271 + 5) % 2147483647, "qid").limit(200)
     cells = Q.asked_cells(asked)
     tuples = Q.tuple_cells(w.catalog, "tuple_key", "mask").join(cells, "cell").select("qid", "tuple_key", "mask")
     called = plan.join(asked.select("qid"), "qid", "left_semi").join(w.latency.withColumnRenamed("ms", "first_ms"), ["qid", "source_id"])
@@ -348,24 +355,30 @@ def _time_to_first(w: Workbench) -> DataFrame:
     for g in (1.0, 0.99, 0.9, 0.5):
         rows = io.checkpointed(arrived(w, S.by_utility(nine(w.estimated), w.latency, w.n, 2, g, 100.0)))
         for mode in ("parallel", "sequential"):
-            row = A.time_to_first(rows, 10, mode).agg(F.avg("ms").alias("mean_ms"), F.count(F.lit(1)).alias("n_queries")).select(F.lit(g).alias("gamma"), F.lit(mode).alias("mode"), "*")
+            # only queries whose plan yields ten tuples have a time to the first ten; those with fewer are counted apart
+            full = F.col("n") >= 10
+            row = A.time_to_first(rows, 10, mode).agg(F.avg(F.when(full, F.col("ms"))).alias("mean_ms"), F.count(F.when(full, 1)).alias("n_queries"), F.count(F.when(~full, 1)).alias("n_short")).select(F.lit(g).alias("gamma"), F.lit(mode).alias("mode"), "*")
             out = row if out is None else out.unionByName(row)
     return out
 
 
 # ---- correlated and natural sources
 
-TWENTY = {"exact20": (("catalog20", "asked20"), "SELECT qid, mask, count(*) AS n FROM catalog20 JOIN asked20 ON (title20 IS NULL OR list_contains(string_split(title, ' '), title20) OR title = title20) AND (author20 IS NULL OR author = author20) AND (venue20 IS NULL OR venue = venue20) AND (lo IS NULL OR year BETWEEN lo AND hi) GROUP BY qid, mask"),
-          "asked20": (("queries",), "SELECT qid, title AS title20, author AS author20, venue AS venue20, year_lo AS lo, year_hi AS hi FROM queries ORDER BY qid LIMIT 300")}
-query("controlled20_exact", sql("SELECT qid, mask, n FROM exact20", "exact20", extra=TWENTY))(lambda w: Q.exact_overlap(w.queries.orderBy("qid").limit(300), w.catalog20).select("qid", "mask", "n"))
+TWENTY = {
+    "wide20": (("catalog20",), """
+        SELECT mask, t, a, v, y, count(*) AS n FROM (
+            SELECT mask, unnest(list_distinct([title] || string_split(title, ' '))) AS t, author, venue, year FROM catalog20 UNION ALL SELECT mask, NULL, author, venue, year FROM catalog20) x
+        CROSS JOIN LATERAL (SELECT x.author AS a UNION ALL SELECT NULL) aa CROSS JOIN LATERAL (SELECT x.venue AS v UNION ALL SELECT NULL) vv CROSS JOIN LATERAL (SELECT x.year AS y UNION ALL SELECT NULL) yy GROUP BY ALL"""),
+    "exact20": (("asked", "wide20"), """
+        SELECT qid, mask, CAST(sum(n) AS BIGINT) AS n FROM asked JOIN wide20 ON coalesce(title, '*') = coalesce(t, '*') AND coalesce(author, '*') = coalesce(a, '*') AND coalesce(venue, '*') = coalesce(v, '*') AND coalesce(asked.y, -1) = coalesce(wide20.y, -1) GROUP BY qid, mask"""),
+}
+query("controlled20_exact", sql("SELECT qid, mask, n FROM exact20", "exact20", extra=TWENTY))(lambda w: w.exact20.select("qid", "mask", "n"))
 
 
 @query("controlled20_gain")
 def _controlled(w: Workbench) -> DataFrame:
     """Plan coverage on twenty correlated sources with true statistics: coverage-greedy, residual-greedy and random for k = 2, 3, 5."""
-    asked = w.queries.orderBy("qid").limit(300)
-    exact = io.checkpointed(Q.exact_overlap(asked, w.catalog20))
-    # sets of up to five sources suffice for plans of five
+    asked, exact = w.queries, w.exact20
     total = exact.groupBy("qid").agg(F.sum("n").alias("all"))
     single = exact.select("qid", F.explode(MK.bits(F.col("mask"))).alias("mask"), "n").groupBy("qid", "mask").agg(F.sum("n").alias("n")).join(total, "qid").select("qid", "mask", (F.col("n") / F.col("all")).alias("p"))
     rows = exact.groupBy("qid").agg(F.collect_list(F.struct("mask", "n")).alias("held"), F.sum("n").alias("all"))
@@ -378,6 +391,24 @@ def _controlled(w: Workbench) -> DataFrame:
     return out
 
 
+@query("controlled20_learned")
+def _controlled_learned(w: Workbench) -> DataFrame:
+    """The same with learned statistics: classes and their overlaps above 0.1, level by level, from the training queries; test queries planned from them."""
+    exact = w.exact20
+    train, test = w.train.drop("n_answers").join(exact.select("qid").distinct().withColumn("n_answers", F.lit(1)), "qid"), w.test
+    members = io.checkpointed(O.members(E.candidates(train, w.classes), train))
+    found = io.checkpointed(O.learn_levelwise(members, exact, 0.1))
+    tight = found.select("class_key").distinct().withColumn("tightness", F.lit(1.0))
+    estimated = io.checkpointed(E.estimate_stats(w.mapped, found, tight))
+    out = None
+    for name, plan in (("coverage", S.by_coverage(estimated, 5)), ("residual", S.by_residual(estimated, 20, 5)), ("random", S.random(test, 20, 5))):
+        plan = io.checkpointed(plan.select("qid", "rank", "source_id"))
+        for k in (2, 3, 5):
+            row = A.plan_coverage(plan.filter(F.col("rank") <= k), exact).select(F.lit(name).alias("planner"), F.lit(k).alias("k"), F.round("coverage", 6).alias("coverage"), "n_queries")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
 def residual_by_sets(rows: DataFrame, n: int, k: int) -> DataFrame:
     """Residual-greedy from counts by exact set (what is left after the chosen), which needs no superset sums when sources are many."""
 
@@ -480,16 +511,12 @@ def stretches(size: int, shift: int, end: int) -> list[tuple[int, int]]:
 @query("window_error")
 def _window_error(w: Workbench) -> DataFrame:
     """Estimation error of every fifth of a shift over the log, to the published end, for no upkeep, regular re-learning and incremental update."""
-    from time import perf_counter
-
     size, shift, end = scaled(w, 6000, 1000, 13200)
     size, shift = max(size, 60), max(shift, 10)
-    _, stats, _, _ = drift_table(w)
-    base = M.learn(between(w, 0, size), stats)
+    _, stats, posed, exact = drift_table(w)
+    base = M.learn(io.checkpointed(between(w, 0, size)), exact, stats)
     states = {"none": base, "regular": base, "incremental": base}
     out = []
-    cost = {"none": 0.0, "regular": 0.0, "incremental": 0.0}
-    posed = drift_table(w)[2]
     for at, to in stretches(size, shift, end):
         nxt = io.checkpointed(between(w, at, to))
         real = stats.join(nxt.select("qid"), "qid", "left_semi")
@@ -498,16 +525,12 @@ def _window_error(w: Workbench) -> DataFrame:
         for name, s in states.items():
             found = A.query_error(E.estimate_stats(E.map_queries(nxt, s["classes"]), s["overlaps"], s["tightness"]), real).join(asked, "qid")
             e = found.groupBy("part").agg((F.sum(F.col("freq") * F.col("error")) / F.sum("freq")).alias("error"))
-            out += [(at + -(-r["part"] * shift // 5), name, float(r["error"]), cost[name]) for r in e.collect()]
+            out += [(at + -(-r["part"] * shift // 5), name, float(r["error"])) for r in e.collect()]
         if to == end:
             break
-        began = perf_counter()
-        states["regular"] = M.learn(io.checkpointed(between(w, to - size, to)), stats)
-        cost["regular"] = perf_counter() - began
-        began = perf_counter()
+        states["regular"] = M.learn(io.checkpointed(between(w, to - size, to)), exact, stats)
         states["incremental"] = M.update(states["incremental"], nxt, stats, window=size)
-        cost["incremental"] = perf_counter() - began
-    return w.spark.createDataFrame(out, "seq long, upkeep string, error double, seconds double")
+    return w.spark.createDataFrame(out, "seq long, upkeep string, error double")
 
 
 @query("update_precision")
@@ -516,16 +539,17 @@ def _update_precision(w: Workbench) -> DataFrame:
     a, b, c = scaled(w, 10000, 14000, 14800)
     step = (b - a) // 5
     _, stats, _, exact = drift_table(w)
-    base = M.learn(io.checkpointed(between(w, 0, a)), stats)
+    base = M.learn(io.checkpointed(between(w, 0, a)), exact, stats)
     inc = base
     for i in range(5):
         inc = M.update(inc, io.checkpointed(between(w, a + i * step, a + (i + 1) * step)), stats, window=a)
-    regular = M.learn(io.checkpointed(between(w, b - a, b)), stats)
+    regular = M.learn(io.checkpointed(between(w, b - a, b)), exact, stats)
     test = io.checkpointed(between(w, b, c))
     real = stats.join(test.select("qid"), "qid", "left_semi")
     truth = io.checkpointed(S.by_residual(real, w.n, 2))
     out = None
-    for name, s in (("none", base), ("incremental", inc), ("regular", regular)):
+    history = M.learn(io.checkpointed(between(w, 0, b)), exact, stats)
+    for name, s in (("none", base), ("incremental", inc), ("regular", regular), ("whole history", history)):
         plan = io.checkpointed(S.by_residual(E.estimate_stats(E.map_queries(test, s["classes"]), s["overlaps"], s["tightness"]), w.n, 2))
         p = A.precision(plan.join(real.select("qid").distinct(), "qid", "left_semi"), truth, 2).agg(F.avg("precision").alias("precision"))
         row = p.crossJoin(A.plan_coverage(plan, exact)).select(F.lit(name).alias("upkeep"), "precision", "coverage", "n_queries")
@@ -536,3 +560,60 @@ def _update_precision(w: Workbench) -> DataFrame:
 query("learning_cost", sql("SELECT (SELECT count(*) FROM train) AS n_queries, (SELECT count(*) FROM candidates WHERE qid IN (SELECT qid FROM train)) AS n_candidates, (SELECT count(*) FROM mapped WHERE qid IN (SELECT qid FROM train)) AS n_mappings", "train", "candidates", "mapped"))(
     lambda w: A.learning_cost(w.train, E.candidates(w.train, w.classes), E.map_queries(w.train, w.classes))
 )
+
+
+# ---- cost of upkeep
+
+
+@query("update_cost")
+def _update_cost(w: Workbench) -> DataFrame:
+    """Rows that each update of the published run touches: posed queries read, and rows of (query, candidate class) counted; the bench has the seconds."""
+    size, shift, end = scaled(w, 6000, 1000, 13200)
+    size, shift = max(size, 60), max(shift, 10)
+    qlist, _, posed, _ = drift_table(w)
+    paths = qlist.select("qid", *[(F.size(f"p_{f}") + 1).alias(f"s_{f}") for f in C.FIELDS]).withColumn("n", F.expr(" * ".join(f"s_{f}" for f in C.FIELDS)))
+    rows = posed.join(paths.select("qid", "n"), "qid").select("seq", "qid", "n")
+    out = None
+    for at, to in stretches(size, shift, end):
+        for name, lo in (("regular", to - size), ("incremental", at), ("whole history", 0)):
+            part = rows.filter((F.col("seq") > lo) & (F.col("seq") <= to))
+            row = part.agg(F.count(F.lit(1)).alias("n_posed")).crossJoin(part.select("qid", "n").distinct().agg(F.sum("n").alias("n_candidates"))).select(F.lit(to).cast("long").alias("seq"), F.lit(name).alias("upkeep"), "n_posed", "n_candidates")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+# ---- learned hierarchies
+
+query("learned_tree_sizes")(lambda w: w.learned["trees"].groupBy("attr").agg(F.sum(F.col("is_leaf").cast("long")).alias("n_leaves"), F.count(F.lit(1)).alias("n_nodes"), F.max("depth").alias("depth")))
+query("learned_classes")(lambda w: w.learned["classes"].select("class_key", "k", "freq", F.round("expected", 9).alias("expected")))
+query("learned_mapping")(lambda w: w.learned["mapped"])
+query("learned_estimation_error")(lambda w: A.estimation_error(w.learned["estimated"], w.real, w.test).select(F.round("error", 4).alias("error"), "n_queries"))
+
+
+@query("learned_plans")
+def _learned_plans(w: Workbench) -> DataFrame:
+    """Planners over learned hierarchies: precision at 2, distinct answers of two calls, irrelevant first calls."""
+    truth, known = io.checkpointed(plan_of(w, "residual_true")), w.real.select("qid").distinct()
+    stats, out = nine(w.learned["estimated"]), None
+    for name, plan in (("random", S.random(w.test, w.n, 2)), ("coverage", S.by_coverage(stats, 2)), ("residual", S.by_residual(stats, w.n, 2))):
+        plan = io.checkpointed(plan.select("qid", "rank", "source_id"))
+        precision = A.precision(plan.join(known, "qid", "left_semi"), truth, 2).join(w.test.select("qid", "freq"), "qid").agg(F.round(F.sum(F.col("freq") * F.col("precision")) / F.sum("freq"), 5).alias("precision"))
+        answers = A.plan_answers(plan, w.exact).agg(F.round(F.avg("answers"), 4).alias("mean_answers"))
+        row = precision.crossJoin(answers).crossJoin(A.irrelevant_rate(plan, w.overlap).select(r6("irrelevant"))).select(F.lit(name).alias("planner"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("learned_grid")
+def _learned_grid(w: Workbench) -> DataFrame:
+    """Classes, statistics and error over learned hierarchies for both thresholds."""
+    out = None
+    for f in (0.0013, 0.0033):
+        state = w.learned_at(f)
+        mapped = io.checkpointed(E.map_queries(w.learned["test"], state["classes"]))
+        for m in (0.0, 0.1, 0.3):
+            kept = state["overlaps"].filter(O.passes(F.col("p"), m))
+            error = A.estimation_error(E.estimate_stats(mapped, kept, state["tightness"]), w.real, w.test).select(F.round("error", 4).alias("error"))
+            row = error.crossJoin(A.class_count(state["classes"])).crossJoin(A.stats_bytes(kept)).select(F.lit(f).alias("min_freq"), F.lit(m).alias("min_overlap"), "n_classes", "n_stats", "n_bytes", "error")
+            out = row if out is None else out.unionByName(row)
+    return out

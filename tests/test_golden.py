@@ -53,8 +53,11 @@ def test_distance_class_and_tightness(spark, stats):
     p = {r["mask"]: r["p"] for r in centres.collect()}
     assert p[4] == pytest.approx(0.759297, abs=1e-6) and p[2] == pytest.approx(0.500865, abs=1e-6) and p[7] == pytest.approx(0.000692, abs=1e-6)
     assert O.tightness(members, stats, centres).first()["tightness"] == pytest.approx(164.822029, abs=1e-4)
-    naive, levels = O.learn_naive(members, stats, 0.1), O.learn_levelwise(members, stats, 0.1)
-    assert as_dict(naive, "mask") == pytest.approx(as_dict(levels, "mask"))
+    exact = MK.exclusive_counts(spark.createDataFrame(COUNTS, "qid long, mask long, n long"), "qid")
+    for share in (0.0, 0.0006, 0.1, 0.6, 0.9):
+        naive, levels = O.learn_naive(members, stats, share), O.learn_levelwise(members, exact, share)
+        assert as_dict(naive, "mask") == pytest.approx(as_dict(levels, "mask"))
+    assert as_dict(O.stats_of_weights(O.exact_weights(members, exact)), "mask") == pytest.approx(as_dict(centres, "mask"))
 
 
 def test_greedy_plans(spark, stats):
@@ -166,6 +169,10 @@ def test_access_pruning_against_brute_force(spark):
     assert got == access
     rounds = C.prune_rounds(q, classes, E.map_queries, 0.05)
     assert all(r["p_map"] >= 0.05 or r["class_key"] == C.ROOT for r in rounds.collect())
+    by_mapping = C.prune_low_access(E.candidates(q, classes), q, 0.05, denominator="mappings").collect()
+    shares = {r["class_key"]: (r["accesses"], r["p_map"]) for r in by_mapping}
+    mapped = sum(n for n, _ in shares.values())
+    assert all(p == pytest.approx(n / mapped) for n, p in shares.values()) and all(p >= 0.05 for c, (_, p) in shares.items() if c != C.ROOT)
 
 
 def test_update_actions_and_children(spark):

@@ -26,7 +26,7 @@ def duck():
 
 
 def plain(rows):
-    show = lambda x: "" if x is None else f"{float(x):.6f}" if isinstance(x, int | float) and not isinstance(x, bool) else str(x)
+    show = lambda x: "" if x is None else f"{round(float(x), 6) + 0.0:.6f}" if isinstance(x, int | float) and not isinstance(x, bool) else str(x)
     return sorted(tuple(show(x) for x in r) for r in rows)
 
 
