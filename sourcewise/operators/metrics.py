@@ -84,8 +84,11 @@ def class_drift(old: DataFrame, new: DataFrame) -> DataFrame:
 
 def skew(queries: DataFrame, share: float = 0.1) -> DataFrame:
     """Share of posed queries taken by the most asked part of the distinct ones."""
-    ranked = queries.select("freq", "qid").withColumns({"r": F.row_number().over(Window.orderBy(F.col("freq").desc(), "qid")), "n": F.count(F.lit(1)).over(Window.partitionBy(F.lit(0)))})
-    return ranked.agg((F.sum(F.when(F.col("r") <= F.floor(F.col("n") * share), F.col("freq")).otherwise(0)) / F.sum("freq")).alias("top_share"), F.count(F.lit(1)).alias("n_distinct"), F.sum("freq").alias("n_posed"))
+    # queries of one frequency are alike, so counts by frequency are ranked and not the queries
+    by = queries.groupBy("freq").agg(F.count(F.lit(1)).alias("n"))
+    ranked = by.withColumns({"before": F.sum("n").over(Window.orderBy(F.col("freq").desc())) - F.col("n"), "all_": F.sum("n").over(Window.partitionBy(F.lit(0)))})
+    taken = F.greatest(F.least(F.floor(F.col("all_") * share) - F.col("before"), F.col("n")), F.lit(0))
+    return ranked.agg((F.sum(taken * F.col("freq")) / F.sum(F.col("n") * F.col("freq"))).alias("top_share"), F.sum("n").alias("n_distinct"), F.sum(F.col("n") * F.col("freq")).alias("n_posed"))
 
 
 def latency_summary(samples: DataFrame) -> DataFrame:

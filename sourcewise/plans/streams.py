@@ -32,10 +32,12 @@ def drained(w: Workbench, stream, mode: str):
 query("stream_latency_tumbling", "SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS start, event_type, round(sum(value), 4) AS sum_ms, count(*) AS n FROM events GROUP BY 1, 2")(
     lambda w: drained(w, T.latency_windows(T.files(w.spark, event_files(w), EVENTS)), "complete").select("start", "event_type", F.round("sum_ms", 4).alias("sum_ms"), "n")
 )
-query("stream_latency_sliding")(lambda w: drained(w, T.latency_windows(T.files(w.spark, event_files(w), EVENTS), "1 day", "12 hours"), "complete"))
+query("stream_latency_sliding", "SELECT CAST(start AS TIMESTAMP) AS start, event_type, round(sum(value), 4) AS sum_ms, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS start, event_type, value FROM events) GROUP BY 1, 2")(
+    lambda w: drained(w, T.latency_windows(T.files(w.spark, event_files(w), EVENTS), "1 day", "12 hours"), "complete").select("start", "event_type", F.round("sum_ms", 4).alias("sum_ms"), "n")
+)
 query("session_latency")(lambda w: drained(w, T.sessions(T.files(w.spark, event_files(w), EVENTS)), "append"))
 query("stream_dedup", "SELECT event_id, event_type FROM events")(lambda w: drained(w, T.without_repeats(T.files(w.spark, event_files(w), EVENTS)), "append").select("event_id", "event_type"))
-query("stream_answers_in_time")(lambda w: (lambda f: drained(w, T.answers_in_time(T.files(w.spark, f, EVENTS).filter("event_type = 'view'"), T.files(w.spark, f, EVENTS).filter("event_type = 'click'")), "append"))(event_files(w)))
+query("stream_answers_in_time", "SELECT a.event_id AS query_id, b.event_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE WHERE a.event_type = 'view' AND b.event_type = 'click'")(lambda w: (lambda f: drained(w, T.answers_in_time(T.files(w.spark, f, EVENTS).filter("event_type = 'view'"), T.files(w.spark, f, EVENTS).filter("event_type = 'click'")), "append").select("query_id", "event_id"))(event_files(w)))
 
 
 @query("stream_count_windows", "SELECT w AS window_id, count(*) AS n FROM (SELECT unnest(range((seq - 1) // 1000 - 5, (seq - 1) // 1000 + 1)) AS w FROM (SELECT row_number() OVER (ORDER BY o_orderdate, o_orderkey) AS seq FROM orders)) GROUP BY w")
@@ -58,3 +60,14 @@ def _counters(w: Workbench):
     folder = scratch(w, f"acc-{uuid.uuid4().hex}")
     io.write_any(w.table("lineitem").select(F.col("l_partkey").alias("title")).repartition(3), "parquet", folder)
     return drained(w, T.access_counters(T.files(w.spark, folder, "title BIGINT"), w.table("part").select(F.col("p_partkey").alias("title"), F.col("p_type").alias("class_key"))), "complete")
+
+
+@query("stream_upkeep", "SELECT (seq - 1) // s AS shift_id, count(*) AS n, CAST(sum(seq) AS BIGINT) AS seqs FROM (SELECT row_number() OVER (ORDER BY o_orderdate, o_orderkey) AS seq FROM orders), (SELECT count(*) AS total, greatest(count(*) // 15, 1) AS s FROM orders) WHERE (seq - 1) // s < total // s GROUP BY 1")
+def _upkeep(w: Workbench):
+    """Cycles of fifteenths of the log, whose files cut through shifts; each writes what it saw under its shift."""
+    folder, out = scratch(w, f"log-{uuid.uuid4().hex}"), scratch(w, f"cycles-{uuid.uuid4().hex}")
+    io.write_any(w.log.select("seq").repartitionByRange(4, "seq"), "parquet", folder)
+    shift = max(w.log.count() // 15, 1)
+    cycle = lambda rows, s: io.write_any(rows.agg(F.lit(s).cast("long").alias("shift_id"), F.count(F.lit(1)).alias("n"), F.sum("seq").alias("seqs")), "parquet", f"{out}/at={s}")
+    T.upkeep(T.files(w.spark, folder, "seq BIGINT"), shift, cycle, scratch(w, f"state-{uuid.uuid4().hex}"), scratch(w, f"cp-{uuid.uuid4().hex}")).awaitTermination()
+    return w.spark.read.parquet(out).select("shift_id", "n", "seqs")

@@ -72,24 +72,42 @@ def query_list_of(spark: SparkSession, folder: str) -> DataFrame:
     return spark.read.parquet(folder).groupBy("qid").agg(F.sum("freq").alias("freq"))
 
 
-def upkeep(log: DataFrame, shift: int, cycle: Callable[[DataFrame, int], None], checkpoint: str):
-    """Call `cycle` once for each complete shift, in order; rows of an unfinished shift wait in the next batch. Idempotent by shift id."""
-    done: set[int] = set()
-    waiting: list[DataFrame] = []
-
-    def each(batch: DataFrame, _: int) -> None:
-        rows = batch
-        for w in waiting:
-            rows = rows.unionByName(w)
-        waiting.clear()
-        rows = rows.withColumn("shift_id", F.floor((F.col("seq") - 1) / shift)).checkpoint()
-        sizes = {r[0]: r[1] for r in rows.groupBy("shift_id").count().collect()}
-        for s in sorted(sizes):
-            part = rows.filter(F.col("shift_id") == s)
-            if sizes[s] < shift:
-                waiting.append(part.drop("shift_id"))
-            elif s not in done:
-                cycle(part, s)
-                done.add(s)
+def _folder(spark: SparkSession, path: str):
+    hadoop = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return hadoop, hadoop.getFileSystem(spark._jsc.hadoopConfiguration())
+
+
+def written(spark: SparkSession, path: str) -> bool:
+    """Whether a table was written there to its end."""
+    at, files_ = _folder(spark, f"{path}/_SUCCESS")
+    return files_.exists(at)
+
+
+def finished(spark: SparkSession, state: str) -> int:
+    """Last shift whose cycle is marked as done, -1 if none is."""
+    at, files_ = _folder(spark, f"{state}/done")
+    names = [f.getPath().getName() for f in files_.listStatus(at)] if files_.exists(at) else []
+    return max((int(n) for n in names), default=-1)
+
+
+def upkeep(log: DataFrame, shift: int, cycle: Callable[[DataFrame, int], None], state: str, checkpoint: str):
+    """Call `cycle` for each complete shift, in order. All state is in files under `state`, so a restart goes on where the last run stopped.
+
+    Each batch's rows are written under its id with the shift they belong to, once, however often the batch is run; a row whose shift is done already counts as late
+    and joins the next one. A shift is complete when as many rows on time are there as it has places; its marker is written after its cycle, so a
+    cycle that broke off runs again and should write under its shift id."""
+
+    def each(batch: DataFrame, batch_id: int) -> None:
+        spark, last = batch.sparkSession, finished(batch.sparkSession, state)
+        own = F.floor((F.col("seq") - 1) / shift).cast("long")
+        if not written(spark, f"{state}/rows/batch={batch_id}"):
+            write_any(batch.withColumns({"late": own <= last, "shift_id": F.greatest(own, F.lit(last + 1))}), "parquet", f"{state}/rows/batch={batch_id}")
+        rows = spark.read.parquet(f"{state}/rows").filter(F.col("shift_id") > last)
+        here = {r["shift_id"]: r["n"] for r in rows.filter("not late").groupBy("shift_id").agg(F.count(F.lit(1)).alias("n")).collect()}  # open shifts only
+        while here.get(last + 1, 0) >= shift:
+            last += 1
+            cycle(rows.filter(F.col("shift_id") == last).drop("shift_id", "late", "batch"), last)
+            at, files_ = _folder(spark, f"{state}/done/{last}")
+            files_.create(at).close()
 
     return start(log, "foreachBatch", "append", checkpoint, each=each)

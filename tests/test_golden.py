@@ -234,3 +234,53 @@ def test_empty_inputs(spark):
     assert E.map_queries(q, C.frequent_naive(q, 0.1)).count() == 0
     assert S.by_residual(spark.createDataFrame([], "qid long, mask long, p double"), 3, 2).count() == 0
     assert pd.DataFrame(M.edges_of(q).collect()).empty
+
+
+def test_streaming_upkeep_survives_a_restart_and_takes_late_rows(spark, tmp_path):
+    import pytest as _pytest
+
+    from sourcewise.streaming import twins as T
+
+    seen, broken = {}, [True]
+
+    def cycle(rows, shift):
+        if shift == 1 and broken:
+            broken.clear()
+            raise RuntimeError("executor lost")
+        seen.setdefault(shift, []).append(sorted(r["seq"] for r in rows.collect()))
+
+    def feed(name, seqs):
+        spark.createDataFrame([(s,) for s in seqs], "seq long").coalesce(1).write.parquet(f"{tmp_path}/{name}")
+
+    def run():
+        stream = spark.readStream.schema("seq BIGINT").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+        T.upkeep(stream, 10, cycle, f"{tmp_path}/state", f"{tmp_path}/cp").awaitTermination()
+
+    feed("in/a", [*range(1, 8), 9, 10, 11, 12])
+    run()
+    assert seen == {}  # row 8 is missing
+    feed("in/b", [8, *range(13, 21)])
+    with _pytest.raises(Exception, match="executor lost"):
+        run()
+    run()
+    feed("in/c", [3, *range(21, 31)])  # a repeated late row joins the next shift
+    run()
+    assert seen == {0: [list(range(1, 11))], 1: [list(range(11, 21))], 2: [[3, *range(21, 31)]]}
+
+
+def test_learned_groups_are_bounded_and_paths_whole(spark):
+    from sourcewise.config import Config
+    from sourcewise.operators import learned as LT
+
+    rng = random.Random(4)
+    rows = [(i, None, f"v{i}", rng.choice(["A", "B", "C"]), None, None, 1, rng.randint(1, 5), 10) for i in range(60)]
+    q = spark.createDataFrame(rows, "qid long, title string, author string, venue string, year_lo int, year_hi int, pattern int, freq long, n_answers long")
+    stats = spark.createDataFrame([(i, m, round(rng.random(), 3)) for i in range(60) for m in (1, 2, 4)], "qid long, mask long, p double")
+    tree, paths = LT.trees_and_paths(q, stats, Config(group_above=20, most_values=12, radius=0.01))
+    got = {(r["attr"], r["value"]): r["path"] for r in paths.collect()}
+    assert set(got) == {("author", f"v{i}") for i in range(60)} | {("venue", x) for x in "ABC"}
+    leaves = {r["value"] for r in tree.filter("is_leaf and attr = 'author'").collect()}
+    assert len(leaves) <= 12 and all(p[-1]["node"] in leaves for (a, _), p in got.items() if a == "author")
+    assert all([x["depth"] for x in p] == list(range(1, len(p) + 1)) for p in got.values())
+    pathed = C.with_paths(q, paths)
+    assert C.frequent(pathed, 0.05).count() > 3 and E.map_queries(pathed, C.frequent(pathed, 0.05)).select("qid").distinct().count() == 60
