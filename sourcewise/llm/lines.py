@@ -224,13 +224,14 @@ def with_salted_ids(rows: DataFrame, table: DataFrame) -> DataFrame:
 
 def deduplicated(docs: DataFrame, limit: int = THRESHOLD, least: int = LEAST) -> DataFrame:
     """The documents without their repeated lines, and how many lines each lost; columns as they were plus n_removed_lines."""
-    gone = stash(removals(docs, limit, least), "line-removals")
+    gone = stash(removals(docs.select("doc_id", "text"), limit, least), "line-removals")
     gone = gone.select(F.col("doc").alias("gone_doc"), F.col("th").alias("gone_th"), F.col("places").alias("gone_places"))
-    joined = docs.withColumn("gone_hash", F.xxhash64("text")).join(gone, F.col("doc_id").eqNullSafe(F.col("gone_doc")) & (F.col("gone_hash") == F.col("gone_th")), "left")
+    rows = docs.select("doc_id", "text", F.xxhash64("text").alias("gone_hash"), F.struct(*docs.columns).alias("whole_row"))
+    joined = rows.join(gone, F.col("doc_id").eqNullSafe(F.col("gone_doc")) & (F.col("gone_hash") == F.col("gone_th")), "left")
     stays = lambda b: F.array_except(F.sequence(F.lit(0), F.size(b["ls"]) - 1), b["ps"])
     drops = bind(F.struct(F.split(F.col("text"), "\n").alias("ls"), F.col("gone_places").alias("ps")), lambda b: F.array_join(F.transform(stays(b), lambda i: F.get(b["ls"], i)), "\n"))
     text = F.when(F.col("gone_places").isNull(), F.col("text")).otherwise(drops)
-    return joined.select(*[text.alias("text") if c == "text" else docs[c] for c in docs.columns], F.coalesce(F.size("gone_places"), F.lit(0)).alias("n_removed_lines"))
+    return joined.select(*[text.alias("text") if c == "text" else F.col(f"whole_row.{c}").alias(c) for c in docs.columns], F.coalesce(F.size("gone_places"), F.lit(0)).alias("n_removed_lines"))
 
 
 def digest(docs: DataFrame) -> DataFrame:

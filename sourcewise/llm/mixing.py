@@ -109,10 +109,9 @@ def mix(docs: DataFrame, **options) -> DataFrame:
 
 def mixed_rows(docs: DataFrame, seed=20, **options) -> DataFrame:
     """The documents themselves, each repeated as often as the mix takes it, with their columns as they were."""
-    _, plan = repetition_plan(docs, seed=seed, **options)
-    plan = plan.select(*[F.col(c).alias(f"mixplan_{c}") for c in plan.columns])
-    joined = docs.join(plan, F.col("source").eqNullSafe(F.col("mixplan_source")))
-    h, d = order_hash(F.col("doc_id"), seed), F.col("doc_id")
-    more = (h < F.col("mixplan_floor_h")) | (h < F.col("mixplan_cut_h")) | ((h == F.col("mixplan_cut_h")) & (d <= F.col("mixplan_cut_id")))
-    times = F.col("mixplan_whole") + F.when(F.coalesce(more, F.lit(False)), 1).otherwise(0)
-    return joined.withColumn("mixplan_copy", F.explode(F.array_repeat(F.lit(0), times.cast("int")))).select(*[docs[c] for c in docs.columns])
+    _, plan = repetition_plan(docs.select("doc_id", "text", "source"), seed=seed, **options)
+    plan = plan.withColumnRenamed("source", "p_source")
+    rows = docs.select("doc_id", "source", F.struct(*docs.columns).alias("whole_row"))
+    times = repeats(order_hash(F.col("doc_id"), seed), F.col("doc_id"))
+    joined = rows.join(plan, F.col("source").eqNullSafe(F.col("p_source")))
+    return joined.select("whole_row", F.explode(F.array_repeat(F.lit(0), times.cast("int")))).select("whole_row.*")

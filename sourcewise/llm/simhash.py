@@ -237,14 +237,8 @@ def digest(docs: DataFrame) -> DataFrame:
 
 def deduplicated(docs: DataFrame) -> DataFrame:
     """One row of each component stays: that with the smallest doc_id, the first by its text where ids repeat or all are null."""
-    found = linked(docs)
+    found = linked(docs.select("doc_id", "text"))
     stays = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("stay_id"), F.col("th").alias("stay_th"), F.col("root").alias("stay_root")).distinct()
-    rows = docs.withColumn("stay_hash", F.xxhash64("text"))
+    rows = docs.select("doc_id", "text", F.xxhash64("text").alias("stay_hash"), F.struct(*docs.columns).alias("whole_row"))
     kept = rows.join(stays, rows["doc_id"].eqNullSafe(stays["stay_id"]) & (rows["stay_hash"] == stays["stay_th"]))
-    return one_row_each(kept.select("stay_root", *docs.columns), docs.columns)
-
-
-def one_row_each(rows: DataFrame, columns: list[str]) -> DataFrame:
-    """Of the rows of a component, the first by its text, with one aggregate on the root."""
-    packed = rows.groupBy("stay_root").agg(F.min(F.struct(*[F.col(c) for c in ("text", *[c for c in columns if c != "text"])])).alias("r"))
-    return packed.select(*[F.col(f"r.{c}").alias(c) for c in columns])
+    return kept.groupBy("stay_root").agg(F.min(F.struct("text", "whole_row")).alias("r")).select("r.whole_row.*")

@@ -385,3 +385,26 @@ def test_hostile_pages_cost_linear_time(field, piece):
     began = time.perf_counter()
     pages.main_text(piece * (1_000_000 // len(piece)), field)
     assert time.perf_counter() - began < 30
+
+
+def test_pipeline_stages_on_hard_cases(spark):
+    import corpus_pipeline as cp
+
+    rng = random.Random(12)
+    clash = ["key", "n", "salt", "first", "line", "th", "gone_doc", "stay_root", "mixplan_copy", "whole_row", "kept", "f_lang"]
+    good = [" ".join(words_of(rng, 40)) + "\n" + " ".join(words_of(rng, 12)) for _ in range(12)]
+    texts = [*good, None, "", " \n ", "x", good[0], good[1] + " more", "w" * 50_000, " ".join(words_of(rng, 9000)), good[2]]
+    rows = [(None if i % 9 == 8 else i, t, ["en", None][i % 2], ["a", "b", None][i % 3], len(t or ""), *[i] * len(clash)) for i, t in enumerate(texts)]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{c} int" for c in clash)
+    docs = spark.createDataFrame([*rows, rows[3], rows[3]], schema).repartition(3)
+    for table in (docs, docs.filter("doc_id < 0")):
+        columns, size = table.columns, [table.count()]
+        for name, stage in cp.STAGES[:-1]:
+            table = spark.createDataFrame(stage(spark, table, "").collect(), docs.schema)
+            size.append(table.count())
+            assert table.columns == columns, name
+        packed = cp.STAGES[-1][1](spark, table, "")
+        assert packed.count() >= size[-1] and size[1] <= size[0] and size[2] == size[1] and size[3] <= size[2]
+        if size[0]:
+            left = {r["text"] for r in table.collect()}
+            assert len([g for g in good if any(x and g.split("\n")[0] in x for x in left)]) >= 10
