@@ -15,6 +15,9 @@ WORD_REGEX = r"[^\x20\x09-\x0D]+"
 SPACE_REGEX = r"[\x20\x09-\x0D]+"
 SPACES = " \t\n\x0b\x0c\r"
 
+#: Stands for a null id where Python reads it: a column with nulls would reach pandas as floats, which hold 53 bits only.
+NO_ID = -(1 << 63)
+
 _own_dir: str | None = None
 
 
@@ -55,3 +58,11 @@ def bind(value: Column, body) -> Column:
 
 def word_count(text: Column) -> Column:
     return F.when(text.isNull(), F.lit(0)).otherwise(F.regexp_count(text, F.lit(WORD_REGEX))).cast("long")
+
+
+def whole_id(doc_id: str) -> Column:
+    return F.coalesce(F.col(doc_id).cast("long"), F.lit(NO_ID))
+
+
+def null_again(df: DataFrame) -> DataFrame:
+    return df.withColumn("doc_id", F.nullif(F.col("doc_id"), F.lit(NO_ID)))

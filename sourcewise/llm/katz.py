@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stash
+from .common import NO_ID, null_again, stash, whole_id
 
 BLOCK = 1_500_000
 CUTOFF = 5
@@ -103,7 +103,7 @@ def _blocks(parts: int):
             tokens, local = np.unique(np.concatenate(hashes), return_inverse=True)
             training = np.repeat(np.array([not held_out(d) for d in ids]), sizes)
             counts = np.bincount(local[training], minlength=len(tokens)).astype(np.uint32)
-            known = np.array([np.iinfo(np.int64).min if d is None or d is pd.NA else int(d) for d in ids], np.int64)
+            known = np.array([NO_ID if d is None else d for d in ids], np.int64)
             rows = [(number, -1, pack(known), pack(np.array(sizes, np.uint32)), pack(local.astype(np.uint32)), None, None)]
             part = (spread(tokens) % np.uint64(parts)).astype(np.int64)
             for p in np.unique(part):
@@ -118,7 +118,7 @@ def _blocks(parts: int):
                 h = np.empty(len(ws) + 1, np.uint64)
                 h[:-1] = np.fromiter(map(_memo.__getitem__, ws), np.uint64, len(ws))
                 h[-1] = END
-                ids.append(d)
+                ids.append(None if d == NO_ID else int(d))
                 hashes.append(h)
                 sizes.append(len(h))
                 held += len(h)
@@ -357,9 +357,9 @@ def _score(offsets: list[int], unigrams: Unigrams, pair_rates: list[int], parts:
         base = np.log10((token_counts.astype(float) + 0.1) / (unigrams.total + 0.1 * (unigrams.known + 1)))
         sums = lambda x: np.add.reduceat(x, starts)
         none = np.iinfo(np.int64).min
-        ids = [None if x == none else x for x in docs.tolist()]
+        ids = docs.tolist()
         return [
-            (i, held_out(i), int(n), int(k), unigrams.total, float(b), float(s))
+            (i, held_out(None if i == none else i), int(n), int(k), unigrams.total, float(b), float(s))
             for i, n, k, b, s in zip(ids, sizes, sums((token_counts > 0).astype(np.int64)), sums(base), sums(logs), strict=True)
         ]
 
@@ -394,7 +394,7 @@ def _as_common(df: DataFrame, kind: int) -> DataFrame:
 def score(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
     """Per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score."""
     parts = max(1, -(-docs.count() // DOCS_PER_PART))
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    rows = docs.select(whole_id(doc_id).alias("doc_id"), F.col(text).alias("text"))
     blocks = stash(rows.mapInPandas(_blocks(parts), BLOCKS), "katz-blocks")
     heads, requests = blocks.filter("part < 0").select("block", "part", "docs", "sizes", "tokens"), blocks.filter("part >= 0").select("block", "part", "words", "counts")
     answers = stash(requests.repartition(parts, "part").sortWithinPartitions("part").mapInPandas(_by_part(_word_table, WORDS), WORDS), "katz-words")
@@ -412,4 +412,5 @@ def score(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
     seen = stash(pairs.repartition(parts, "part").sortWithinPartitions("part").mapInPandas(_by_part(_pair_table(unigrams), SEEN), SEEN), "katz-pairs")
     rates = [sum(x) for x in zip(*[r["rates"] for r in seen.filter("rates is not null").select("rates").collect()], strict=True)] or [0] * (CUTOFF + 3)
     everything = state.unionByName(_as_common(seen.select("block", "part", "counts", "first", "followers", "mass"), 3))
-    return everything.repartition("block").sortWithinPartitions("block", "kind").mapInPandas(_by_block(_score(offsets, unigrams, rates, parts, salted_heads(seen), SALTED), SCORES), SCORES)
+    scored = everything.repartition("block").sortWithinPartitions("block", "kind").mapInPandas(_by_block(_score(offsets, unigrams, rates, parts, salted_heads(seen), SALTED), SCORES), SCORES)
+    return null_again(scored)

@@ -30,7 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import stash
+from .common import null_again, stash, whole_id
 
 CONTEXT = 4096
 END_ID = 1
@@ -148,8 +148,8 @@ def pieces(docs: DataFrame, path: str | None = None, context: int = CONTEXT, doc
                     out.append((d, n, at // 4, len(part) // 4, zlib.crc32(part)))
             yield pd.DataFrame(out, columns=["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return rows.mapInPandas(cut, "doc_id long, piece int, start long, length long, ids_crc32 long")
+    rows = docs.select(whole_id(doc_id).alias("doc_id"), F.col(text).alias("text"))
+    return null_again(rows.mapInPandas(cut, "doc_id long, piece int, start long, length long, ids_crc32 long"))
 
 
 def knapsack(price: np.ndarray, capacity: int) -> list[int]:

@@ -26,6 +26,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import NO_ID, whole_id
+
 TEMPLATES = 300
 DEPTH = 24
 #: Fixed lists of HTML element names and of words common in class and id values.
@@ -283,5 +285,6 @@ def extract(pages: DataFrame, field: ChainField | None = None, page_id="page_id"
             texts = [main_text(x, field) for x in b["html"]]
             yield pd.DataFrame({"page_id": b["page_id"].array, "url": b["url"].array, "text": texts, "n_chars": [len(t) for t in texts]})
 
-    rows = pages.select(F.col(page_id).cast("long").alias("page_id"), F.col(url).cast("string").alias("url"), F.col(html_col).alias("html"))
-    return rows.mapInPandas(run, "page_id long, url string, text string, n_chars long")
+    rows = pages.select(whole_id(page_id).alias("page_id"), F.col(url).cast("string").alias("url"), F.col(html_col).alias("html"))
+    found = rows.mapInPandas(run, "page_id long, url string, text string, n_chars long")
+    return found.withColumn("page_id", F.nullif(F.col("page_id"), F.lit(NO_ID)))

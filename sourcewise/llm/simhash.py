@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stash
+from .common import null_again, stash, whole_id
 
 BLOCK = 16
 REACH = 3
@@ -60,7 +60,8 @@ def _fingerprints(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 def fingerprints(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
     """doc_id, th (hash of the text), fp of every row."""
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("th")).mapInPandas(_fingerprints, "doc_id long, th long, fp long")
+    rows = docs.select(whole_id(doc_id).alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("th"))
+    return null_again(rows.mapInPandas(_fingerprints, "doc_id long, th long, fp long"))
 
 
 def _remainders(v: np.ndarray) -> np.ndarray:

@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stash
+from .common import NO_ID, null_again, stash, whole_id
 
 WINDOW = 50
 ANCHOR = 25
@@ -107,7 +107,7 @@ def _anchors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         docs, anchors, contexts, others = [], [], [], []
         for d, t in zip(b["doc_id"].array, b["text"], strict=True):
             ws = split(t)
-            if len(ws) >= WINDOW and not pd.isna(d):
+            if len(ws) >= WINDOW and d != NO_ID:
                 m = Marked(ws)
                 docs.append(np.full(len(m.at), d, np.int64))
                 anchors.append(m.anchor)
@@ -285,10 +285,10 @@ def marks(docs: DataFrame) -> DataFrame:
 
 def deduplicated(docs: DataFrame, doc_id="doc_id", text="text") -> DataFrame:
     """Per document: doc_id, n_words, n_removed and kept, the words that stay joined by one space (UTF-8 bytes)."""
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    rows = docs.select(whole_id(doc_id).alias("doc_id"), F.col(text).alias("text"))
     found = marks(rows).groupBy("doc").agg(F.collect_list(F.struct("anchor", "context", "other", "mask")).alias("marks"))
     joined = with_texts(rows, found, "left").select("doc_id", "text", "marks")
-    return joined.mapInPandas(_kept, "doc_id long, n_words long, n_removed long, kept binary")
+    return null_again(joined.mapInPandas(_kept, "doc_id long, n_words long, n_removed long, kept binary"))
 
 
 def digest(docs: DataFrame) -> DataFrame:

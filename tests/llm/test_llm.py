@@ -274,6 +274,14 @@ def test_simhash(docs, spark):
     assert kept.columns == docs.columns and kept.count() == len({r["component_id"] for r in simhash.digest(docs).collect()})
 
 
+def test_katz_of_repeated_rows_and_null_ids(spark):
+    rows = [(1, "a b a c"), (1, "a b a c"), (None, "a b"), (2, None), (3, "")]
+    got = sorted(((r["doc_id"], r["held_out"], r["n_tokens"], r["train_tokens"], r["score"]) for r in katz.score(spark.createDataFrame([(i, t, 0) for i, t in rows], "doc_id long, text string, block int")).collect()), key=str)
+    n = sum(len((t or "").split()) + 1 for i, t in rows if not katz.held_out(i))
+    assert len(got) == 5 and all(r[3] == n and r[1] == katz.held_out(r[0]) and r[4] < 0 for r in got)
+    assert len({r[1:] for r in got if r[0] == 1}) == 1 and len({r[2:] for r in got if r[0] in (2, 3)}) == 1
+
+
 def test_katz(docs):
     got = by_id(katz.score(docs.filter("doc_id is not null").dropDuplicates(["doc_id"])))
     tokens = {i: [*(t or "").encode().lower().split(), 0] for i, t in enumerate(texts())}

@@ -408,3 +408,12 @@ def test_pipeline_stages_on_hard_cases(spark):
         if size[0]:
             left = {r["text"] for r in table.collect()}
             assert len([g for g in good if any(x and g.split("\n")[0] in x for x in left)]) >= 10
+
+
+def test_great_ids_beside_null_ids_stay_whole(spark):
+    from sourcewise.llm import katz
+
+    ids = [(1 << 53) + 1, (1 << 62) + 3, -5, None]
+    table = spark.createDataFrame([(i, f"text number {n} " * 20) for n, i in enumerate(ids)], "doc_id long, text string").coalesce(1)
+    for found in (katz.score(table), simhash.digest(table), packing.pack(table), substrings.digest(table)):
+        assert {r["doc_id"] for r in found.collect()} == set(ids)
