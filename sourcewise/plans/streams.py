@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 
 from pyspark.sql import functions as F
@@ -15,11 +16,26 @@ from .workloads import query
 EVENTS = "event_id BIGINT, ts TIMESTAMP_NTZ, user_id BIGINT, event_type STRING, value DOUBLE, props STRING"
 
 
-def event_files(w: Workbench, days: int = 10) -> str:
-    """The events as files of some days each, in time order."""
+
+def in_order(w: Workbench, folder: str) -> str:
+    """A folder whose part files a stream reads by number: one second is put between their times, by which file sources order them."""
+    at, store = T._folder(w.spark, folder)
+    parts = sorted(str(f.getPath()) for f in store.listStatus(at) if f.getPath().getName().startswith("part-"))
+    newest = int(time.time() * 1000)
+    path = w.spark._jvm.org.apache.hadoop.fs.Path
+    for i, part in enumerate(parts):
+        store.setTimes(path(part), newest - (len(parts) - i) * 1000, -1)
+    times = [store.getFileStatus(path(part)).getModificationTime() for part in parts]
+    if any(a >= b for a, b in zip(times, times[1:], strict=False)):
+        raise ValueError(f"the store of {folder} keeps no times of files, so a stream may read them out of order and drop rows as late")
+    return folder
+
+
+def event_files(w: Workbench) -> str:
+    """The events as files of some days each, which streams read in time order: a later file read first would make the rows of an earlier one late."""
     folder = scratch(w, f"events-{uuid.uuid4().hex}")
     io.write_any(w.table("events").repartitionByRange(3, "ts").sortWithinPartitions("ts"), "parquet", folder)
-    return folder
+    return in_order(w, folder)
 
 
 def drained(w: Workbench, stream, mode: str):

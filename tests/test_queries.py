@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import os
+from pathlib import Path
+
 import duckdb
 import pytest
 
 import __spark_entry__ as entry
 from sourcewise import registry
-from sourcewise.plans import workloads
+from sourcewise.plans import streams, workloads
 
 DIR = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -64,3 +67,23 @@ def test_window_error_measures_each_fifth_of_a_shift(spark, monkeypatch):
     w = type("W", (), {"spark": spark})()
     rows = workloads._window_error(w).collect()
     assert sorted({r["seq"] for r in rows}) == list(range(60, 132, 2)) and len(rows) == 3 * 36 and {r["error"] for r in rows} == {0.5}
+
+
+def by_time(folder: str) -> list[str]:
+    """Part files of a local folder in the order of their times."""
+    at = Path(folder.removeprefix("file://"))
+    return [str(p) for p in sorted(at.glob("part-*"), key=lambda p: p.stat().st_mtime_ns)]
+
+
+def test_streams_read_event_files_in_time_order_whatever_order_they_were_written_in(spark, monkeypatch):
+    def backwards(df, fmt, folder, write=streams.io.write_any):
+        write(df, fmt, folder)
+        for i, part in enumerate(sorted(Path(folder.removeprefix("file://")).glob("part-*"), reverse=True)):
+            os.utime(part, (1_700_000_000 + i, 1_700_000_000 + i))
+
+    monkeypatch.setattr(streams.io, "write_any", backwards)
+    folders = []
+    monkeypatch.setattr(streams, "event_files", lambda w, make=streams.event_files: folders.append(make(w)) or folders[-1])
+    assert registry.QUERIES["stream_dedup"](spark, DIR).count() == 1000
+    spans = [spark.read.parquet(p).selectExpr("min(ts)", "max(ts)").first() for p in by_time(folders[0])]
+    assert len(spans) == 3 and all(a[1] < b[0] for a, b in zip(spans, spans[1:], strict=False))
