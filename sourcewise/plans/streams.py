@@ -16,7 +16,6 @@ from .workloads import query
 EVENTS = "event_id BIGINT, ts TIMESTAMP_NTZ, user_id BIGINT, event_type STRING, value DOUBLE, props STRING"
 
 
-
 def in_order(w: Workbench, folder: str) -> str:
     """A folder whose part files a stream reads by number: one second is put between their times, by which file sources order them."""
     at, store = T._folder(w.spark, folder)
@@ -39,7 +38,12 @@ def event_files(w: Workbench) -> str:
 
 
 def drained(w: Workbench, stream, mode: str):
+    """What a stream has given at its end. Appended rows go to files; complete results, which are small, to the driver's memory."""
     name = f"sourcewise_{uuid.uuid4().hex}"
+    if mode == "append":
+        out = scratch(w, f"out-{name}")
+        T.start(stream, "parquet", mode, scratch(w, name), path=out).awaitTermination()
+        return w.spark.read.schema(stream.schema).parquet(out)
     run = T.start(stream, "memory", mode, scratch(w, name), name=name)
     run.awaitTermination()
     return w.spark.table(name)

@@ -87,3 +87,10 @@ def test_streams_read_event_files_in_time_order_whatever_order_they_were_written
     assert registry.QUERIES["stream_dedup"](spark, DIR).count() == 1000
     spans = [spark.read.parquet(p).selectExpr("min(ts)", "max(ts)").first() for p in by_time(folders[0])]
     assert len(spans) == 3 and all(a[1] < b[0] for a, b in zip(spans, spans[1:], strict=False))
+
+
+def test_appended_rows_of_a_stream_go_to_files_and_not_to_the_driver(spark, monkeypatch):
+    sinks = []
+    monkeypatch.setattr(streams.T, "start", lambda stream, sink, *a, start=streams.T.start, **b: sinks.append(sink) or start(stream, sink, *a, **b))
+    assert registry.QUERIES["stream_dedup"](spark, DIR).count() == 1000
+    assert sinks == ["parquet"]
