@@ -16,6 +16,10 @@ from .workloads import query
 EVENTS = "event_id BIGINT, ts TIMESTAMP_NTZ, user_id BIGINT, event_type STRING, value DOUBLE, props STRING"
 
 
+#: Events in a file, about; a stream holds a file's rows beside those its watermark keeps open.
+FILE_ROWS = 1_000_000
+
+
 def in_order(w: Workbench, folder: str) -> str:
     """A folder whose part files a stream reads by number: one second is put between their times, by which file sources order them."""
     at, store = T._folder(w.spark, folder)
@@ -31,9 +35,10 @@ def in_order(w: Workbench, folder: str) -> str:
 
 
 def event_files(w: Workbench) -> str:
-    """The events as files of some days each, which streams read in time order: a later file read first would make the rows of an earlier one late."""
+    """The events as files of some days or less each, which streams read in time order: a later file read first would make the rows of an earlier one late."""
+    events = w.table("events")
     folder = scratch(w, f"events-{uuid.uuid4().hex}")
-    io.write_any(w.table("events").repartitionByRange(3, "ts").sortWithinPartitions("ts"), "parquet", folder)
+    io.write_any(events.repartitionByRange(max(3, -(-events.count() // FILE_ROWS)), "ts").sortWithinPartitions("ts"), "parquet", folder)
     return in_order(w, folder)
 
 

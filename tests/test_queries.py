@@ -94,3 +94,12 @@ def test_appended_rows_of_a_stream_go_to_files_and_not_to_the_driver(spark, monk
     monkeypatch.setattr(streams.T, "start", lambda stream, sink, *a, start=streams.T.start, **b: sinks.append(sink) or start(stream, sink, *a, **b))
     assert registry.QUERIES["stream_dedup"](spark, DIR).count() == 1000
     assert sinks == ["parquet"]
+
+
+def test_event_files_stay_bounded_as_events_grow(spark, monkeypatch):
+    monkeypatch.setattr(streams, "FILE_ROWS", 100)
+    folder = streams.event_files(workloads.bench(spark, DIR))
+    counts = [spark.read.parquet(p).count() for p in by_time(folder)]
+    assert sum(counts) == 1000 and len(counts) >= 9 and max(counts) < 250
+    spans = [spark.read.parquet(p).selectExpr("min(ts)", "max(ts)").first() for p in by_time(folder)]
+    assert all(a[1] < b[0] for a, b in zip(spans, spans[1:], strict=False))
