@@ -195,33 +195,110 @@ def paths(tree: DataFrame) -> DataFrame:
     return grouped.select("attr", "value", F.transform("ns", lambda x: F.struct(x["node"].alias("node"), x["depth"].alias("depth"))).alias("path"))
 
 
+#: Values of an attribute compared with as many others in one task.
+BLOCK = 1000
+#: Values of an attribute up to which one task does all rounds left.
+IN_TASK = 2000
+
+
+def _matrix(pdf: pd.DataFrame, cols: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted names of rows (node, p), their vectors, and 1 where a vector has the column."""
+    names, rows = np.unique(pdf["node"].to_numpy(object), return_inverse=True)
+    m, has = np.zeros((len(names), width)), np.zeros((len(names), width), np.float32)
+    m[rows, cols], has[rows, cols] = pdf["p"], 1
+    return names, m, has
+
+
+def _apart(x: np.ndarray, in_x: np.ndarray, y: np.ndarray, in_y: np.ndarray) -> np.ndarray:
+    """Distances of vectors; those that share no set are infinitely far."""
+    d = np.sqrt(np.maximum((x**2).sum(axis=1)[:, None] + (y**2).sum(axis=1)[None, :] - 2 * x @ y.T, 0)).round(12)
+    d[in_x @ in_y.T == 0] = np.inf
+    return d
+
+
+def _rounds_in_task(pdf: pd.DataFrame, rounds: int) -> pd.DataFrame:
+    """The rounds from `start` on of one attribute, rows (attr, node, weight, mask, p, start)."""
+    masks, at = np.unique(pdf["mask"], return_inverse=True)
+    names, x, has = _matrix(pdf, at, len(masks))
+    w = pdf.drop_duplicates("node").set_index("node")["weight"].loc[list(names)].to_numpy(float)
+    out = []
+    for r in range(int(pdf["start"].iloc[0]), rounds):
+        d = _apart(x, has, x, has)
+        np.fill_diagonal(d, np.inf)
+        near = d.argmin(axis=1)
+        pairs = [(i, int(j)) for i, j in enumerate(near) if i < j and near[j] == i and np.isfinite(d[i, j])]
+        if not pairs:
+            break
+        a, b = np.array(pairs).T
+        parents = np.array([f"#{r}/{n}" for n in names[a]], object)
+        out += [(names[i], parent, r) for pair, parent in zip(pairs, parents, strict=True) for i in pair]
+        stay = np.setdiff1d(np.arange(len(names)), np.concatenate([a, b]))
+        x = np.vstack([x[stay], (x[a] * w[a, None] + x[b] * w[b, None]) / (w[a] + w[b])[:, None]])
+        has = np.vstack([has[stay], np.maximum(has[a], has[b])])
+        w = np.concatenate([w[stay], w[a] + w[b]])
+        names = np.concatenate([names[stay], parents])
+        order = np.argsort(names)
+        names, x, has, w = names[order], x[order], has[order], w[order]
+    return pd.DataFrame(out, columns=["node", "parent", "round"]).assign(attr=pdf["attr"].iloc[0])
+
+
+def nearest(vectors: DataFrame) -> DataFrame:
+    """(attr, a, b): the nearest other value, ties to the smallest, among those that share a set with it, from rows (attr, node, mask, p).
+
+    Values are dealt to blocks by hash, and a task compares two blocks by one matrix product, so no row is formed for a pair of values."""
+
+    def compare(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        if not len(left) or not len(right):
+            return pd.DataFrame(columns=["attr", "a", "d", "b"])
+        masks, at = np.unique(np.concatenate([left["mask"], right["mask"]]), return_inverse=True)
+        a, x, in_x = _matrix(left, at[: len(left)], len(masks))
+        b, y, in_y = _matrix(right, at[len(left) :], len(masks))
+        d = _apart(x, in_x, y, in_y)
+        d[a[:, None] == b[None, :]] = np.inf
+        best = d.argmin(axis=1)
+        found = np.isfinite(d[np.arange(len(a)), best])
+        return pd.DataFrame({"attr": left["attr"].iloc[0], "a": a, "d": d[np.arange(len(a)), best], "b": b[best]})[found]
+
+    blocks = vectors.groupBy("attr").agg(F.ceil(F.count_distinct("node") / BLOCK).cast("int").alias("blocks"))
+    dealt = vectors.join(F.broadcast(blocks), "attr").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    sides = [dealt.withColumn("met", other).select(F.col("attr").alias("attr"), F.col(i).alias("i"), F.col(j).alias("j"), *[F.col(c).alias(c) for c in ("node", "mask", "p")]).groupBy("attr", "i", "j") for i, j in (("own", "met"), ("met", "own"))]
+    found = sides[0].cogroup(sides[1]).applyInPandas(compare, "attr string, a string, d double, b string")
+    return found.groupBy("attr", "a").agg(F.min(F.struct("d", "b")).alias("m")).select("attr", "a", F.col("m.b").alias("b"))
+
+
 def agglomerate_rounds(vectors: DataFrame, rounds: int = 20) -> DataFrame:
     """Variant for scale: every round joins all pairs of values that are each other's nearest (attr, node, parent, round).
+    Attributes of up to `IN_TASK` values left do their other rounds in one task each.
 
     Centroid linkage is not reducible, so the tree may differ from the sequential one; each round at least one pair joins."""
     from ..sources.io import checkpointed
 
     now = checkpointed(vectors.select("attr", F.col("value").alias("node"), F.col("weight").cast("double").alias("weight"), "mask", "p"))
-    out = None
+    links = "attr string, node string, parent string, round int"
+    parts = []
     for r in range(rounds):
-        ids = now.select(F.concat_ws("\x01", "attr", "node").alias("id"), "attr", "mask", "p")
-        pairs = ids.select("attr", F.col("id").alias("a"), "mask", F.col("p").alias("ap")).join(ids.select(F.col("attr"), F.col("id").alias("b"), "mask", F.col("p").alias("bp")), ["attr", "mask"]).filter("a != b").groupBy("a", "b").agg(F.sum(F.col("ap") * F.col("bp")).alias("dot"))
-        norm = ids.groupBy("id").agg(F.sum(F.col("p") * F.col("p")).alias("nn"))
-        d = pairs.join(norm.withColumnRenamed("id", "a").withColumnRenamed("nn", "na"), "a").join(norm.withColumnRenamed("id", "b").withColumnRenamed("nn", "nb"), "b").withColumn("d", F.round(F.sqrt(F.greatest(F.col("na") + F.col("nb") - 2 * F.col("dot"), F.lit(0.0))), 12))
-        least = d.groupBy("a").agg(F.min(F.struct("d", "b")).alias("m")).select("a", F.col("m.b").alias("b"))
-        mutual = checkpointed(least.join(least.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"]).filter("a < b"))
-        if mutual.isEmpty():
+        left = {x["attr"]: x["n"] for x in now.groupBy("attr").agg(F.count_distinct("node").alias("n")).collect()}
+        small = [attr for attr, n in left.items() if n <= IN_TASK]
+        if small:
+            parts.append(now.filter(F.col("attr").isin(small)).withColumn("start", F.lit(r)).groupBy("attr").applyInPandas(lambda pdf: _rounds_in_task(pdf, rounds), links))
+        if len(small) == len(left):
+            break
+        now = now.filter(~F.col("attr").isin(small))
+        least = checkpointed(nearest(now))
+        mutual = least.join(least.select("attr", F.col("b").alias("a"), F.col("a").alias("b")), ["attr", "a", "b"]).filter("a < b")
+        parent = F.concat(F.lit(f"#{r}/"), "a").alias("parent")
+        moved = checkpointed(mutual.select("attr", F.explode(F.array("a", "b")).alias("node"), parent))
+        if moved.isEmpty():
             break
-        parent = F.concat(F.lit(f"#{r}/"), F.split("a", "\x01")[1])
-        moved = mutual.select(F.col("a").alias("id"), parent.alias("parent")).unionByName(mutual.select(F.col("b").alias("id"), parent.alias("parent")))
-        tagged = now.withColumn("id", F.concat_ws("\x01", "attr", "node")).join(moved, "id", "left")
-        links = tagged.filter("parent is not null").select("attr", "node", "parent", F.lit(r).alias("round")).distinct()
-        out = links if out is None else out.unionByName(links)
-        label = F.coalesce("parent", "node")
-        weight = tagged.select("attr", label.alias("n"), "node", "weight").distinct().groupBy("attr", "n").agg(F.sum("weight").alias("weight"))
-        sums = tagged.groupBy("attr", label.alias("n"), "mask").agg(F.sum(F.col("weight") * F.col("p")).alias("s"))
+        parts.append(moved.select("attr", "node", "parent", F.lit(r).alias("round")))
+        tagged = now.join(moved, ["attr", "node"], "left").withColumn("n", F.coalesce("parent", "node"))
+        weight = tagged.select("attr", "n", "node", "weight").distinct().groupBy("attr", "n").agg(F.sum("weight").alias("weight"))
+        sums = tagged.groupBy("attr", "n", "mask").agg(F.sum(F.col("weight") * F.col("p")).alias("s"))
         now = checkpointed(sums.join(weight, ["attr", "n"]).select("attr", F.col("n").alias("node"), "weight", "mask", (F.col("s") / F.col("weight")).alias("p")))
-        out = checkpointed(out)
+    out = parts[0] if parts else now.sparkSession.createDataFrame([], links)
+    for x in parts[1:]:
+        out = out.unionByName(x)
     return out
 
 

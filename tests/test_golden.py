@@ -284,3 +284,26 @@ def test_learned_groups_are_bounded_and_paths_whole(spark):
     assert all([x["depth"] for x in p] == list(range(1, len(p) + 1)) for p in got.values())
     pathed = C.with_paths(q, paths)
     assert C.frequent(pathed, 0.05).count() > 3 and E.map_queries(pathed, C.frequent(pathed, 0.05)).select("qid").distinct().count() == 60
+
+
+@pytest.mark.parametrize("in_task", [1000, 5, 0])
+def test_rounds_of_nearest_pairs_in_blocks_and_in_one_task(spark, monkeypatch, in_task):
+    rng = random.Random(5)
+    rows = [("author", f"v{i}", w, m, rng.random()) for i in range(14) for w in [rng.randint(1, 9)] for m in rng.sample(range(1, 8), 3)]
+    rows += [("venue", "x", 1, 1, 0.5), ("venue", "y", 1, 2, 0.5)]  # no set in common: never joined
+    monkeypatch.setattr(H, "BLOCK", 4)
+    monkeypatch.setattr(H, "IN_TASK", in_task)
+    got = {(r["attr"], r["node"], r["parent"], r["round"]) for r in H.agglomerate_rounds(spark.createDataFrame(rows, "attr string, value string, weight long, mask long, p double"), 4).collect()}
+    nodes, want = {}, set()
+    for _, v, w, m, p in rows[:-2]:
+        nodes.setdefault(v, (w, {}))[1][m] = p
+    for r in range(4):
+        near = {}
+        for a, (_, x) in nodes.items():
+            d = [(round(sum((x.get(m, 0) - y.get(m, 0)) ** 2 for m in x.keys() | y.keys()) ** 0.5, 12), b) for b, (_, y) in nodes.items() if b != a and x.keys() & y.keys()]
+            near[a] = min(d)[1] if d else None
+        for a, b in [(a, b) for a, b in near.items() if b is not None and a < b and near[b] == a]:
+            (wa, x), (wb, y) = nodes.pop(a), nodes.pop(b)
+            nodes[f"#{r}/{a}"] = (wa + wb, {m: (x.get(m, 0) * wa + y.get(m, 0) * wb) / (wa + wb) for m in x.keys() | y.keys()})
+            want |= {("author", n, f"#{r}/{a}", r) for n in (a, b)}
+    assert got == want and len(want) > 10
