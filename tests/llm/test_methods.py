@@ -6,6 +6,7 @@ import hashlib
 import math
 import random
 import re
+import string
 import time
 from collections import Counter, defaultdict
 from itertools import product
@@ -272,6 +273,34 @@ def test_long_lines_that_share_a_half(spark):
     assert [i for i, n in got.items() if n] == [60, 61] or sorted(i for i, n in got.items() if n) == [60, 61]
 
 
+def written_bytes(spark):
+    """Bytes that shuffles of the session have written so far."""
+    time.sleep(0.5)
+    return spark.sparkContext._jsc.sc().statusStore().executorSummary("driver").totalShuffleWrite()
+
+
+@pytest.mark.parametrize("name", ["lines", "simhash", "quality"])
+def test_documents_left_alone_are_not_dealt_out(spark, tmp_path, name):
+    rng = random.Random(3)
+    words = lambda n: "".join(rng.choice(string.ascii_letters + "    ") for _ in range(n))
+    rows = [(i, "en", "s", "\n".join(words(3600) for _ in range(10))) for i in range(60)]
+    rows += [(100, "en", "s", rows[0][3]), (101, "en", "s", rows[1][3])]
+    path = f"file://{tmp_path}"
+    spark.createDataFrame(rows, "doc_id long, lang string, source string, text string").write.parquet(f"{path}/docs")
+    docs = spark.read.parquet(f"{path}/docs")
+    run = {"lines": lines.deduplicated, "simhash": simhash.deduplicated, "quality": quality.rejecting}[name]
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "256k" if name == "quality" else "-1")
+    before = written_bytes(spark)
+    try:
+        run(docs).write.parquet(f"{path}/out")
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    got = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{path}/out").collect()}
+    assert set(got) >= set(range(60)) and all(got[i] == t for i, _, _, t in rows[:60])
+    texts = sum(len(r[3]) for r in rows)
+    assert written_bytes(spark) - before < texts / 2
+
+
 def best_five(good, k=5):
     out = {}
     for i, q in good:
