@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -25,6 +26,8 @@ from ..sources import io
 from ..sources import profiles as PR
 from .workbench import Workbench, bench
 
+#: Small jobs of one query that run at a time.
+AT_ONCE = 4
 QUERIES: dict[str, Callable] = {}
 ORACLE_SQL: dict[str, str] = {}
 
@@ -514,22 +517,36 @@ def _window_error(w: Workbench) -> DataFrame:
     size, shift, end = scaled(w, 6000, 1000, 13200)
     size, shift = max(size, 60), max(shift, 10)
     _, stats, posed, exact = drift_table(w)
-    base = M.learn(io.checkpointed(between(w, 0, size)), exact, stats)
-    states = {"none": base, "regular": base, "incremental": base}
-    out = []
-    for at, to in stretches(size, shift, end):
+    steps = stretches(size, shift, end)
+
+    def learned(at: int) -> dict[str, DataFrame]:
+        return M.learn(io.checkpointed(between(w, at - size, at)), exact, stats)
+
+    def batch(at: int, to: int) -> tuple[DataFrame, DataFrame, DataFrame]:
         nxt = io.checkpointed(between(w, at, to))
-        real = stats.join(nxt.select("qid"), "qid", "left_semi")
         part = F.floor((F.col("seq") - at - 1) * 5 / shift).cast("int").alias("part")
         asked = io.checkpointed(posed.filter((F.col("seq") > at) & (F.col("seq") <= to)).groupBy("qid", part).agg(F.count(F.lit(1)).alias("freq")))
-        for name, s in states.items():
-            found = A.query_error(E.estimate_stats(E.map_queries(nxt, s["classes"]), s["overlaps"], s["tightness"]), real).join(asked, "qid")
-            e = found.groupBy("part").agg((F.sum(F.col("freq") * F.col("error")) / F.sum("freq")).alias("error"))
-            out += [(at + -(-r["part"] * shift // 5), name, float(r["error"])) for r in e.collect()]
-        if to == end:
-            break
-        states["regular"] = M.learn(io.checkpointed(between(w, to - size, to)), exact, stats)
-        states["incremental"] = M.update(states["incremental"], nxt, stats, window=size)
+        return nxt, stats.join(nxt.select("qid"), "qid", "left_semi"), asked
+
+    def measured(at: int, name: str, s: Callable[[], dict[str, DataFrame]], own: Callable[[], tuple]) -> list[tuple]:
+        nxt, real, asked = own()
+        s = s()
+        found = A.query_error(E.estimate_stats(E.map_queries(nxt, s["classes"]), s["overlaps"], s["tightness"]), real).join(asked, "qid")
+        e = found.groupBy("part").agg((F.sum(F.col("freq") * F.col("error")) / F.sum("freq")).alias("error"))
+        return [(at + -(-r["part"] * shift // 5), name, float(r["error"])) for r in e.collect()]
+
+    # jobs are many and small; windows do not depend on each other, only the incremental states do. A task waits for tasks handed in before it only.
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        regular = [pool.submit(learned, steps[0][0])]
+        batches = [pool.submit(batch, *x) for x in steps]
+        regular += [pool.submit(learned, at) for at, _ in steps[1:]]
+        rows, incremental = [], regular[0].result()
+        for i, (at, to) in enumerate(steps):
+            states = {"none": regular[0].result, "regular": regular[i].result, "incremental": lambda s=incremental: s}
+            rows += [pool.submit(measured, at, name, s, batches[i].result) for name, s in states.items()]
+            if to != end:
+                incremental = M.update(incremental, batches[i].result()[0], stats, window=size)
+        out = [r for x in rows for r in x.result()]
     return w.spark.createDataFrame(out, "seq long, upkeep string, error double")
 
 

@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import os
+import threading
 from pathlib import Path
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from sourcewise import registry
@@ -69,6 +71,30 @@ def test_window_error_measures_each_fifth_of_a_shift(spark, monkeypatch):
     assert sorted({r["seq"] for r in rows}) == list(range(60, 132, 2)) and len(rows) == 3 * 36 and {r["error"] for r in rows} == {0.5}
 
 
+def test_window_error_learns_windows_side_by_side(spark, monkeypatch):
+    posed = spark.range(1, 151).selectExpr("id AS seq", "id % 7 AS qid")
+    both, windows, updates = threading.Barrier(2, timeout=20), [], []
+
+    def learn(queries, *a):
+        both.wait()
+        windows.append(queries)
+        return dict.fromkeys(("classes", "overlaps", "tightness"))
+
+    def update(state, nxt, *a, **b):
+        updates.append(nxt)
+        return state
+
+    for at, name, value in (
+        (workloads, "drift_table", lambda w: (None, posed.select("qid"), posed, None)), (workloads, "between", lambda w, lo, hi: posed.filter(f"seq > {lo} AND seq <= {hi}").groupBy("qid").count().withColumn("at", F.lit(f"{lo} {hi}"))),
+        (workloads, "scaled", lambda w, *marks: [m // 100 for m in marks]), (workloads.io, "checkpointed", lambda df: df), (workloads.M, "learn", learn), (workloads.M, "update", update),
+        (workloads.E, "map_queries", lambda queries, classes: queries), (workloads.E, "estimate_stats", lambda mapped, *a: mapped), (workloads.A, "query_error", lambda found, real: found.selectExpr("qid", "0.5D AS error")),
+    ):
+        monkeypatch.setattr(at, name, value)
+    assert len(workloads._window_error(type("W", (), {"spark": spark})()).collect()) == 3 * 36
+    at = lambda frames: [df.select("at").first()[0] for df in frames]
+    assert sorted(at(windows)) == sorted(f"{x - 60} {x}" for x in range(60, 140, 10)) and at(updates) == [f"{x} {x + 10}" for x in range(60, 130, 10)]
+
+
 def by_time(folder: str) -> list[str]:
     """Part files of a local folder in the order of their times."""
     at = Path(folder.removeprefix("file://"))
