@@ -375,3 +375,35 @@ def test_word_memo_equals_the_tokenizer(monkeypatch):
     found, real = list(packing.WordTokenizer(packing.vocabulary()).batches(cases)), Tokenizer.from_file(packing.vocabulary())
     for text, ids in zip(cases, found, strict=True):
         assert np.frombuffer(ids, "<u4").tolist() == real.encode(text, add_special_tokens=False).ids, text
+
+
+def test_packing_workers_hold_a_bounded_memo(monkeypatch):
+    letters = "abcdefghijklmnopqrst"
+
+    def most(count, repeats):
+        """Words and characters that a worker holds at most while it meets new words only."""
+        encoder, words, characters = packing.WordTokenizer(packing.vocabulary()), 0, 0
+        for _ in encoder.batches([" ".join("".join(letters[n // 20**k % 20] for k in range(5)) * repeats for n in range(at, at + 1000)) for at in range(0, count, 1000)]):
+            words = max(words, len(encoder.memo) + len(encoder.older))
+        for memo in (encoder.memo, encoder.older):
+            characters += sum(map(len, memo))
+        return words, characters
+
+    assert most(500_000, 1)[0] <= 400_000
+    monkeypatch.setattr(packing, "MEMO_CHARS", 100_000, raising=False)
+    monkeypatch.setattr(packing, "BLOCK_CHARS", 50_000)
+    assert most(10_000, 10)[1] <= 350_000
+
+
+def test_packing_reads_slices_of_arrow_batches(spark):
+    from tokenizers import Tokenizer
+
+    real = Tokenizer.from_file(packing.vocabulary())
+    texts = [None, "", *[f"Word{chr(97 + i % 26)} word{chr(97 + i % 26)}. {i} again!! é," * (i % 40) for i in range(300)]]
+    table = spark.createDataFrame([(None if i % 50 == 7 else i, t) for i, t in enumerate(texts)], "doc_id long, text string").coalesce(1)
+    got = Counter((r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"]) for r in packing.pieces(table, context=100).collect())
+    want = Counter()
+    for i, t in enumerate(texts):
+        ids = np.array([*real.encode(t or "", add_special_tokens=False).ids, 1], "<u4")
+        want.update((None if i % 50 == 7 else i, n, s, len(ids[s : s + 100]), zlib.crc32(ids[s : s + 100].tobytes())) for n, s in enumerate(range(0, len(ids), 100)))
+    assert got == want
