@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -209,24 +211,44 @@ def _matrix(pdf: pd.DataFrame, cols: np.ndarray, width: int) -> tuple[np.ndarray
     return names, m, has
 
 
-def _apart(x: np.ndarray, in_x: np.ndarray, y: np.ndarray, in_y: np.ndarray) -> np.ndarray:
-    """Distances of vectors; those that share no set are infinitely far."""
-    d = np.sqrt(np.maximum((x**2).sum(axis=1)[:, None] + (y**2).sum(axis=1)[None, :] - 2 * x @ y.T, 0)).round(12)
-    d[in_x @ in_y.T == 0] = np.inf
-    return d
+#: Pairs of values whose distances are taken from their differences at a time.
+PAIRS = 100_000
+
+
+def _nearest(x: np.ndarray, in_x: np.ndarray, y: np.ndarray, in_y: np.ndarray, same: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rows of x that have one in y (not themselves, if both are the same) sharing a set with them, the nearest, ties to the first, and its distance.
 
+    A matrix product finds what may be nearest; its distances are then taken from the differences, as a product's cancel and are not the same
+    from both sides, so that two values could each miss the other and nothing would join."""
+    norm_x, norm_y = (x**2).sum(axis=1), (y**2).sum(axis=1)
+    square = norm_x[:, None] + norm_y[None, :] - 2 * x @ y.T
+    square[in_x @ in_y.T == 0] = np.inf
+    if same:
+        np.fill_diagonal(square, np.inf)
+    reach = square.min(axis=1, keepdims=True) + 1e-10 * (1 + norm_x.max() + norm_y.max())
+    i, j = np.nonzero((square <= reach) & np.isfinite(square))
+    d = np.concatenate([np.sqrt(((x[i[k : k + PAIRS]] - y[j[k : k + PAIRS]]) ** 2).sum(axis=1)).round(12) for k in range(0, max(len(i), 1), PAIRS)])
+    order = np.lexsort((j, d, i))
+    rows, first = np.unique(i[order], return_index=True)
+    return rows, j[order][first], d[order][first]
 
-def _rounds_in_task(pdf: pd.DataFrame, rounds: int) -> pd.DataFrame:
-    """The rounds from `start` on of one attribute, rows (attr, node, weight, mask, p, start)."""
+
+def _rounds_in_task(pdf: pd.DataFrame, rounds: int | None) -> pd.DataFrame:
+    """The rounds from `start` on of one attribute, rows (attr, node, weight, mask, p, start), until no two values share a set, or up to `rounds` if given."""
     masks, at = np.unique(pdf["mask"], return_inverse=True)
     names, x, has = _matrix(pdf, at, len(masks))
     w = pdf.drop_duplicates("node").set_index("node")["weight"].loc[list(names)].to_numpy(float)
     out = []
-    for r in range(int(pdf["start"].iloc[0]), rounds):
-        d = _apart(x, has, x, has)
-        np.fill_diagonal(d, np.inf)
-        near = d.argmin(axis=1)
-        pairs = [(i, int(j)) for i, j in enumerate(near) if i < j and near[j] == i and np.isfinite(d[i, j])]
+    for r in count(int(pdf["start"].iloc[0])) if rounds is None else range(int(pdf["start"].iloc[0]), rounds):
+        # names are sorted, so those of equal vectors are in order within each group
+        group = np.unique(np.hstack([x.round(12), has]), axis=0, return_inverse=True)[1].ravel()
+        near = np.full(len(names), -1)
+        rows, found, _ = _nearest(x, has, x, has, True)
+        near[rows] = found
+        for own in np.split(np.argsort(group, kind="stable"), np.cumsum(np.bincount(group))[:-1]):
+            even = own[: len(own) // 2 * 2] if has[own[0]].any() else own[:0]
+            near[even[::2]], near[even[1::2]] = even[1::2], even[::2]
+        pairs = [(i, int(j)) for i, j in enumerate(near) if i < j and near[j] == i]
         if not pairs:
             break
         a, b = np.array(pairs).T
@@ -242,6 +264,14 @@ def _rounds_in_task(pdf: pd.DataFrame, rounds: int) -> pd.DataFrame:
     return pd.DataFrame(out, columns=["node", "parent", "round"]).assign(attr=pdf["attr"].iloc[0])
 
 
+def equal_pairs(vectors: DataFrame) -> DataFrame:
+    """(attr, a, b): values of equal vectors, two by two in order, from rows (attr, node, mask, p). All of them are each other's nearest; ties to the smallest alone would join two a round."""
+    own = vectors.groupBy("attr", "node").agg(F.array_sort(F.collect_list(F.struct("mask", F.round("p", 12).alias("p")))).alias("vector"))
+    names = own.groupBy("attr", "vector").agg(F.array_sort(F.collect_list("node")).alias("ns")).filter(F.size("ns") > 1)
+    pairs = F.transform(F.sequence(F.lit(0), F.expr("size(ns) div 2 - 1")), lambda i: F.struct(F.get("ns", 2 * i).alias("a"), F.get("ns", 2 * i + 1).alias("b")))
+    return names.select("attr", F.inline(pairs))
+
+
 def nearest(vectors: DataFrame) -> DataFrame:
     """(attr, a, b): the nearest other value, ties to the smallest, among those that share a set with it, from rows (attr, node, mask, p).
 
@@ -253,11 +283,9 @@ def nearest(vectors: DataFrame) -> DataFrame:
         masks, at = np.unique(np.concatenate([left["mask"], right["mask"]]), return_inverse=True)
         a, x, in_x = _matrix(left, at[: len(left)], len(masks))
         b, y, in_y = _matrix(right, at[len(left) :], len(masks))
-        d = _apart(x, in_x, y, in_y)
-        d[a[:, None] == b[None, :]] = np.inf
-        best = d.argmin(axis=1)
-        found = np.isfinite(d[np.arange(len(a)), best])
-        return pd.DataFrame({"attr": left["attr"].iloc[0], "a": a, "d": d[np.arange(len(a)), best], "b": b[best]})[found]
+        # two blocks share all values or none
+        rows, best, d = _nearest(x, in_x, y, in_y, a[0] == b[0])
+        return pd.DataFrame({"attr": left["attr"].iloc[0], "a": a[rows], "d": d, "b": b[best]})
 
     blocks = vectors.groupBy("attr").agg(F.ceil(F.count_distinct("node") / BLOCK).cast("int").alias("blocks"))
     dealt = vectors.join(F.broadcast(blocks), "attr").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
@@ -267,8 +295,9 @@ def nearest(vectors: DataFrame) -> DataFrame:
     return found.groupBy("attr", "a").agg(F.min(F.struct("d", "b")).alias("m")).select("attr", "a", F.col("m.b").alias("b"))
 
 
-def agglomerate_rounds(vectors: DataFrame, rounds: int = 20) -> DataFrame:
-    """Variant for scale: every round joins all pairs of values that are each other's nearest (attr, node, parent, round).
+def agglomerate_rounds(vectors: DataFrame, rounds: int | None = None) -> DataFrame:
+    """Variant for scale: every round joins all pairs of values that are each other's nearest (attr, node, parent, round), until no two values left
+    share a set, or for `rounds` rounds if given. Values of equal vectors join two by two, as they are all each other's nearest.
     Attributes of up to `IN_TASK` values left do their other rounds in one task each.
 
     Centroid linkage is not reducible, so the tree may differ from the sequential one; each round at least one pair joins."""
@@ -277,7 +306,7 @@ def agglomerate_rounds(vectors: DataFrame, rounds: int = 20) -> DataFrame:
     now = checkpointed(vectors.select("attr", F.col("value").alias("node"), F.col("weight").cast("double").alias("weight"), "mask", "p"))
     links = "attr string, node string, parent string, round int"
     parts = []
-    for r in range(rounds):
+    for r in count() if rounds is None else range(rounds):
         left = {x["attr"]: x["n"] for x in now.groupBy("attr").agg(F.count_distinct("node").alias("n")).collect()}
         small = [attr for attr, n in left.items() if n <= IN_TASK]
         if small:
@@ -285,8 +314,10 @@ def agglomerate_rounds(vectors: DataFrame, rounds: int = 20) -> DataFrame:
         if len(small) == len(left):
             break
         now = now.filter(~F.col("attr").isin(small))
-        least = checkpointed(nearest(now))
-        mutual = least.join(least.select("attr", F.col("b").alias("a"), F.col("a").alias("b")), ["attr", "a", "b"]).filter("a < b")
+        equal = checkpointed(equal_pairs(now))
+        taken = equal.select("attr", F.explode(F.array("a", "b")).alias("a"))
+        least = checkpointed(nearest(now).join(taken, ["attr", "a"], "left_anti"))
+        mutual = least.join(least.select("attr", F.col("b").alias("a"), F.col("a").alias("b")), ["attr", "a", "b"]).filter("a < b").unionByName(equal)
         parent = F.concat(F.lit(f"#{r}/"), "a").alias("parent")
         moved = checkpointed(mutual.select("attr", F.explode(F.array("a", "b")).alias("node"), parent))
         if moved.isEmpty():

@@ -307,3 +307,24 @@ def test_rounds_of_nearest_pairs_in_blocks_and_in_one_task(spark, monkeypatch, i
             nodes[f"#{r}/{a}"] = (wa + wb, {m: (x.get(m, 0) * wa + y.get(m, 0) * wb) / (wa + wb) for m in x.keys() | y.keys()})
             want |= {("author", n, f"#{r}/{a}", r) for n in (a, b)}
     assert got == want and len(want) > 10
+
+
+@pytest.mark.parametrize(("in_task", "n"), [(1000, 24), (3, 5)])
+def test_rounds_go_on_until_no_two_values_share_a_set(spark, monkeypatch, in_task, n):
+    monkeypatch.setattr(H, "BLOCK", 8)
+    monkeypatch.setattr(H, "IN_TASK", in_task)
+    # gaps that grow keep one pair a round; the venues share no set
+    rows = [("author", f"v{i:02d}", 1, 1, float(2**i)) for i in range(n)] + [("venue", "x", 1, 1, 0.5), ("venue", "y", 1, 2, 0.5)]
+    got = H.agglomerate_rounds(spark.createDataFrame(rows, "attr string, value string, weight long, mask long, p double")).collect()
+    assert {r["attr"] for r in got} == {"author"} and len(got) == 2 * (n - 1) and max(r["round"] for r in got) == n - 2
+    assert len({r["parent"] for r in got} - {r["node"] for r in got}) == 1
+
+
+@pytest.mark.parametrize("in_task", [1000, 7])
+def test_equal_values_join_two_by_two(spark, monkeypatch, in_task):
+    monkeypatch.setattr(H, "BLOCK", 8)
+    monkeypatch.setattr(H, "IN_TASK", in_task)
+    rows = [("author", f"v{i:02d}", i + 1, m, p) for i in range(13) for m, p in ((1, 0.7), (2, 0.1), (3, 0.3))] + [("author", "w", 1, 1, 0.9)]
+    got = H.agglomerate_rounds(spark.createDataFrame(rows, "attr string, value string, weight long, mask long, p double")).collect()
+    assert len(got) == 2 * 13 and max(r["round"] for r in got) <= 5
+    assert {(r["node"], r["parent"]) for r in got if r["round"] == 0} == {(f"v{i + k:02d}", f"#0/v{i:02d}") for i in range(0, 12, 2) for k in (0, 1)}
