@@ -26,6 +26,7 @@ class Config:
     most_values: int = 2300  # values of an attribute that one clustering task takes
     prune_access: bool = True  # drop frequent classes that too few queries map to
     prune_in_task: int = 200_000  # own choice: signatures of queries up to which one task prunes exactly
+    class_rows: int = 100_000  # own choice: sides of classes (and their sets) up to this many rows are sent to all
     broadcast_rows: int = 1_000_000  # sides above this many rows are shuffled, not sent to all
 
 

@@ -8,8 +8,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..config import ATTRIBUTES, SHORT
-from ..sources.io import checkpointed
+from ..config import ATTRIBUTES, DEFAULT, SHORT
+from ..sources.io import checkpointed, sent
 from ..sources.profiles import hand_path
 from .querylog import year_value
 
@@ -92,12 +92,13 @@ def frequent(queries: DataFrame, min_freq: float, max_k: int = 4, strict: bool =
     levels: list[DataFrame] = []
     for k in range(1, max_k + 1):
         x = rows.select("freq", F.inline(combinations_of(k)))
+        if k > 1:
+            known = sent(levels[-1].select(F.col("class_key").alias("part_key")).unionAll(queries.sparkSession.range(1).select(F.lit(ANY).alias("part_key"))), DEFAULT.class_rows)
         for left in FIELDS if k > 1 else ():
             # a class that does not bind the field has no part without it
             part = class_key(*[F.col(f) if f != left else F.lit(None).cast("string") for f in FIELDS])
-            known = levels[-1].select(F.col("class_key").alias("part_key"))
             x = x.withColumn("part_key", F.when(F.col(left).isNull(), F.lit(ANY)).otherwise(part))
-            x = x.join(known.unionAll(queries.sparkSession.range(1).select(F.lit(ANY).alias("part_key"))), "part_key", "left_semi").drop("part_key")
+            x = x.join(known, "part_key", "left_semi").drop("part_key")
         counted = keyed(x).groupBy("class_key", *FIELDS).agg(F.sum("freq").alias("freq")).filter(passes(F.col("freq"), total, min_freq, strict, unit))
         levels.append(checkpointed(counted.withColumn("k", F.lit(k))))
         if k == 1:
@@ -166,9 +167,20 @@ def signatures(candidates: DataFrame, queries: DataFrame) -> DataFrame:
     return own.join(queries.select("qid", "freq"), "qid").groupBy("classes").agg(F.sum("freq").alias("freq"))
 
 
+#: A guard bit above each 15 bits of a packed depth.
+GUARD = sum(1 << 16 * i + 15 for i in range(len(FIELDS)))
+
+
+def _pack(depths) -> int:
+    return sum(int(d) << 16 * i for i, d in enumerate(depths))
+
+
 def _least_general(classes: list[tuple]) -> list[tuple]:
-    """Classes no other one of which is more special; depth decides, as ancestors of one value form a chain."""
-    return [c for c in classes if not any(o is not c and all(x >= y for x, y in zip(o[1], c[1], strict=True)) and o[1] != c[1] for o in classes)]
+    """Classes (key, packed depths) no other one of which is more special; depth decides, as ancestors of one value form a chain."""
+    deep = {d for _, d in classes}
+    # one subtraction compares all fields: a guard bit is lost where the other one is less deep
+    least = {c for c in deep if not any(((o | GUARD) - c) & GUARD == GUARD and o != c for o in deep)}
+    return [c for c in classes if c[1] in least]
 
 
 def prune_low_access(candidates: DataFrame, queries: DataFrame, min_freq: float, denominator: str = "queries") -> DataFrame:
@@ -180,7 +192,7 @@ def prune_low_access(candidates: DataFrame, queries: DataFrame, min_freq: float,
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         import heapq
 
-        sigs = [([(c["class_key"], tuple(c[f"d_{f}"] for f in FIELDS)) for c in row["classes"]], int(row["freq"])) for row in pdf.to_dict("records")]
+        sigs = [([(c["class_key"], _pack(c[f"d_{f}"] for f in FIELDS)) for c in classes], int(freq)) for classes, freq in zip(pdf["classes"], pdf["freq"], strict=True)]
         total, gone, access, users = sum(f for _, f in sigs), set(), {}, {}
         mapped = []
         for i, (classes, freq) in enumerate(sigs):

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..config import DEFAULT
+from ..sources.io import sent
 from .classes import FIELDS, ROOT, exploded, keyed
 
 DEPTHS = [f"d_{f}" for f in FIELDS]
@@ -13,7 +15,7 @@ DEPTHS = [f"d_{f}" for f in FIELDS]
 def candidates(queries: DataFrame, classes: DataFrame) -> DataFrame:
     """(qid, class_key, depths): learned classes among all combinations of a query's nodes and the root."""
     rows = keyed(exploded(queries, FIELDS, True, "qid"))
-    return rows.join(classes.select("class_key"), "class_key").select("qid", "class_key", *DEPTHS)
+    return rows.join(sent(classes.select("class_key"), DEFAULT.class_rows), "class_key").select("qid", "class_key", *DEPTHS)
 
 
 def least_general(found: DataFrame) -> DataFrame:
@@ -46,9 +48,9 @@ def estimate_stats(mapped: DataFrame, overlaps: DataFrame, tight: DataFrame, cla
         known = tight.select("class_key", F.lit(1.0).alias("w"))
     elif weights == "freq":
         known = classes.select("class_key", F.col("freq").cast("double").alias("w")).join(tight.select("class_key"), "class_key", "left_semi")
-    weighted = mapped.join(known, "class_key")
+    weighted = mapped.join(sent(known, DEFAULT.class_rows), "class_key")
     totals = weighted.groupBy("qid").agg(F.sum("w").alias("all_w"))
-    sums = weighted.join(overlaps, "class_key").groupBy("qid", "mask").agg(F.sum(F.col("w") * F.col("p")).alias("s"))
+    sums = weighted.join(sent(overlaps, DEFAULT.class_rows), "class_key").groupBy("qid", "mask").agg(F.sum(F.col("w") * F.col("p")).alias("s"))
     return sums.join(totals, "qid").select("qid", "mask", (F.col("s") / F.col("all_w")).alias("p"))
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import ATTRIBUTES, DEFAULT, SHORT, Config
-from ..sources.io import checkpointed, fits_broadcast
+from ..sources.io import checkpointed, fits_broadcast, sent, unsized
 from . import classes as C
 from . import estimate as E
 from . import overlap as O
@@ -33,7 +33,7 @@ def window_counts(counts: DataFrame, size: int, shift: int, *keys: str) -> DataF
 def requeried(posed: DataFrame, query_list: DataFrame) -> DataFrame:
     """The query list's distinct queries with their frequency among `posed` (which carries qid)."""
     freq = posed.groupBy("qid").agg(F.count(F.lit(1)).alias("freq"))
-    return query_list.drop("freq").join(freq, "qid")
+    return query_list.drop("freq").join(sent(freq, DEFAULT.broadcast_rows), "qid")
 
 
 def learn(queries: DataFrame, exact: DataFrame, stats: DataFrame, cfg: Config = DEFAULT) -> dict[str, DataFrame]:
@@ -41,18 +41,19 @@ def learn(queries: DataFrame, exact: DataFrame, stats: DataFrame, cfg: Config =
     frequency included), overlaps, tightness. Frequent classes that too few queries map to are pruned, the least accessed first;
     above `cfg.prune_in_task` signatures of queries by rounds instead of in one task."""
     found = checkpointed(C.frequent(queries, cfg.min_freq))
+    cand = checkpointed(E.candidates(queries, found))
     if cfg.prune_access:
-        cand = checkpointed(E.candidates(queries, found))
-        if fits_broadcast(C.signatures(cand, queries), cfg.prune_in_task):
+        # there are no more signatures than queries
+        if fits_broadcast(queries, cfg.prune_in_task) or fits_broadcast(C.signatures(cand, queries), cfg.prune_in_task):
             left = C.prune_low_access(cand, queries, cfg.min_freq)
         else:
             left = C.prune_rounds(queries, found, E.map_queries, cfg.min_freq)
         known = found.join(left.select("class_key", F.col("p_map").alias("expected")), "class_key")
     else:
-        access = C.access_probability(E.map_queries(queries, found), queries)
+        access = C.access_probability(E.least_general(cand), queries)
         known = found.join(access, "class_key", "left").select(*found.columns, F.coalesce("p_map", F.lit(0.0)).alias("expected"))
     known = checkpointed(known)
-    members = checkpointed(O.members(E.candidates(queries, known), queries))
+    members = checkpointed(O.members(cand.join(sent(known.select("class_key"), cfg.class_rows), "class_key", "left_semi"), queries))
     centres = checkpointed(O.stats_of_weights(O.exact_weights(members, exact)))
     tight = checkpointed(O.tightness(members, stats, centres, cfg.eps))
     return {"classes": known, "overlaps": centres.filter(O.passes(F.col("p"), cfg.min_overlap)), "tightness": tight}
@@ -66,7 +67,7 @@ def relearn(posed: DataFrame, query_list: DataFrame, exact: DataFrame, stats: Da
 def compare(classes: DataFrame, accesses: DataFrame, batch_size: int, t_split: float, t_merge: float) -> DataFrame:
     """(class_key, real, expected, action): real access share of the batch against what the state expects."""
     real = F.coalesce(F.col("accesses"), F.lit(0)) / F.lit(batch_size)
-    rows = classes.join(accesses.select("class_key", "accesses"), "class_key", "left").withColumn("real", real)
+    rows = classes.join(F.broadcast(accesses.select("class_key", "accesses")), "class_key", "left").withColumn("real", real)
     action = F.when(F.col("class_key") == C.ROOT, F.lit("keep")).when(F.col("real") > F.col("expected") * t_split, F.lit("split")).when(F.col("real") < F.col("expected") / t_merge, F.lit("merge")).otherwise(F.lit("keep"))
     return rows.select("class_key", *C.FIELDS, "k", "real", "expected", action.alias("action"))
 
@@ -77,7 +78,7 @@ def children(split: DataFrame, edges: DataFrame) -> DataFrame:
     for a in ATTRIBUTES:
         f = SHORT[a]
         step = edges.filter(F.col("attr") == a).select(F.col("parent").alias("parent_"), F.col("node").alias("node_"))
-        moved = split.withColumn("parent_", F.coalesce(F.col(f), F.lit("root"))).join(step, "parent_").select(*[F.col("node_").alias(x) if x == f else F.col(x) for x in C.FIELDS])
+        moved = F.broadcast(split.withColumn("parent_", F.coalesce(F.col(f), F.lit("root")))).join(step, "parent_").select(*[F.col("node_").alias(x) if x == f else F.col(x) for x in C.FIELDS])
         out = moved if out is None else out.unionByName(moved)
     k = sum((F.col(f).isNotNull().cast("int") for f in C.FIELDS), F.lit(0))
     return C.keyed(out).withColumn("k", k).dropDuplicates(["class_key"])
@@ -96,18 +97,18 @@ def edges_of(queries: DataFrame) -> DataFrame:
 
 def apply_lists(old: DataFrame, added: DataFrame, compared: DataFrame) -> DataFrame:
     """New class set: old ones and children together, without the merged."""
-    every = old.select("class_key", *C.FIELDS, "k", F.lit(False).alias("is_new")).unionByName(added.select("class_key", *C.FIELDS, "k").join(old.select("class_key"), "class_key", "left_anti").withColumn("is_new", F.lit(True)))
-    return every.join(compared.filter("action = 'merge'").select("class_key"), "class_key", "left_anti")
+    every = old.select("class_key", *C.FIELDS, "k", F.lit(False).alias("is_new")).unionByName(added.select("class_key", *C.FIELDS, "k").join(F.broadcast(old.select("class_key")), "class_key", "left_anti").withColumn("is_new", F.lit(True)))
+    return every.join(F.broadcast(compared.filter("action = 'merge'").select("class_key")), "class_key", "left_anti")
 
 
 def blend(old: DataFrame, batch: DataFrame, old_weights: DataFrame, batch_weights: DataFrame, mode: str = "mean") -> DataFrame:
     """(class_key, mask, p): old statistics weighted by expected accesses of a window, batch ones by accesses; `replace` takes the batch where it has any."""
     if mode == "replace":
         return batch.unionByName(old.join(batch.select("class_key").distinct(), "class_key", "left_anti"))
-    a = old.join(old_weights, "class_key").select("class_key", "mask", (F.col("p") * F.col("weight")).alias("s"))
-    b = batch.join(batch_weights, "class_key").select("class_key", "mask", (F.col("p") * F.col("weight")).alias("s"))
+    a = old.join(F.broadcast(old_weights), "class_key").select("class_key", "mask", (F.col("p") * F.col("weight")).alias("s"))
+    b = batch.join(F.broadcast(batch_weights), "class_key").select("class_key", "mask", (F.col("p") * F.col("weight")).alias("s"))
     known = old_weights.join(old.select("class_key").distinct(), "class_key", "left_semi").unionByName(batch_weights.join(batch.select("class_key").distinct(), "class_key", "left_semi")).groupBy("class_key").agg(F.sum("weight").alias("weight"))
-    return a.unionByName(b).groupBy("class_key", "mask").agg(F.sum("s").alias("s")).join(known, "class_key").select("class_key", "mask", (F.col("s") / F.col("weight")).alias("p"))
+    return a.unionByName(b).groupBy("class_key", "mask").agg(F.sum("s").alias("s")).join(F.broadcast(known), "class_key").select("class_key", "mask", (F.col("s") / F.col("weight")).alias("p"))
 
 
 def drop_rare(classes: DataFrame, t_min: float, scope: str = "all") -> DataFrame:
@@ -126,24 +127,24 @@ def update(state: dict[str, DataFrame], batch: DataFrame, stats: DataFrame, cfg:
     if not size:
         return state
     old = state["classes"]
-    accesses = C.access_probability(E.map_queries(batch, old), batch)
+    accesses = C.access_probability(E.least_general(checkpointed(E.candidates(batch, old))), batch)
     compared = checkpointed(compare(old, accesses, size, cfg.t_split, cfg.t_merge))
     added = children(compared.filter("action = 'split'"), edges_of(batch))
     now = checkpointed(apply_lists(old, added, compared))
-    mapped = E.map_queries(batch, now)
-    again = C.access_probability(mapped, batch)
-    known = now.join(again, "class_key", "left").select(*now.columns, F.coalesce("accesses", F.lit(0)).alias("accesses"), F.coalesce("p_map", F.lit(0.0)).alias("expected"))
-    cand = E.candidates(batch, known)
+    cand, kept = checkpointed(E.candidates(batch, now)), sent(now.select("class_key"), cfg.class_rows)
+    again = C.access_probability(E.least_general(cand), batch)
+    known = checkpointed(now.join(again, "class_key", "left").select(*now.columns, F.coalesce("accesses", F.lit(0)).alias("accesses"), F.coalesce("p_map", F.lit(0.0)).alias("expected")))
     members = checkpointed(O.members(cand, batch))
     fresh = O.class_stats(members, stats)
-    prior = old.join(now.select("class_key"), "class_key", "left_semi").select("class_key", (F.col("expected") * F.lit(float(window or cfg.window))).alias("weight")).filter("weight > 0")
-    overlaps = checkpointed(blend(state["overlaps"].join(now.select("class_key"), "class_key", "left_semi"), fresh, prior, O.class_weights(members).select("class_key", F.col("weight").cast("double").alias("weight")), mode))
-    tight = O.tightness(members, stats, overlaps, cfg.eps)
-    tight = tight.unionByName(state["tightness"].join(tight.select("class_key"), "class_key", "left_anti").join(now.select("class_key"), "class_key", "left_semi"))
+    prior = old.join(kept, "class_key", "left_semi").select("class_key", (F.col("expected") * F.lit(float(window or cfg.window))).alias("weight")).filter("weight > 0")
+    overlaps = checkpointed(blend(state["overlaps"].join(kept, "class_key", "left_semi"), checkpointed(fresh), prior, O.class_weights(members).select("class_key", F.col("weight").cast("double").alias("weight")), mode))
+    tight = checkpointed(O.tightness(members, stats, overlaps, cfg.eps))
+    tight = tight.unionByName(state["tightness"].join(F.broadcast(tight.select("class_key")), "class_key", "left_anti").join(kept, "class_key", "left_semi"))
     left = drop_rare(known, cfg.t_min, scope)
     freq = (F.col("expected") * size).cast("long")
-    left = checkpointed(left.select("class_key", *C.FIELDS, freq.alias("freq"), "k", F.col("expected").alias("p"), "expected"))
-    return {"classes": left, "overlaps": overlaps.join(left.select("class_key"), "class_key", "left_semi").filter(O.passes(F.col("p"), cfg.min_overlap)), "tightness": checkpointed(tight.join(left.select("class_key"), "class_key", "left_semi"))}
+    left = unsized(checkpointed(left.select("class_key", *C.FIELDS, freq.alias("freq"), "k", F.col("expected").alias("p"), "expected")))
+    own = sent(left.select("class_key"), cfg.class_rows)
+    return {"classes": left, "overlaps": unsized(checkpointed(overlaps.join(own, "class_key", "left_semi").filter(O.passes(F.col("p"), cfg.min_overlap)))), "tightness": unsized(checkpointed(tight.join(own, "class_key", "left_semi")))}
 
 
 def asof_state(queries: DataFrame, versions: DataFrame) -> DataFrame:

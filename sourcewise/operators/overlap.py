@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import DEFAULT
 from ..functions.masks import bits, covers, superset_sum, tightness_weight
-from ..sources.io import checkpointed
+from ..sources.io import checkpointed, sent
 
 
 def members(candidates: DataFrame, queries: DataFrame) -> DataFrame:
@@ -23,7 +23,7 @@ def class_weights(member_rows: DataFrame) -> DataFrame:
 def class_stats(member_rows: DataFrame, stats: DataFrame) -> DataFrame:
     """(class_key, mask, p): mean of the members' statistics weighted by frequency; a set that a member lacks counts zero."""
     sums = member_rows.join(stats, "qid").groupBy("class_key", "mask").agg(F.sum(F.col("freq") * F.col("p")).alias("s"))
-    return sums.join(class_weights(member_rows), "class_key").select("class_key", "mask", (F.col("s") / F.col("weight")).alias("p"))
+    return sums.join(F.broadcast(class_weights(member_rows)), "class_key").select("class_key", "mask", (F.col("s") / F.col("weight")).alias("p"))
 
 
 def specific_class_stats(member_rows: DataFrame, stats: DataFrame, specific: DataFrame) -> DataFrame:
@@ -45,10 +45,9 @@ def exact_weights(member_rows: DataFrame, exact: DataFrame) -> DataFrame:
     """(class_key, mask, w): share of a class's answers by the exact set of sources that hold them; `exact` is (qid, mask, n).
 
     The members' statistics collapse to one row for each class and exact set in use, before any subset is formed."""
-    totals = exact.groupBy("qid").agg(F.sum("n").alias("total"))
-    shares = exact.join(totals, "qid").select("qid", "mask", (F.col("n") / F.col("total")).alias("p"))
+    shares = exact.select("qid", "mask", (F.col("n") / F.sum("n").over(Window.partitionBy("qid"))).alias("p"))
     sums = member_rows.join(shares, "qid").groupBy("class_key", "mask").agg(F.sum(F.col("freq") * F.col("p")).alias("s"))
-    return sums.join(class_weights(member_rows), "class_key").select("class_key", "mask", (F.col("s") / F.col("weight")).alias("w"))
+    return sums.join(F.broadcast(class_weights(member_rows)), "class_key").select("class_key", "mask", (F.col("s") / F.col("weight")).alias("w"))
 
 
 def stats_of_weights(weights: DataFrame) -> DataFrame:
@@ -94,9 +93,10 @@ def tightness(member_rows: DataFrame, stats: DataFrame, centres: DataFrame, eps:
 
     Squared distance = |centre|^2 + |member|^2 - 2 centre.member, so only one join on (class, set) is needed."""
     norm_c = centres.groupBy("class_key").agg(F.sum(F.col("p") * F.col("p")).alias("cc"))
-    norm_q = stats.groupBy("qid").agg(F.sum(F.col("p") * F.col("p")).alias("qq"))
-    dots = member_rows.join(stats, "qid").join(centres.select("class_key", "mask", F.col("p").alias("cp")), ["class_key", "mask"]).groupBy("class_key", "qid").agg(F.sum(F.col("p") * F.col("cp")).alias("dot"))
-    rows = member_rows.join(dots, ["class_key", "qid"], "left").join(norm_c, "class_key", "left").join(norm_q, "qid", "left")
+    near = sent(centres.select("class_key", "mask", F.col("p").alias("cp")), DEFAULT.class_rows)
+    # rows are dealt by qid once, where the members meet their statistics
+    rows = member_rows.join(stats, "qid", "left").join(near, ["class_key", "mask"], "left").groupBy("class_key", "qid", "freq").agg(F.sum(F.col("p") * F.col("cp")).alias("dot"), F.sum(F.col("p") * F.col("p")).alias("qq"))
+    rows = rows.join(sent(norm_c, DEFAULT.class_rows), "class_key", "left")
     square = F.coalesce("cc", F.lit(0.0)) + F.coalesce("qq", F.lit(0.0)) - 2 * F.coalesce("dot", F.lit(0.0))
     spread = rows.groupBy("class_key").agg((F.sum(F.col("freq") * F.sqrt(F.greatest(square, F.lit(0.0)))) / F.sum("freq")).alias("spread"))
     return spread.select("class_key", "spread", tightness_weight(F.col("spread"), eps).alias("tightness"))

@@ -526,12 +526,13 @@ def _window_error(w: Workbench) -> DataFrame:
         nxt = io.checkpointed(between(w, at, to))
         part = F.floor((F.col("seq") - at - 1) * 5 / shift).cast("int").alias("part")
         asked = io.checkpointed(posed.filter((F.col("seq") > at) & (F.col("seq") <= to)).groupBy("qid", part).agg(F.count(F.lit(1)).alias("freq")))
-        return nxt, stats.join(nxt.select("qid"), "qid", "left_semi"), asked
+        return nxt, io.checkpointed(stats.join(nxt.select("qid"), "qid", "left_semi")), asked
 
     def measured(at: int, name: str, s: Callable[[], dict[str, DataFrame]], own: Callable[[], tuple]) -> list[tuple]:
         nxt, real, asked = own()
         s = s()
-        found = A.query_error(E.estimate_stats(E.map_queries(nxt, s["classes"]), s["overlaps"], s["tightness"]), real).join(asked, "qid")
+        mapped = io.checkpointed(E.map_queries(nxt, s["classes"]))
+        found = A.query_error(E.estimate_stats(mapped, s["overlaps"], s["tightness"]), real).join(asked, "qid")
         e = found.groupBy("part").agg((F.sum(F.col("freq") * F.col("error")) / F.sum("freq")).alias("error"))
         return [(at + -(-r["part"] * shift // 5), name, float(r["error"])) for r in e.collect()]
 
@@ -545,7 +546,8 @@ def _window_error(w: Workbench) -> DataFrame:
             states = {"none": regular[0].result, "regular": regular[i].result, "incremental": lambda s=incremental: s}
             rows += [pool.submit(measured, at, name, s, batches[i].result) for name, s in states.items()]
             if to != end:
-                incremental = M.update(incremental, batches[i].result()[0], stats, window=size)
+                nxt, real, _ = batches[i].result()
+                incremental = M.update(incremental, nxt, real, window=size)
         out = [r for x in rows for r in x.result()]
     return w.spark.createDataFrame(out, "seq long, upkeep string, error double")
 

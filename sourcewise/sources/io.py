@@ -65,6 +65,13 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def unsized(df: DataFrame) -> DataFrame:
+    """A checkpoint without the size that Spark guessed for the plan it came from. A checkpoint carries that guess on and a join multiplies two of them,
+    so along a chain of states the number gets millions of digits and planning stands still."""
+    jdf = df._jdf.sparkSession().internalCreateDataFrame(df._jdf.queryExecution().toRdd(), df._jdf.schema(), False)
+    return DataFrame(jdf, df.sparkSession)
+
+
 def fits_broadcast(df: DataFrame, limit: int) -> bool:
     return df.limit(limit + 1).count() <= limit
 

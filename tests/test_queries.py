@@ -95,6 +95,17 @@ def test_window_error_learns_windows_side_by_side(spark, monkeypatch):
     assert sorted(at(windows)) == sorted(f"{x - 60} {x}" for x in range(60, 140, 10)) and at(updates) == [f"{x} {x + 10}" for x in range(60, 130, 10)]
 
 
+def test_sizes_guessed_for_states_stay_small_along_a_chain_of_updates(spark):
+    """Spark's guess multiplied with every update, until planning the last ones of `window_error` took half a minute."""
+    w = workloads.bench(spark, DIR)
+    _, stats, _, exact = workloads.drift_table(w)
+    state, digits = workloads.M.learn(workloads.io.checkpointed(workloads.between(w, 0, 600)), exact, stats), []
+    for at in (600, 700):
+        state = workloads.M.update(state, workloads.io.checkpointed(workloads.between(w, at, at + 100)), stats, window=600)
+        digits.append(max(len(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()) for df in state.values()))
+    assert max(digits) < 40 and state["classes"].count() > 1
+
+
 def by_time(folder: str) -> list[str]:
     """Part files of a local folder in the order of their times."""
     at = Path(folder.removeprefix("file://"))
