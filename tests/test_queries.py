@@ -102,7 +102,7 @@ def test_sizes_guessed_for_states_stay_small_along_a_chain_of_updates(spark):
     state, digits = workloads.M.learn(workloads.io.checkpointed(workloads.between(w, 0, 600)), exact, stats), []
     for at in (600, 700):
         state = workloads.M.update(state, workloads.io.checkpointed(workloads.between(w, at, at + 100)), stats, window=600)
-        digits.append(max(len(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()) for df in state.values()))
+        digits.append(max(len(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) for df in state.values()))
     assert max(digits) < 40 and state["classes"].count() > 1
 
 
